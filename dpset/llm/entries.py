@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dpset.llm import chat, decontam, lines, mixing, toxicity, vafile
+from dpset.llm import chat, decontam, lines, mixing, quality, toxicity, vafile
 from dpset.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -22,6 +22,10 @@ def op3_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("pair_id", "n_common", "prompt", "chosen", "rejected", chat.spans_text(F.col("chosen_spans")).alias("chosen_spans"), chat.spans_text(F.col("rejected_spans")).alias("rejected_spans"))
 
 
+def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.quality_scores(spark, table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = lines.remove_boilerplate(spark, table(spark, sf_dir, "documents").select("doc_id", "text", "source"))
     return out.select("doc_id", "n_lines", "n_removed_lines", F.md5(F.coalesce("text", F.lit(""))).alias("kept_md5"))
@@ -41,7 +45,7 @@ def op10_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFram
 
 
 def queries() -> dict[str, Query]:
-    own = [op2_toxicity, op3_chat_formatting, op7_line_dedup, op8_exact_top_k, op9_source_mixing, op10_benchmark_decontamination]
+    own = [op2_toxicity, op3_chat_formatting, op6_quality, op7_line_dedup, op8_exact_top_k, op9_source_mixing, op10_benchmark_decontamination]
     return {f.__name__: f for f in own}
 
 
