@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dpset.llm import decontam, lines, mixing, toxicity
+from dpset.llm import decontam, jaccard, lines, mixing, toxicity
 from dpset.llm.common import shared_dir, table
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
@@ -26,8 +26,6 @@ def drop_boilerplate_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 
 def keep_one_of_similar(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    from dpset.llm import jaccard
-
     groups = jaccard.components(spark, docs).select(F.col("doc_id").alias("member"), "component_id")
     drop = groups.where(F.col("member") != F.col("component_id")).select("member")
     return docs.select(*COLUMNS).join(drop, docs["doc_id"] == drop["member"], "left_anti")

@@ -192,7 +192,7 @@ def summed_arrays(df: DataFrame, fill, width: int, chunk: int = 1 << 14) -> np.n
 
     total = np.zeros(-(-width // chunk) * chunk)
     partial = df.mapInArrow(run, "k int, x binary").repartition("k").mapInArrow(add, "k int, x binary")
-    for row in partial.toLocalIterator():
+    for row in partial.collect():
         at = row["k"] * chunk
         values = np.frombuffer(row["x"], np.float64)
         total[at : at + len(values)] += values

@@ -7,12 +7,17 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dpset.llm import chat, decontam, lines, mixing, quality, toxicity, vafile
+from dpset.llm import chat, decontam, jaccard, lines, mixing, quality, substring, toxicity, vafile
 from dpset.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 
+def op1_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = substring.remove_repeats(spark, table(spark, sf_dir, "documents"))
+    return out.select("doc_id", "n_words", "n_removed", F.sha2(F.col("text").cast("binary"), 256).alias("kept_sha256"))
+
+
 def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.toxicity_scores(spark, table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -22,6 +27,10 @@ def op3_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("pair_id", "n_common", "prompt", "chosen", "rejected", chat.spans_text(F.col("chosen_spans")).alias("chosen_spans"), chat.spans_text(F.col("rejected_spans")).alias("rejected_spans"))
 
 
+def op5_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.components(spark, table(spark, sf_dir, "documents"))
+
+
 def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.quality_scores(spark, table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -45,7 +54,7 @@ def op10_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFram
 
 
 def queries() -> dict[str, Query]:
-    own = [op2_toxicity, op3_chat_formatting, op6_quality, op7_line_dedup, op8_exact_top_k, op9_source_mixing, op10_benchmark_decontamination]
+    own = [op1_substring_dedup, op2_toxicity, op3_chat_formatting, op5_ngram_jaccard, op6_quality, op7_line_dedup, op8_exact_top_k, op9_source_mixing, op10_benchmark_decontamination]
     return {f.__name__: f for f in own}
 
 
