@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dpset.llm import chat, decontam, jaccard, lines, mixing, quality, substring, toxicity, vafile
+from dpset.llm import chat, decontam, jaccard, lines, mixing, quality, substring, suffix, toxicity, vafile
 from dpset.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -27,6 +27,11 @@ def op3_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("pair_id", "n_common", "prompt", "chosen", "rejected", chat.spans_text(F.col("chosen_spans")).alias("chosen_spans"), chat.spans_text(F.col("rejected_spans")).alias("rejected_spans"))
 
 
+def op4_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = suffix.remove_repeats(spark, table(spark, sf_dir, "documents"))
+    return out.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
+
+
 def op5_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard.components(spark, table(spark, sf_dir, "documents"))
 
@@ -54,7 +59,7 @@ def op10_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFram
 
 
 def queries() -> dict[str, Query]:
-    own = [op1_substring_dedup, op2_toxicity, op3_chat_formatting, op5_ngram_jaccard, op6_quality, op7_line_dedup, op8_exact_top_k, op9_source_mixing, op10_benchmark_decontamination]
+    own = [op1_substring_dedup, op2_toxicity, op3_chat_formatting, op4_suffix_array_dedup, op5_ngram_jaccard, op6_quality, op7_line_dedup, op8_exact_top_k, op9_source_mixing, op10_benchmark_decontamination]
     return {f.__name__: f for f in own}
 
 
