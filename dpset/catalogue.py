@@ -1,11 +1,372 @@
-"""All queries of the engine and their SQL."""
+"""All queries of the engine by name, each with SQL where SQL can express it."""
 
 from __future__ import annotations
 
+import math
+from collections.abc import Callable
 
-def queries() -> dict:
-    return {}
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
 
+from dpset import oracles as O
+from dpset.config import ReleaseConfig
+from dpset.functions import budget, cuts, noise
+from dpset.functions.taxonomy import LEVEL, Taxonomy, ancestor
+from dpset.operators import baselines, counting, psum, relational, series
+from dpset.operators.storage import stored
+from dpset.plans import partition
+from dpset.sources import records as R
 
-def oracle_sql() -> dict:
-    return {}
+Query = Callable[[SparkSession, str], DataFrame]
+QUERIES: dict[str, Query] = {}
+SQL: dict[str, str] = {}
+UPDATES, LAST = 5, 2  # the series of the registered queries: bound on updates, and the last step that is run
+PRIVATE = ReleaseConfig(eps=10, updates=UPDATES)
+PRINTED = ReleaseConfig.printed(eps=10, updates=UPDATES)
+EXACT = ReleaseConfig.exact(updates=UPDATES)
+
+
+def query(name: str, sql: str | None = None) -> Callable[[Query], Query]:
+    def add(f: Query) -> Query:
+        QUERIES[name] = f
+        if sql:
+            SQL[name] = sql
+        return f
+
+    return add
+
+
+def queries() -> dict[str, Query]:
+    return dict(QUERIES)
+
+
+def oracle_sql() -> dict[str, str]:
+    return dict(SQL)
+
+
+def text(items: str | Column = "items") -> Column:
+    return F.array_join(F.transform(F.col(items) if isinstance(items, str) else items, lambda x: x.cast("string")), ",")
+
+
+def num(c: str | Column, places: int = 6) -> Column:
+    return F.round(F.col(c) if isinstance(c, str) else c, places)
+
+
+_DONE: dict[tuple, object] = {}
+
+
+def once(spark: SparkSession, *key, make: Callable[[], object]) -> object:
+    """Series and batches are shared by the queries of one application."""
+    full = (spark.sparkContext.applicationId, *key)
+    if full not in _DONE:
+        _DONE[full] = make()
+    return _DONE[full]
+
+
+def batches(spark: SparkSession, d: str, view: str) -> DataFrame:
+    return once(spark, d, view, "batches", make=lambda: stored(R.batches(spark, d, view, UPDATES)))
+
+
+def taxonomy(spark: SparkSession, d: str, view: str, fan_out: int) -> Taxonomy:
+    return once(spark, d, view, "taxonomy", fan_out, make=lambda: R.taxonomy_of(spark, d, view, fan_out))
+
+
+def run(spark: SparkSession, d: str, view: str, fan_out: int, cfg: ReleaseConfig, last: int = LAST) -> series.Series:
+    return once(spark, d, view, fan_out, cfg, last, make=lambda: series.run(spark, batches(spark, d, view), taxonomy(spark, d, view, fan_out), cfg, last))
+
+
+def total_sets(spark: SparkSession, d: str, view: str) -> DataFrame:
+    return batches(spark, d, view).groupBy("items").agg(F.sum("cnt").alias("cnt"))
+
+
+def digest(release: DataFrame) -> DataFrame:
+    return release.select("step", text().alias("items"), num("noisy").alias("noisy"), "copies")
+
+
+def flagship(spark: SparkSession, d: str) -> DataFrame:
+    """A private release of user-days after two updates."""
+    return digest(run(spark, d, "userday_type", 5, PRIVATE).releases[LAST])
+
+
+# -- records, steps, universe, taxonomy ------------------------------------------------------------
+
+for _view in R.VIEWS:
+    query(f"records_{_view}", f"WITH {O.records(_view)} SELECT rid, array_to_string(items, ',') AS items FROM rec")(lambda s, d, v=_view: R.records(s, d, v).select("rid", text().alias("items")))
+
+query("steps_hash", f"WITH {O.records('basket_type')} SELECT rid, CASE WHEN {O.HASH_BUCKET} < 40 THEN 0 WHEN {O.HASH_BUCKET} - 39 <= 50 THEN {O.HASH_BUCKET} - 39 END AS step FROM rec")(lambda s, d: R.records(s, d, "basket_type").select("rid", R.step_by_hash(F.col("rid"), 50).alias("step")))
+query("steps_by_day", f"WITH {O.records('userday_type')} SELECT rid, greatest(0, day(right(rid, 10)::DATE) - 13)::INTEGER AS step FROM rec")(lambda s, d: R.records(s, d, "userday_type").select("rid", R.step_by_day(F.col("rid")).alias("step")))
+query("steps_by_month", "SELECT o_orderkey, greatest(0, (year(o_orderdate) - 1998) * 12 + month(o_orderdate))::INTEGER AS step FROM orders")(lambda s, d: R.table(s, d, "orders").select("o_orderkey", R.step_by_month(F.col("o_orderdate")).alias("step")))
+query("item_index", f"WITH {O.records('basket_part')} SELECT idx, item FROM idx")(lambda s, d: R.item_index(s, d, "basket_part"))
+
+
+@query("item_index_shuffled", "SELECT (row_number() OVER (ORDER BY md5('dpset|' || item), item) - 1)::INTEGER AS idx, item FROM (SELECT DISTINCT p_brand AS item FROM part)")
+def _item_index_shuffled(s: SparkSession, d: str) -> DataFrame:
+    from dpset.functions.taxonomy import index_shuffled
+
+    return index_shuffled(R.universe(s, d, "basket_brand"), "item")
+
+
+def _taxonomy_sql(n: str, f: int) -> str:
+    return f"""WITH RECURSIVE n AS (SELECT {n} AS n), lv AS (SELECT 0 AS level, n AS width, 1::BIGINT AS size FROM n UNION ALL SELECT level + 1, (width + {f} - 1) // {f}, size * {f} FROM lv WHERE width > 1),
+nodes AS (SELECT level, ordinal, ordinal * size AS lo, least((ordinal + 1) * size, (SELECT n FROM n)) - 1 AS hi FROM lv, LATERAL (SELECT unnest(range(width)) AS ordinal)),
+inner_ AS (SELECT a.level, a.ordinal, count(b.level) AS n_internal FROM nodes a LEFT JOIN nodes b ON b.level >= 1 AND b.level <= a.level AND b.lo >= a.lo AND b.hi <= a.hi GROUP BY 1, 2),
+kids AS (SELECT a.level, a.ordinal, count(b.level) AS n_children FROM nodes a LEFT JOIN nodes b ON b.level = a.level - 1 AND b.ordinal // {f} = a.ordinal GROUP BY 1, 2)
+SELECT nodes.level, nodes.ordinal, lo, hi, n_children, n_internal FROM nodes JOIN inner_ USING (level, ordinal) JOIN kids USING (level, ordinal)"""
+
+
+for _f, _v, _n in ((3, "basket_type", "(SELECT count(DISTINCT p_type) FROM part)"), (5, "basket_brand", "(SELECT count(DISTINCT p_brand) FROM part)"), (10, "basket_name", "(SELECT count(DISTINCT p_name) FROM part)")):
+    query(f"taxonomy_nodes_f{_f}", _taxonomy_sql(_n, _f))(lambda s, d, v=_v, f=_f: R.taxonomy_of(s, d, v, f).nodes(s))
+query("taxonomy_ancestors", f"WITH {O.records('basket_part')} SELECT idx, idx // 10 AS a1, idx // 100 AS a2, idx // 1000 AS a3 FROM idx")(lambda s, d: R.item_index(s, d, "basket_part").select("idx", *[ancestor(F.col("idx"), k, 10).alias(f"a{k}") for k in (1, 2, 3)]))
+query("taxonomy_internal_counts", f"SELECT level, sum(n_internal)::BIGINT AS total, max(n_internal) AS largest FROM ({_taxonomy_sql('(SELECT count(*) FROM part)', 10)}) GROUP BY level")(
+    lambda s, d: R.taxonomy_of(s, d, "basket_part", 10).nodes(s).groupBy("level").agg(F.sum("n_internal").alias("total"), F.max("n_internal").alias("largest"))
+)
+
+# -- cuts and budgets ------------------------------------------------------------------------------
+
+_BRAND = f"WITH {O.records('basket_brand')}, up AS (SELECT rid, items, list_sort(list_distinct(list_transform(items, lambda x: x // 5))) AS g FROM rec)"
+
+
+def brand_cut() -> Column:
+    """The records' ancestors at level 1 (fan-out 5) as a cut."""
+    return F.transform(F.array_distinct(F.transform("items", lambda x: ancestor(x, 1, 5))), lambda x: x + F.lit(LEVEL))
+
+
+query("cut_internal_total", f"{_BRAND} SELECT rid, len(g)::BIGINT AS n FROM up")(lambda s, d: R.records(s, d, "basket_brand").select("rid", cuts.internal_total(brand_cut(), taxonomy(s, d, "basket_brand", 5)).alias("n")))
+query("cut_generalizes", f"{_BRAND} SELECT rid, true AS own, true AS root, list_contains(g, 0) AND len(g) = 1 AS first_group FROM up")(
+    lambda s, d: R.records(s, d, "basket_brand").select("rid", *[cuts.generalizes(c, F.col("items"), taxonomy(s, d, "basket_brand", 5)).alias(n) for n, c in (("own", brand_cut()), ("root", F.array(F.lit(2 * LEVEL))), ("first_group", F.array(F.lit(LEVEL))))])
+)
+
+
+@query("cut_children", "SELECT k AS mask, array_to_string(list_transform(list_filter(range(5), lambda i: (k >> i) & 1 = 1), lambda i: '1.' || i), ',') AS key FROM range(1, 32) t(k)")
+def _cut_children(s: SparkSession, d: str) -> DataFrame:
+    tax = taxonomy(s, d, "basket_brand", 5)
+    root = F.array(F.lit(tax.root).cast("long"))
+    return s.range(1, 32).select(F.col("id").alias("mask"), cuts.node_key(cuts.mask_cut(root, F.lit(tax.root).cast("long"), F.col("id"), tax)).alias("key"))
+
+
+@query("cut_split_choice", f"{_BRAND} SELECT rid, list_min(g) + {LEVEL} AS coarse, list_min(g) + {LEVEL} AS leftmost, list_sort(list_transform(g, lambda x: md5('dpset|' || (x + {LEVEL})) || '|' || (x + {LEVEL})))[1].split_part('|', 2)::BIGINT AS seeded FROM up")
+def _cut_split_choice(s: SparkSession, d: str) -> DataFrame:
+    tax = taxonomy(s, d, "basket_brand", 5)
+    rows = R.records(s, d, "basket_brand").select("rid", brand_cut().alias("cut"))
+    return rows.select("rid", *[cuts.next_split(F.col("cut"), tax, o).alias(n) for n, o in (("coarse", "coarse_first"), ("leftmost", "left_first"), ("seeded", "seeded"))])
+
+
+# A two-level path: the cut of all groups, then one more group opened at each step.
+_PATHS = _BRAND + """, path AS (SELECT rid, items, g, j, list_concat(list_transform(list_filter(items, lambda x: list_position(g, x // 5) <= j), lambda x: '0.' || x), list_transform(g[j + 1:], lambda x: '1.' || x)) AS cut, len(g) - j AS n
+    FROM (SELECT rid, items, g, unnest(range(0, len(g) + 1)) AS j FROM up)),
+al AS (SELECT *, 0.5 * (1 - 1.0 / 6) AS rest1 FROM path)"""
+
+
+def brand_paths(s: SparkSession, d: str) -> DataFrame:
+    rows = R.records(s, d, "basket_brand").select("rid", "items")
+    return rows.select("rid", F.posexplode(cuts.path(F.col("items"), taxonomy(s, d, "basket_brand", 5))).alias("at", "p")).select("rid", "at", "p.*")
+
+
+query("record_paths_brand", f"{_PATHS} SELECT rid, j::INTEGER AS at, array_to_string(cut, ',') AS key, n::BIGINT AS n_internal, n = 0 AS leaf FROM al")(lambda s, d: brand_paths(s, d).select("rid", "at", "key", "n_internal", "leaf"))
+# rest before step j is 5/12 * (1 - j/k) for k groups; each test below the root's costs 5/12/k.
+_EPS = "CASE WHEN j = 0 THEN 0.5 / 6 WHEN n = 0 THEN 0.5 + 5.0 / 12 / len(g) ELSE 5.0 / 12 / len(g) END"
+query("path_alphas_brand", f"{_PATHS} SELECT rid, j::INTEGER AS at, round({_EPS}, 9) AS eps FROM al")(lambda s, d: brand_paths(s, d).select("rid", "at", num("eps", 9).alias("eps")))
+query("path_budget_sums", f"{_PATHS} SELECT rid, round(sum({_EPS}), 9) AS total FROM al GROUP BY rid")(lambda s, d: brand_paths(s, d).groupBy("rid").agg(num(F.sum("eps"), 9).alias("total")))
+query("budget_per_step", "SELECT i::INTEGER AS step, round(10.0 / 6, 9) AS eps, round((i + 1) * 10.0 / 6, 9) AS total FROM range(6) t(i)")(lambda s, d: counting.ledger(budget.allocate(10, 5), s).select("step", num("eps", 9).alias("eps"), num("total", 9).alias("total")))
+
+
+@query("update_bound_refusal", "SELECT i::INTEGER AS step, i <= 2 AS admitted FROM range(4) t(i)")
+def _update_bound_refusal(s: SparkSession, d: str) -> DataFrame:
+    bound, out = budget.UpdateBound(2), []
+    for i in range(4):
+        try:
+            bound.admit(i)
+            out.append((i, True))
+        except budget.UpdateRefused:
+            out.append((i, False))
+    return s.createDataFrame(out, "step int, admitted boolean")
+
+
+# -- noise, thresholds, classes --------------------------------------------------------------------
+
+query("laplace_keyed", f"SELECT i AS id, round({O.laplace(chr(39) + 'k|' + chr(39) + ' || i', '2.0')}, 6) AS x FROM range(2000) t(i)")(lambda s, d: s.range(2000).select("id", num(noise.laplace(noise.uniform("k", F.col("id")), 2.0)).alias("x")))
+query("laplace_moments", f"WITH x AS (SELECT {O.laplace(chr(39) + 'm|' + chr(39) + ' || i', '1.0')} AS x FROM range(20000) t(i)) SELECT round(avg(x), 6) AS mean, round(var_pop(x), 6) AS variance, round(avg((x >= 2)::INTEGER), 6) AS tail FROM x")(
+    lambda s, d: s.range(20000).select(noise.laplace(noise.uniform("m", F.col("id")), 1.0).alias("x")).agg(num(F.avg("x")).alias("mean"), num(F.var_pop("x")).alias("variance"), num(F.avg((F.col("x") >= 2).cast("int"))).alias("tail"))
+)
+_Q = repr(math.exp(-0.5))
+query("geometric_keyed", f"""WITH u AS (SELECT i, {O.uniform(chr(39) + 'g|' + chr(39) + ' || i')} AS u FROM range(2000) t(i))
+SELECT i AS id, CASE WHEN u < {_Q} / (1 + {_Q}) THEN least(-floor(ln(u * (1 + {_Q})) / ln({_Q})), -1) WHEN u <= 1 / (1 + {_Q}) THEN 0 ELSE greatest(ceil(ln((1 - u) * (1 + {_Q})) / ln({_Q})) - 1, 1) END::DOUBLE AS x FROM u""")(lambda s, d: s.range(2000).select("id", noise.geometric(noise.uniform("g", F.col("id")), 2.0).alias("x")))
+
+
+def _thetas(s: SparkSession, scheme: str) -> DataFrame:
+    rows = s.range(1, 101).select("id", (1 + F.col("id") % 7).alias("visits"), (0.01 * F.col("id")).alias("alpha"))
+    rows = rows.withColumn("sum_inv_alpha", F.col("visits") / F.col("alpha") + F.col("id"))
+    return rows.select("id", num(budget.theta(2.0, F.col("sum_inv_alpha"), F.col("visits"), F.col("alpha"), scheme)).alias("theta"))
+
+
+query("theta_mean", "SELECT i AS id, round(sqrt(2.0) * 2 * ((1 + i % 7) / (0.01::DOUBLE * i) + i) / (1 + i % 7), 6) AS theta FROM range(1, 101) t(i)")(lambda s, d: _thetas(s, "mean"))
+query("theta_current", "SELECT i AS id, round(sqrt(2.0) * 2 / (0.01::DOUBLE * i), 6) AS theta FROM range(1, 101) t(i)")(lambda s, d: _thetas(s, "current"))
+query("critical_c", "SELECT f::INTEGER AS f, round(ln((2 ** f - 1) / 2) / sqrt(2.0), 6) AS c, round((2 ** f - 1) * exp(-sqrt(2.0) * 2) / 2, 6) AS phantoms FROM range(2, 11) t(f)")(
+    lambda s, d: s.createDataFrame([(f, round(budget.critical_c(f), 6), round(partition.expected_phantoms(f, 2.0), 6)) for f in range(2, 11)], "f int, c double, phantoms double")
+)
+query("node_status", "SELECT i AS id, CASE WHEN i - 50 >= 20 THEN 'established' WHEN i - 50 > 0 THEN 'pending' ELSE 'pruned' END AS status FROM range(100) t(i)")(lambda s, d: s.range(100).select("id", budget.classify(F.col("id") - 50.0, F.lit(20.0), F.lit(False)).alias("status")))
+
+# -- static and incremental releases ---------------------------------------------------------------
+
+for _view, _f in (("basket_type", 3), ("basket_brand", 5), ("basket_name", 4), ("userday_bucket", 10), ("basket_part", 10)):
+    query(f"static_exact_{_view.split('_')[1]}", f"WITH {O.sets(_view, UPDATES)} SELECT s AS items, sum(cnt)::BIGINT AS copies FROM b GROUP BY s")(
+        lambda s, d, v=_view, f=_f: series.static_release(s, total_sets(s, d, v), taxonomy(s, d, v, f), EXACT).select(text().alias("items"), "copies")
+    )
+
+_PRUNE = 40
+query("static_pruned_brand", f"""WITH {O.sets('basket_brand', UPDATES)}, t AS (SELECT items, sum(cnt)::BIGINT AS cnt, list_sort(list_distinct(list_transform(items, lambda x: x // 5))) AS g FROM b GROUP BY items),
+path AS (SELECT items, cnt, j, len(g) = j AS leaf, array_to_string(list_concat(list_transform(list_filter(items, lambda x: list_position(g, x // 5) <= j), lambda x: '0.' || x), list_transform(g[j + 1:], lambda x: '1.' || x)), ',') AS key FROM (SELECT *, unnest(range(0, len(g) + 1)) AS j FROM t)),
+n AS (SELECT key, sum(cnt)::BIGINT AS cnt, min(j) + 1 AS depth FROM path GROUP BY key),
+stop AS (SELECT items, coalesce(min(j) FILTER (NOT leaf AND n.cnt < {_PRUNE}), 1000) AS stop FROM path JOIN n USING (key) GROUP BY items)
+SELECT DISTINCT n.key AS node_key, n.depth::INTEGER AS depth, n.cnt FROM n JOIN path USING (key) JOIN stop USING (items) WHERE path.j <= stop""")(lambda s, d: partition.one_shot(total_sets(s, d, "basket_brand"), taxonomy(s, d, "basket_brand", 5), _PRUNE))
+SQL["static_pruned_rounds"] = SQL["static_pruned_brand"]
+query("static_pruned_rounds")(lambda s, d: partition.rounds(total_sets(s, d, "basket_brand"), taxonomy(s, d, "basket_brand", 5), _PRUNE))
+
+_THETA = math.sqrt(2.0) * 2 / 10
+_FLAT = lambda view, n: f"""WITH {O.sets(view, UPDATES)}, m AS (SELECT (SELECT list(i::INTEGER ORDER BY i) FROM range({n}) r(i) WHERE (k >> i) & 1 = 1) AS items FROM range(1, {2**n}) t(k)),
+c AS (SELECT array_to_string(items, ',') AS s, array_to_string(list_transform(items, lambda i: '0.' || i), ',') AS key FROM m),
+x AS (SELECT c.s, coalesce(t.cnt, 0) + {O.laplace(chr(39) + 'dpset|0|' + chr(39) + ' || c.key', '0.1')} AS nc FROM c LEFT JOIN (SELECT s, sum(cnt) AS cnt FROM b GROUP BY s) t ON t.s = c.s)
+SELECT 0 AS step, s AS items, round(nc, 6) AS noisy, round(nc)::BIGINT AS copies FROM x WHERE nc >= {_THETA!r} AND round(nc) >= 1"""
+query("static_private_userday", _FLAT("userday_type", 5))(lambda s, d: digest(series.static_release(s, total_sets(s, d, "userday_type"), taxonomy(s, d, "userday_type", 5), PRIVATE)))
+query("baseline_flat", _FLAT("basket_type", 6))(lambda s, d: digest(baselines.flat_histogram(s, total_sets(s, d, "basket_type"), 6, PRIVATE)))
+query("static_private_type")(lambda s, d: digest(series.static_release(s, total_sets(s, d, "basket_type"), taxonomy(s, d, "basket_type", 3), PRIVATE)))
+
+_CUMULATIVE = lambda view: f"WITH {O.sets(view, UPDATES)} SELECT k::INTEGER AS step, s AS items, sum(cnt)::BIGINT AS copies FROM b, range({LAST + 1}) t(k) WHERE b.step <= k GROUP BY 1, 2"
+for _view, _f in (("basket_type", 3), ("basket_brand", 5)):
+    query(f"update_exact_{_view.split('_')[1]}", _CUMULATIVE(_view))(lambda s, d, v=_view, f=_f: run(s, d, v, f, EXACT).all_releases().select("step", text().alias("items"), "copies"))
+query("update_exact_customers", f"WITH {O.sets('customer_brand', UPDATES)} SELECT 1 AS step, s AS items, sum(cnt)::BIGINT AS copies FROM b WHERE step <= 1 GROUP BY 2")(lambda s, d: run(s, d, "customer_brand", 5, EXACT, 1).releases[1].select("step", text().alias("items"), "copies"))
+
+_STRICT = f"WITH {O.flat_series('userday_type', 5, 10, UPDATES, LAST, 2.0, 'strict')}"
+_TOUCHED = f"WITH {O.flat_series('userday_type', 5, 10, UPDATES, LAST, 2.0, 'printed')}"
+_REL = " SELECT step, s AS items, round(noisy, 6) AS noisy, copies FROM rel"
+
+
+def userday(s: SparkSession, d: str, cfg: ReleaseConfig = PRIVATE) -> series.Series:
+    return run(s, d, "userday_type", 5, cfg)
+
+
+for _name in ("update_private_userday_known", "update_strict", "release_accumulated"):
+    query(_name, _STRICT + _REL)(lambda s, d: digest(userday(s, d).all_releases()))
+for _name in ("update_private_userday_touched", "update_printed"):
+    query(_name, _TOUCHED + _REL)(lambda s, d: digest(userday(s, d, PRINTED).all_releases()))
+query("release_copies", _STRICT + f" SELECT s AS items, unnest(range(1, copies + 1)) AS copy FROM rel WHERE step = {LAST}")(lambda s, d: series.expand_copies(userday(s, d).releases[LAST]).select(text().alias("items"), "copy"))
+query("release_update_only", _STRICT + f" SELECT {LAST} AS step, s AS items, round(nc, 6) AS noisy, round(nc)::BIGINT AS copies FROM x{LAST} WHERE known AND nc >= {math.sqrt(2.0) * 2 / (10 / 6)!r} AND round(nc) >= 1")(lambda s, d: digest(series.publish(userday(s, d).nodes, LAST, PRIVATE.but(basis="update"))))
+for _name, _cfg in (("update_carry_on", PRIVATE), ("update_carry_off", PRIVATE.but(carry_held=False)), ("update_retain_off", PRINTED.but(retain_semi=False)), ("update_reuse_alpha", PRIVATE.but(reuse_alpha=True)), ("phantoms_binomial", PRIVATE.but(phantoms="binomial")), ("update_front_loaded", PRIVATE.but(allocation="front_loaded")), ("update_theta_current", PRIVATE.but(scheme="current", allocation="front_loaded"))):
+    query(_name)(lambda s, d, c=_cfg: digest(run(s, d, "basket_type", 3, c, 1).all_releases()))
+query("phantoms_enumerated", _STRICT + f" SELECT x0.s AS items, round(nc, 6) AS nc FROM x0 LEFT JOIN b ON b.s = x0.s AND b.step = 0 WHERE b.s IS NULL AND nc >= {math.sqrt(2.0) * 2 / (10 / 6)!r}")(
+    lambda s, d: run(s, d, "userday_type", 5, PRIVATE, 0).nodes.where("phantom").select(text(series.items_of(F.col("cut"))).alias("items"), num("nc").alias("nc"))
+)
+
+# -- sums over steps -------------------------------------------------------------------------------
+
+_COUNTS = " n AS (" + " UNION ALL ".join(f"SELECT {i} AS step, key AS node_key, nc FROM x{i} WHERE known" for i in range(LAST + 1)) + ")"
+query("psum_prefix", f"{_STRICT},{_COUNTS} SELECT step, node_key, round(sum(nc) OVER (PARTITION BY node_key ORDER BY step), 6) AS psum FROM n")(lambda s, d: psum.prefix(userday(s, d).all_counts()).select("step", "node_key", num("psum").alias("psum")))
+query("psum_range", f"{_STRICT},{_COUNTS} SELECT node_key, round(coalesce(sum(nc) FILTER (step BETWEEN 1 AND 2), 0), 6) AS psum FROM n GROUP BY node_key")(lambda s, d: psum.between(userday(s, d).all_counts(), 1, 2).select("node_key", num("psum").alias("psum")))
+query("psum_by_cut", f"WITH {O.sets('basket_type', UPDATES)} SELECT k::INTEGER AS step, sum(cnt)::DOUBLE AS noisy, sum(cnt)::BIGINT AS copies FROM b, range({LAST + 1}) t(k) WHERE b.step <= k AND len(list_filter(items, lambda x: x >= 3)) = 0 GROUP BY 1")(
+    lambda s, d: psum.by_cut(run(s, d, "basket_type", 3, EXACT).all_releases(), F.array(F.lit(LEVEL)), taxonomy(s, d, "basket_type", 3))
+)
+
+# -- baselines -------------------------------------------------------------------------------------
+
+
+def small_steps(s: SparkSession, d: str, how: Callable, view: str, f: int, cfg: ReleaseConfig, rule: str = "split") -> DataFrame:
+    return how(s, batches(s, d, view), taxonomy(s, d, view, f), cfg, rule, 1)
+
+
+_TWO = f"WITH {O.sets('basket_type', UPDATES)} SELECT k::INTEGER AS step, s AS items, sum(cnt)::BIGINT AS copies FROM b, range(2) t(k) WHERE b.step <= k GROUP BY 1, 2"
+query("baseline_separate_exact", _TWO)(lambda s, d: small_steps(s, d, baselines.separate_batches, "basket_type", 3, EXACT).select("step", text().alias("items"), "copies"))
+query("baseline_refresh_exact", _TWO)(lambda s, d: small_steps(s, d, baselines.full_refresh, "basket_type", 3, EXACT).select("step", text().alias("items"), "copies"))
+_ONE = lambda table, i, share: f"SELECT c.s, coalesce(t.cnt, 0) + {O.laplace(chr(39) + f'dpset|{i}|' + chr(39) + ' || c.key', repr(1 / share))} AS nc FROM c LEFT JOIN ({table}) t ON t.s = c.s"
+_SHARE = 10 / (UPDATES + 1)
+_CUT = f"nc >= {math.sqrt(2.0) * 2 / _SHARE!r} AND round(nc) >= 1"
+query("baseline_separate_private", f"""{_STRICT}, r0 AS (SELECT * FROM ({_ONE('SELECT s, cnt FROM b WHERE step = 0', 0, _SHARE)}) WHERE {_CUT}), r1 AS (SELECT * FROM ({_ONE('SELECT s, cnt FROM b WHERE step = 1', 1, _SHARE)}) WHERE {_CUT})
+SELECT 0 AS step, s AS items, round(nc, 6) AS noisy, round(nc)::BIGINT AS copies FROM r0 UNION ALL SELECT 1, s, round(sum(nc), 6), sum(round(nc))::BIGINT FROM (SELECT * FROM r0 UNION ALL SELECT * FROM r1) GROUP BY s""")(lambda s, d: digest(small_steps(s, d, baselines.separate_batches, "userday_type", 5, PRIVATE)))
+query("baseline_refresh_private", f"""{_STRICT}, r0 AS ({_ONE('SELECT s, cnt FROM b WHERE step = 0', 0, _SHARE)}), r1 AS ({_ONE('SELECT s, sum(cnt) AS cnt FROM b WHERE step <= 1 GROUP BY s', 1, _SHARE)})
+SELECT 0 AS step, s AS items, round(nc, 6) AS noisy, round(nc)::BIGINT AS copies FROM r0 WHERE {_CUT} UNION ALL SELECT 1, s, round(nc, 6), round(nc)::BIGINT FROM r1 WHERE {_CUT}""")(lambda s, d: digest(small_steps(s, d, baselines.full_refresh, "userday_type", 5, PRIVATE)))
+query("budget_policies", "SELECT p AS policy, i::INTEGER AS step, round(CASE p WHEN 'full' THEN 1.0 WHEN 'split' THEN 1.0 / 11 WHEN 'halving' THEN 1.0 / 2 ** (i + 1) ELSE 1.0 / ((i + 1) * (i + 2)) END, 9) AS eps FROM (SELECT unnest(['full', 'split', 'halving', 'telescoping']) AS p), range(11) t(i)")(
+    lambda s, d: s.createDataFrame([(p, i, round(budget.policy(p, 1.0, 10, i), 9)) for p in ("full", "split", "halving", "telescoping") for i in range(11)], "policy string, step int, eps double")
+)
+query("exact_counts", _CUMULATIVE("basket_type").replace("copies", "cnt"))(lambda s, d: baselines.exact_counts(batches(s, d, "basket_type"), LAST).select("step", text().alias("items"), "cnt"))
+
+# -- counting queries ------------------------------------------------------------------------------
+
+_N, _LONG = 200, 3
+
+
+def type_queries(s: SparkSession, d: str) -> DataFrame:
+    return counting.random_workload(s, taxonomy(s, d, "basket_type", 3), _N, _LONG)
+
+
+def type_rows(s: SparkSession, d: str) -> DataFrame:
+    return run(s, d, "basket_type", 3, EXACT).releases[LAST].select("items", "copies")
+
+
+_WITH_Q = f"WITH {O.sets('basket_type', UPDATES)}, {O.workload(_N, _LONG, 6)}, t AS (SELECT items, sum(cnt)::BIGINT AS copies FROM b WHERE step <= {LAST} GROUP BY items)"
+_ALL_OF = "len(list_filter(q.items, lambda x: NOT list_contains(t.items, x))) = 0"
+_answers = lambda test: f"{_WITH_Q} SELECT qid, coalesce(sum(copies) FILTER ({test}), 0)::BIGINT AS answer FROM q, t GROUP BY qid"
+query("random_queries", f"WITH {O.workload(_N, _LONG, 6)} SELECT qid, array_to_string(items, ',') AS items FROM q")(lambda s, d: type_queries(s, d).select("qid", text().alias("items")))
+for _name, _kind, _test in (("count_superset", "superset", _ALL_OF), ("count_any", "any", "list_has_any(q.items, t.items)"), ("count_equal", "equal", "q.items = t.items")):
+    query(_name, _answers(_test))(lambda s, d, k=_kind: counting.count_matching(type_rows(s, d), type_queries(s, d), "copies", k))
+query("count_bitmask", _answers(_ALL_OF))(lambda s, d: counting.count_bitmask(type_rows(s, d), type_queries(s, d), "copies"))
+query("count_inverted_index", _answers(_ALL_OF))(lambda s, d: counting.count_inverted(type_rows(s, d), type_queries(s, d), "copies"))
+query("count_by_step", f"WITH {O.sets('basket_type', UPDATES)}, {O.workload(_N, _LONG, 6)} SELECT qid, k::INTEGER AS step, coalesce(sum(cnt) FILTER ({_ALL_OF} AND t.step <= k), 0)::BIGINT AS answer FROM q, range({LAST + 1}) z(k), (SELECT * FROM b WHERE step <= {LAST}) t GROUP BY 1, 2")(
+    lambda s, d: counting.count_matching(run(s, d, "basket_type", 3, EXACT).all_releases(), type_queries(s, d), "copies", by=("step",))
+)
+query("count_range", f"WITH {O.sets('basket_type', UPDATES)}, {O.workload(_N, _LONG, 6)} SELECT qid, coalesce(sum(cnt) FILTER ({_ALL_OF}), 0)::DOUBLE AS answer FROM q, (SELECT * FROM b WHERE step BETWEEN 1 AND 2) t GROUP BY 1")(
+    lambda s, d: counting.count_matching(
+        psum.between(run(s, d, "basket_type", 3, EXACT).all_counts(), 1, 2).select(F.transform(F.split("node_key", ","), lambda x: F.split_part(x, F.lit("."), F.lit(2)).cast("int")).alias("items"), "psum"), type_queries(s, d), "psum"
+    ).select("qid", F.col("answer").cast("double").alias("answer"))
+)
+_T = f"WITH {O.sets('basket_brand', UPDATES)}, t AS (SELECT items, s, sum(cnt)::BIGINT AS cnt FROM b GROUP BY 1, 2)"
+query("item_support", f"{_T} SELECT unnest(items) AS item, sum(cnt)::BIGINT AS support FROM t GROUP BY 1".replace("unnest(items) AS item, sum(cnt)::BIGINT AS support FROM t", "item, sum(cnt)::BIGINT AS support FROM (SELECT unnest(items) AS item, cnt FROM t)"))(lambda s, d: counting.item_support(total_sets(s, d, "basket_brand"), "cnt"))
+query("pair_support", f"{_T}, e AS (SELECT s, cnt, unnest(items) AS x FROM t) SELECT p.x AS a, q.x AS b, sum(p.cnt)::BIGINT AS support FROM e p JOIN e q ON p.s = q.s AND p.x < q.x GROUP BY 1, 2")(lambda s, d: counting.pair_support(total_sets(s, d, "basket_brand"), "cnt"))
+query("top_itemsets", f"{_T} SELECT s AS items, cnt FROM t ORDER BY cnt DESC, s LIMIT 20")(lambda s, d: counting.top_itemsets(total_sets(s, d, "basket_brand"), "cnt", 20).select(text().alias("items"), "cnt"))
+
+# -- measures --------------------------------------------------------------------------------------
+
+
+def userday_queries(s: SparkSession, d: str) -> DataFrame:
+    return counting.random_workload(s, taxonomy(s, d, "userday_type", 5), _N, _LONG)
+
+
+def userday_errors(s: SparkSession, d: str, release: DataFrame, upto: int) -> DataFrame:
+    truth = batches(s, d, "userday_type").where(F.col("step") <= upto).groupBy("items").agg(F.sum("cnt").alias("cnt"))
+    q = userday_queries(s, d)
+    floor = 0.001 * (truth.agg(F.sum("cnt")).first()[0] or 0)
+    return counting.relative_error(counting.count_matching(truth, q, "cnt"), counting.count_matching(release, q, "copies"), floor)
+
+
+_ERR = f"""{_STRICT}, {O.workload(_N, _LONG, 5)}, t AS (SELECT items, sum(cnt)::BIGINT AS cnt FROM b WHERE step <= {LAST} GROUP BY items), r AS (SELECT list_transform(string_split(s, ','), lambda x: x::INTEGER) AS items, copies FROM rel WHERE step = {LAST}),
+a1 AS (SELECT qid, coalesce(sum(cnt) FILTER ({_ALL_OF}), 0)::DOUBLE AS truth FROM q, t GROUP BY qid), a2 AS (SELECT qid, coalesce(sum(copies) FILTER ({_ALL_OF.replace('t.items', 'r.items')}), 0)::DOUBLE AS noisy FROM q, r GROUP BY qid),
+e AS (SELECT qid, truth, noisy, abs(noisy - truth) / greatest(truth, 0.001 * (SELECT sum(cnt) FROM t)) AS error FROM a1 JOIN a2 USING (qid))"""
+query("relative_error", _ERR + " SELECT qid, truth, noisy, round(error, 6) AS error FROM e")(lambda s, d: userday_errors(s, d, userday(s, d).releases[LAST], LAST).select("qid", "truth", "noisy", num("error").alias("error")))
+
+
+def error_by(s: SparkSession, d: str, settings: list[tuple[float, int]]) -> DataFrame:
+    """Mean relative error after one update of the proposed method and both baselines, for each (eps, updates)."""
+    out = []
+    for eps, updates in settings:
+        cfg = ReleaseConfig(eps=eps, updates=updates)
+        data, tax = batches(s, d, "userday_type"), taxonomy(s, d, "userday_type", 5)
+        found = {
+            "incremental": run(s, d, "userday_type", 5, cfg, 1).releases[1],
+            "separate": baselines.separate_batches(s, data, tax, cfg, "split", 1).where("step = 1"),
+            "refresh": baselines.full_refresh(s, data, tax, cfg, "split", 1).where("step = 1"),
+        }
+        out += [userday_errors(s, d, r.select("items", "copies"), 1).agg(F.avg("error").alias("mean_error")).select(F.lit(m).alias("method"), F.lit(eps).alias("eps"), F.lit(updates).alias("updates"), num("mean_error").alias("mean_error")) for m, r in found.items()]
+    return series.union(out)
+
+
+query("relative_error_by_u")(lambda s, d: error_by(s, d, [(10.0, 5), (10.0, 20)]))
+query("relative_error_by_eps")(lambda s, d: error_by(s, d, [(5.0, 5), (10.0, 5)]))
+query("fidelity_l1", f"{_STRICT}, t AS (SELECT s, sum(cnt)::BIGINT AS cnt FROM b WHERE step <= {LAST} GROUP BY s), j AS (SELECT coalesce(cnt, 0) AS t, coalesce(copies, 0) AS c FROM t FULL JOIN (SELECT s, copies FROM rel WHERE step = {LAST}) r ON r.s = t.s) SELECT sum(t)::BIGINT AS records, sum(c)::BIGINT AS copies, sum(abs(t - c))::BIGINT AS l1, round(count(*) FILTER (t > 0 AND c > 0) / count(*) FILTER (c > 0), 6) AS precision, round(count(*) FILTER (t > 0 AND c > 0) / count(*) FILTER (t > 0), 6) AS recall FROM j")(
+    lambda s, d: counting.fidelity(batches(s, d, "userday_type").where(F.col("step") <= LAST).groupBy("items").agg(F.sum("cnt").alias("cnt")), userday(s, d).releases[LAST]).select("records", "copies", "l1", num("precision").alias("precision"), num("recall").alias("recall"))
+)
+query("predicted_std", f"{_STRICT},{_COUNTS} SELECT node_key, round(sqrt(count(*) * 2 / pow({_SHARE!r}, 2)), 6) AS std FROM n GROUP BY node_key")(lambda s, d: counting.predicted_std(userday(s, d).all_counts()).select("node_key", num("std").alias("std")))
+query("ledger_total", f"SELECT {LAST + 1} AS steps, round({(LAST + 1) * _SHARE!r}, 9) AS spent, true AS within")(lambda s, d: s.createDataFrame([(len(userday(s, d).spent), round(sum(userday(s, d).spent.values()), 9), sum(userday(s, d).spent.values()) <= 10)], "steps int, spent double, within boolean"))
+query("workload_records_visited", f"WITH {O.sets('basket_type', UPDATES)} SELECT sum(cnt)::BIGINT AS one_pass, sum(cnt * ({UPDATES} + 1 - step))::BIGINT AS full_refresh FROM b")(lambda s, d: counting.records_visited(batches(s, d, "basket_type"), UPDATES))
+query("linearity_fit", "SELECT round(regr_slope(y, x), 6) AS slope, round(regr_intercept(y, x), 6) AS intercept, round(regr_r2(y, x), 6) AS r2 FROM (SELECT i * 100.0 AS x, 3 + 0.02 * i * 100.0 + (i % 3) * 0.1 AS y FROM range(5, 10) t(i))")(
+    lambda s, d: counting.linearity(s.range(5, 10).select((F.col("id") * 100.0).alias("x"), (3 + 0.02 * F.col("id") * 100.0 + (F.col("id") % 3) * 0.1).alias("y")), "x", "y").select(*[num(c).alias(c) for c in ("slope", "intercept", "r2")])
+)
+
+relational.register(query)
