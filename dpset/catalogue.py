@@ -283,8 +283,8 @@ query("baseline_separate_private", f"""{_STRICT}, r0 AS (SELECT * FROM ({_ONE('S
 SELECT 0 AS step, s AS items, round(nc, 6) AS noisy, round(nc)::BIGINT AS copies FROM r0 UNION ALL SELECT 1, s, round(sum(nc), 6), sum(round(nc))::BIGINT FROM (SELECT * FROM r0 UNION ALL SELECT * FROM r1) GROUP BY s""")(lambda s, d: digest(small_steps(s, d, baselines.separate_batches, "userday_type", 5, PRIVATE)))
 query("baseline_refresh_private", f"""{_STRICT}, r0 AS ({_ONE('SELECT s, cnt FROM b WHERE step = 0', 0, _SHARE)}), r1 AS ({_ONE('SELECT s, sum(cnt) AS cnt FROM b WHERE step <= 1 GROUP BY s', 1, _SHARE)})
 SELECT 0 AS step, s AS items, round(nc, 6) AS noisy, round(nc)::BIGINT AS copies FROM r0 WHERE {_CUT} UNION ALL SELECT 1, s, round(nc, 6), round(nc)::BIGINT FROM r1 WHERE {_CUT}""")(lambda s, d: digest(small_steps(s, d, baselines.full_refresh, "userday_type", 5, PRIVATE)))
-query("budget_policies", "SELECT p AS policy, i::INTEGER AS step, round(CASE p WHEN 'full' THEN 1.0 WHEN 'split' THEN 1.0 / 11 WHEN 'halving' THEN 1.0 / 2 ** (i + 1) ELSE 1.0 / ((i + 1) * (i + 2)) END, 9) AS eps FROM (SELECT unnest(['full', 'split', 'halving', 'telescoping']) AS p), range(11) t(i)")(
-    lambda s, d: s.createDataFrame([(p, i, round(budget.policy(p, 1.0, 10, i), 9)) for p in ("full", "split", "halving", "telescoping") for i in range(11)], "policy string, step int, eps double")
+query("budget_policies", "SELECT p AS policy, i::INTEGER AS step, round(CASE p WHEN 'full' THEN 1.0 WHEN 'split' THEN 1.0 / 11 WHEN 'halving' THEN 1.0 / 2 ** (i + 1) ELSE 1.0 / ((i + 1) * (i + 2)) END, 12) AS eps FROM (SELECT unnest(['full', 'split', 'halving', 'telescoping']) AS p), range(11) t(i)")(
+    lambda s, d: s.createDataFrame([(p, i, round(budget.policy(p, 1.0, 10, i), 12)) for p in ("full", "split", "halving", "telescoping") for i in range(11)], "policy string, step int, eps double")
 )
 query("exact_counts", _CUMULATIVE("basket_type").replace("copies", "cnt"))(lambda s, d: baselines.exact_counts(batches(s, d, "basket_type"), LAST).select("step", text().alias("items"), "cnt"))
 

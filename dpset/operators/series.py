@@ -93,7 +93,7 @@ def static_release(spark: SparkSession, sets: DataFrame, tax: Taxonomy, cfg: Rel
 
 
 def items_of(cut: Column) -> Column:
-    return F.transform(cut, lambda c: c.cast("int"))
+    return F.transform(cut, lambda c: cuts.ordinal_of(c).cast("int"))
 
 
 def publish(nodes: DataFrame, step: int, cfg: ReleaseConfig) -> DataFrame:
