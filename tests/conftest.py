@@ -1,6 +1,7 @@
 import os
 import sys
 
+import pandas as pd
 import pytest
 
 ROOT = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
@@ -42,7 +43,7 @@ def same(spark, duck, sf):
 
     def plain(v):
         v = v.item() if hasattr(v, "item") else v
-        return None if v is None or v != v else v
+        return None if pd.isna(v) else v
 
     def check(df, sql):
         cols = sorted(df.columns)
