@@ -7,8 +7,8 @@ weighted by how often they occur. The fingerprint is cut into RADIUS + 1 blocks:
 in one block at least (pigeonhole), so an equality join on (item, block, value) finds all of them. Candidates within the
 radius are verified by the weighted Jaccard similarity of their shingles: sum of smaller over sum of larger weights.
 
-Defined results: null texts and ids take no part; items and documents of fewer than five words are one shingle of all
-their words; empty texts match nothing; equal items are matched one by one; repeated document rows count once; an empty
+Defined results: null texts and ids take no part; an item of fewer than five words is one shingle of all its words and
+matches equal runs of words; empty texts match nothing; equal items are matched one by one; repeated document rows count once; an empty
 table gives an empty result; extra columns are ignored.
 """
 
@@ -45,6 +45,14 @@ def shingle_hashes(tokens: Column, n: int = N) -> Column:
     return bound(tokens, hashes)
 
 
+def _whole(tokens: Column) -> Column:
+    """The one shingle of up to n - 1 words, hashed as shingle_hashes does for that many words."""
+    out = shingle_hashes(tokens, N - 1)
+    for k in range(N - 2, 0, -1):
+        out = F.when(F.size(tokens) == k, shingle_hashes(tokens, k)).otherwise(out)
+    return out
+
+
 def simhash(hashes: Column) -> Column:
     """64 bits: bit b is set if more than half of the (repeated) hashes have it."""
 
@@ -75,7 +83,7 @@ def similarity(a: str, b: str) -> Column:
 def items_table(benchmark: DataFrame) -> DataFrame:
     """item_id, n_words, item_hashes, item_print of every item that has words."""
     rows = benchmark.where(F.col("text").isNotNull() & F.col("item_id").isNotNull()).select("item_id", words(F.col("text")).alias("w")).where(F.size("w") > 0)
-    rows = rows.select("item_id", F.size("w").alias("n_words"), shingle_hashes(F.col("w")).alias("item_hashes"))
+    rows = rows.select("item_id", F.size("w").alias("n_words"), F.when(F.size("w") >= N, shingle_hashes(F.col("w"))).otherwise(_whole(F.col("w"))).alias("item_hashes"))
     return rows.withColumn("item_print", simhash(F.col("item_hashes")))
 
 
@@ -86,7 +94,8 @@ def hashed(rows: DataFrame, *more: str) -> DataFrame:
 
 def contaminated(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, threshold: float = SIMILARITY, radius: int = RADIUS) -> DataFrame:
     """doc_id, item_id, start, end (words), distance (bits), similarity: the best window of each document for each item, ties to the first."""
-    items = stored(items_table(benchmark), spark)
+    all_items = stored(items_table(benchmark), spark)
+    items = all_items.where(F.col("n_words") >= N)
     index = items.select("item_id", "n_words", F.posexplode("item_hashes").alias("item_at", "h"))
     index = stored(index, spark)
     if index.count() <= MOST_BROADCAST:
@@ -113,4 +122,11 @@ def contaminated(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, thr
     near = near.where(F.col("block") == first)
     scored = near.select("doc_id", "item_id", "start", (F.col("start") + F.col("width")).alias("end"), "distance", similarity("hashes", "item_hashes").alias("similarity")).where(F.col("similarity") >= threshold)
     best = scored.groupBy("doc_id", "item_id").agg(F.max_by(F.struct("start", "end", "distance", "similarity"), F.struct("similarity", (-F.col("start")).alias("first"))).alias("x"))
-    return best.select("doc_id", "item_id", "x.*")
+    out = best.select("doc_id", "item_id", "x.*")
+    # An item of fewer than n words is one shingle: its windows are the documents' runs of as many words (at most n - 1 lengths).
+    for k in sorted(r["n_words"] for r in all_items.where(F.col("n_words") < N).select("n_words").distinct().collect()):
+        short = all_items.where(F.col("n_words") == k).select("item_id", F.col("item_hashes")[0].alias("h"))
+        runs = rows.select("doc_id", words(F.col("text")).alias("w")).where(F.size("w") >= k).select("doc_id", F.posexplode(shingle_hashes(F.col("w"), k)).alias("at", "h"))
+        found = runs.join(F.broadcast(short) if short.count() <= MOST_BROADCAST else short, "h").groupBy("doc_id", "item_id").agg(F.min("at").alias("start"))
+        out = out.unionByName(found.select("doc_id", "item_id", "start", (F.col("start") + k).alias("end"), F.lit(0).alias("distance"), F.lit(1.0).alias("similarity")))
+    return out
