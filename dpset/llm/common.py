@@ -146,6 +146,13 @@ def blocks(texts: list[bytes], size: int = BLOCK_BYTES) -> Iterator[Block]:
         yield Block(rows, held)
 
 
+def small_batches(spark: SparkSession, rows: int = 512) -> None:
+    """Let Arrow batches hold at most so many rows (a run-time setting, only ever lowered): whole texts travel in them, on both sides."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(key)) <= rows:
+        spark.conf.set(key, rows)
+
+
 def slices(batches: Iterator[pa.RecordBatch], rows: int = 512) -> Iterator[pa.RecordBatch]:
     """Smaller record batches, so that a worker never holds the Python objects of a whole Arrow batch."""
     for batch in batches:

@@ -28,7 +28,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dpset.llm.common import arrow, blocks, mix, signed, slices, span_hashes, stored, texts_of
+from dpset.llm.common import arrow, blocks, mix, signed, slices, small_batches, span_hashes, stored, texts_of
 
 WINDOW, ROUNDS, LONGEST = 50, 7, 24
 
@@ -182,6 +182,7 @@ def _finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def remove_repeats(spark: SparkSession, docs: DataFrame) -> DataFrame:
     """doc_id, n_words, n_removed, text (kept words joined by blanks)."""
+    small_batches(spark)
     rows = docs.select("doc_id", "text")
     known = rows.where("doc_id IS NOT NULL")
     pairs = stored(known.mapInArrow(_emit_anchors, "symbol long, doc_id long, whole boolean"), spark)
