@@ -69,34 +69,34 @@ def _aggregates(query: Callable) -> None:
         return table(s, d, "events").select("event_type", (F.col("user_id") % 3).alias("g"), "user_id")
 
     e = "(SELECT event_type, user_id % 3 AS g, user_id FROM events)"
-    n = F.count(F.lit(1)).alias("n")
+    n = lambda: F.count(F.lit(1)).alias("n")
     query("agg_collect_set", "SELECT user_id, array_to_string(list_sort(list(DISTINCT event_type)), ',') AS items FROM events GROUP BY 1")(lambda s, d: events(s, d).groupBy("user_id").agg(F.array_join(F.array_sort(F.collect_set("event_type")), ",").alias("items")))
     query("agg_distinct", "SELECT event_type, count(DISTINCT user_id) AS n FROM events GROUP BY 1")(lambda s, d: events(s, d).groupBy("event_type").agg(F.countDistinct("user_id").alias("n")))
     query("agg_approx_distinct")(lambda s, d: events(s, d).groupBy("event_type").agg(F.approx_count_distinct("user_id", 0.02).alias("n")))
     for kind in ("rollup", "cube"):
-        query(f"agg_{kind}", f"SELECT event_type, g, count(*) AS n FROM {e} GROUP BY {kind.upper()}(event_type, g)")(lambda s, d, k=kind: getattr(events(s, d), k)("event_type", "g").agg(n))
+        query(f"agg_{kind}", f"SELECT event_type, g, count(*) AS n FROM {e} GROUP BY {kind.upper()}(event_type, g)")(lambda s, d, k=kind: getattr(events(s, d), k)("event_type", "g").agg(n()))
     query("agg_grouping_sets", f"SELECT event_type, g, count(*) AS n FROM {e} GROUP BY GROUPING SETS ((event_type), (g))")(lambda s, d: s.sql("SELECT event_type, g, count(*) AS n FROM {e} GROUP BY GROUPING SETS ((event_type), (g))", e=events(s, d)))
-    query("agg_pivot", f"SELECT event_type, count(*) FILTER (g = 0) AS g0, count(*) FILTER (g = 1) AS g1, count(*) FILTER (g = 2) AS g2 FROM {e} GROUP BY 1")(lambda s, d: events(s, d).groupBy("event_type").pivot("g", [0, 1, 2]).agg(n).select("event_type", *[F.coalesce(str(i), F.lit(0)).alias(f"g{i}") for i in range(3)]))
+    query("agg_pivot", f"SELECT event_type, count(*) FILTER (g = 0) AS g0, count(*) FILTER (g = 1) AS g1, count(*) FILTER (g = 2) AS g2 FROM {e} GROUP BY 1")(lambda s, d: events(s, d).groupBy("event_type").pivot("g", [0, 1, 2]).agg(n()).select("event_type", *[F.coalesce(str(i), F.lit(0)).alias(f"g{i}") for i in range(3)]))
     query("agg_filter", f"SELECT event_type, count(*) FILTER (g = 1) AS ones, sum(CASE WHEN g = 2 THEN user_id ELSE 0 END)::BIGINT AS twos FROM {e} GROUP BY 1")(lambda s, d: events(s, d).groupBy("event_type").agg(F.count_if(F.col("g") == 1).alias("ones"), F.sum(F.when(F.col("g") == 2, F.col("user_id")).otherwise(0)).alias("twos")))
     query("agg_regr", "SELECT round(regr_slope(l_extendedprice, l_quantity), 4) AS slope, round(regr_r2(l_extendedprice, l_quantity), 4) AS r2 FROM lineitem")(lambda s, d: table(s, d, "lineitem").agg(F.round(F.regr_slope("l_extendedprice", "l_quantity"), 4).alias("slope"), F.round(F.regr_r2("l_extendedprice", "l_quantity"), 4).alias("r2")))
     query("agg_percentile", "SELECT round(quantile_cont(l_quantity, 0.5), 6) AS median, round(quantile_cont(l_quantity, 0.9), 6) AS p90 FROM lineitem")(lambda s, d: table(s, d, "lineitem").agg(F.round(F.percentile("l_quantity", 0.5), 6).alias("median"), F.round(F.percentile("l_quantity", 0.9), 6).alias("p90")))
 
 
 def _windows(query: Callable) -> None:
-    own = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    own = lambda: Window.partitionBy("user_id").orderBy("ts", "event_id")
     sql = "PARTITION BY user_id ORDER BY ts, event_id"
     rows = lambda s, d: table(s, d, "events").select("event_id", "user_id", "ts", "event_type")
     for name, text, column in (
-        ("win_prefix", f"count(*) OVER ({sql} ROWS UNBOUNDED PRECEDING)", F.count(F.lit(1)).over(own.rowsBetween(Window.unboundedPreceding, 0))),
-        ("win_lag", f"event_id - lag(event_id) OVER ({sql})", F.col("event_id") - F.lag("event_id").over(own)),
-        ("win_rank", "rank() OVER (PARTITION BY user_id ORDER BY event_type)", F.rank().over(Window.partitionBy("user_id").orderBy("event_type")).cast("long")),
-        ("win_dense_rank", "dense_rank() OVER (PARTITION BY user_id ORDER BY event_type)", F.dense_rank().over(Window.partitionBy("user_id").orderBy("event_type")).cast("long")),
-        ("win_ntile", f"ntile(4) OVER ({sql})", F.ntile(4).over(own).cast("long")),
-        ("win_rows_frame", f"sum(event_id % 7) OVER ({sql} ROWS BETWEEN 6 PRECEDING AND CURRENT ROW)::BIGINT", F.sum(F.col("event_id") % 7).over(own.rowsBetween(-6, 0))),
-        ("win_range_frame", "count(*) OVER (PARTITION BY user_id ORDER BY day(ts) RANGE BETWEEN 2 PRECEDING AND CURRENT ROW)", F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy(F.dayofmonth("ts")).rangeBetween(-2, 0))),
-        ("win_first_last", f"last_value(event_id) OVER ({sql} ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) - first_value(event_id) OVER ({sql} ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)", F.last("event_id").over(own.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)) - F.first("event_id").over(own.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))),
+        ("win_prefix", f"count(*) OVER ({sql} ROWS UNBOUNDED PRECEDING)", lambda: F.count(F.lit(1)).over(own().rowsBetween(Window.unboundedPreceding, 0))),
+        ("win_lag", f"event_id - lag(event_id) OVER ({sql})", lambda: F.col("event_id") - F.lag("event_id").over(own())),
+        ("win_rank", "rank() OVER (PARTITION BY user_id ORDER BY event_type)", lambda: F.rank().over(Window.partitionBy("user_id").orderBy("event_type")).cast("long")),
+        ("win_dense_rank", "dense_rank() OVER (PARTITION BY user_id ORDER BY event_type)", lambda: F.dense_rank().over(Window.partitionBy("user_id").orderBy("event_type")).cast("long")),
+        ("win_ntile", f"ntile(4) OVER ({sql})", lambda: F.ntile(4).over(own()).cast("long")),
+        ("win_rows_frame", f"sum(event_id % 7) OVER ({sql} ROWS BETWEEN 6 PRECEDING AND CURRENT ROW)::BIGINT", lambda: F.sum(F.col("event_id") % 7).over(own().rowsBetween(-6, 0))),
+        ("win_range_frame", "count(*) OVER (PARTITION BY user_id ORDER BY day(ts) RANGE BETWEEN 2 PRECEDING AND CURRENT ROW)", lambda: F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy(F.dayofmonth("ts")).rangeBetween(-2, 0))),
+        ("win_first_last", f"last_value(event_id) OVER ({sql} ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) - first_value(event_id) OVER ({sql} ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)", lambda: F.last("event_id").over(own().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)) - F.first("event_id").over(own().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))),
     ):
-        query(name, f"SELECT event_id, {text} AS x FROM events")(lambda s, d, c=column: rows(s, d).select("event_id", c.alias("x")))
+        query(name, f"SELECT event_id, {text} AS x FROM events")(lambda s, d, c=column: rows(s, d).select("event_id", c().alias("x")))
 
 
 def _sets(query: Callable) -> None:

@@ -15,7 +15,6 @@ from dataclasses import dataclass, field
 from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.types import StructType
 
 from dpset.config import ReleaseConfig
 from dpset.functions import cuts
@@ -25,10 +24,14 @@ from dpset.functions.taxonomy import Taxonomy
 from dpset.operators.phantoms import absent_children
 from dpset.operators.storage import stored
 
-NODES = StructType.fromDDL(
+NODES = (
     "node_key string, parent_key string, cut array<bigint>, depth int, leaf boolean, n_internal bigint, eps double, rest double, status string, first_step int, last_step int, visits int, sum_inv_alpha double, psum double, nc double, theta double, phantom boolean"
 )
-HELD = StructType.fromDDL("node_key string, depth int, items array<int>, cnt bigint, since int")
+HELD = "node_key string, depth int, items array<int>, cnt bigint, since int"
+
+
+def names(ddl: str) -> list[str]:
+    return [part.split()[0] for part in ddl.split(", ")]
 
 
 @dataclass
@@ -165,7 +168,7 @@ def run_step(spark: SparkSession, nodes: DataFrame, held: DataFrame, batch: Data
     state = keep.select("node_key", "parent_key", "cut", "depth", "leaf", "n_internal", "eps", "rest", "status", F.coalesce("first_step", F.lit(step)).alias("first_step"), F.lit(step).alias("last_step"), "visits", "sum_inv_alpha", "psum", "nc", "theta", "phantom")
     if cfg.visit == "touched":
         state = state.unionByName(nodes.join(rows.select("node_key"), "node_key", "left_anti").select(state.columns))
-    state = stored(state.select(NODES.fieldNames()))
+    state = stored(state.select(names(NODES)))
     if cfg.phantoms != "none" and cfg.noise != "none":
         state = _with_phantoms(spark, state, rows, step, eps, tax, cfg)
     wait = _waiting(spark, stop, held, ripe, root, strict, cfg)
@@ -184,7 +187,7 @@ def _waiting(spark: SparkSession, stop: DataFrame, held: DataFrame, ripe: DataFr
     else:
         wait = stop.where("end.found = 'pending'").select(F.col("end.k").alias("node_key"), (F.col("end.at") + 1).alias("depth"), "items", "cnt", "since")
     wait = wait.unionByName(held.where(F.col("node_key") != root).join(ripe, F.col("node_key") == F.col("ripe_key"), "left_anti"))
-    return stored(wait.groupBy("node_key", "depth", "items").agg(F.sum("cnt").alias("cnt"), F.min("since").alias("since")).select(HELD.fieldNames()))
+    return stored(wait.groupBy("node_key", "depth", "items").agg(F.sum("cnt").alias("cnt"), F.min("since").alias("since")).select(names(HELD)))
 
 
 def _with_phantoms(spark: SparkSession, state: DataFrame, rows: DataFrame, step: int, eps: float, tax: Taxonomy, cfg: ReleaseConfig) -> DataFrame:
@@ -195,7 +198,7 @@ def _with_phantoms(spark: SparkSession, state: DataFrame, rows: DataFrame, step:
     while True:
         drawn = absent_children(parents, present, step, eps, tax, cfg).limit(cfg.max_phantoms_per_step)
         drawn = drawn.withColumns({"old_status": F.lit(None).cast("string"), "parent_old": F.lit(None).cast("string"), "first_step": F.lit(step), "last_step": F.lit(step), "phantom": F.lit(True), "visits": F.lit(1), "sum_inv_alpha": 1 / F.col("alpha"), "psum": F.col("nc"), "status": F.when(F.col("leaf"), "leaf").otherwise("established")})
-        found = stored(drawn.select(NODES.fieldNames()))
+        found = stored(drawn.select(names(NODES)))
         state = state.unionByName(found)
         parents = found.where("status = 'established'").select(root.columns)
         if tax.height == 1 or parents.isEmpty():
