@@ -12,7 +12,7 @@ from dpset import oracles as O
 from dpset.config import ReleaseConfig
 from dpset.functions import budget, cuts, noise
 from dpset.functions.taxonomy import LEVEL, Taxonomy, ancestor
-from dpset.operators import baselines, counting, psum, relational, series
+from dpset.operators import baselines, counting, psum, relational, series, workloads
 from dpset.operators.storage import stored
 from dpset.plans import partition
 from dpset.sources import records as R
@@ -369,4 +369,10 @@ query("linearity_fit", "SELECT round(regr_slope(y, x), 6) AS slope, round(regr_i
     lambda s, d: counting.linearity(s.range(5, 10).select((F.col("id") * 100.0).alias("x"), (3 + 0.02 * F.col("id") * 100.0 + (F.col("id") % 3) * 0.1).alias("y")), "x", "y").select(*[num(c).alias(c) for c in ("slope", "intercept", "r2")])
 )
 
+# -- workloads: timings have no SQL ----------------------------------------------------------------
+
+query("workload_error_by_step")(lambda s, d: workloads.answer_errors(s, batches(s, d, "userday_type"), taxonomy(s, d, "userday_type", 5), PRIVATE, userday_queries(s, d), 1).withColumn("mean_error", num("mean_error")))
+query("workload_runtime_by_size")(lambda s, d: workloads.runtime_by_size(s, d, "userday_type", 5, PRIVATE, (5, 9), 0))
+query("workload_runtime_by_universe")(lambda s, d: workloads.runtime_by_universe(s, d, "basket_part", 10, EXACT, (100, 1000), 0, ("incremental",)))
+
 relational.register(query)

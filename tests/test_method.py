@@ -64,7 +64,7 @@ def test_a_pending_node_ripens_with_its_held_sets(spark):
     # alpha at the root is eps'/6 = 1, so the threshold is sqrt(2) * c1: between two and three records.
     cfg = ReleaseConfig(eps=12, updates=1, c1=2.5 / math.sqrt(2), c2=0.0, noise="none", phantoms="none", mode="printed", visit="touched", retain_semi=True)
     on = series.run(spark, data, FOUR, cfg)
-    assert found(on.releases[0]) == {} and on.held.count() == 0 or found(on.releases[0]) == {}
+    assert found(on.releases[0]) == {}
     assert sum(found(on.releases[1]).values()) == 4
     off = series.run(spark, data, FOUR, cfg.but(carry_held=False))
     assert sum(found(off.releases[1]).values()) == 2
