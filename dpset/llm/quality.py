@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dpset.llm.common import Block, _BYTE_VALUES, arrow, blocks, crc_fold, mix, slices, span_hashes, summed_arrays, texts_of
+from dpset.llm.common import Block, _BYTE_VALUES, arrow, blocks, crc_fold, mix, slices, small_batches, span_hashes, summed_arrays, texts_of
 from dpset.llm.toxicity import labelled_sample
 
 DIM, WORDS, SHAPES, WINDOW, NONZERO = 32, 1 << 14, 1 << 11, 2, 2
@@ -190,6 +190,7 @@ def fit(docs: DataFrame, labels: DataFrame, target: str = "quality", keep=None,
 
 def quality_scores(spark: SparkSession, docs: DataFrame, labels: DataFrame, most: int = 12_000) -> DataFrame:
     """doc_id, held_out, score, predicted; labels of held-out rows (crc32 of doc_id is 1 modulo 3) are never read."""
+    small_batches(spark)
     model = fit(docs, labels, keep=crc_fold("doc_id", 3) != 1, most=most)
     shared = spark.sparkContext.broadcast(model)  # of a fixed size: the buckets' vectors and the network
 

@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StructField, StructType
 
-from dpset.llm.common import arrow, crc_fold, slices
+from dpset.llm.common import arrow, crc_fold, slices, small_batches
 
 #: A seed lexicon of plain insults, and second-person words of the corpus languages.
 SEED_WORDS = frozenset({"idiot", "moron", "stupid", "scum", "trash", "worthless", "pathetic", "loser", "clown", "disgusting"})
@@ -237,6 +237,7 @@ def feature_rows(sample: DataFrame, odds: dict[str, float]) -> pd.DataFrame:
 
 def fit(docs: DataFrame, labels: DataFrame, target: str = "toxic", keep=None, most: int = 12_000) -> ToxicityModel:
     """Learn from at most ``most`` labelled rows for which ``keep`` holds: lexicon on parts 0-3, trees on 4-7, calibration on 8-9."""
+    small_batches(docs.sparkSession)
     sample = labelled_sample(docs, labels, target, F.lit(True) if keep is None else keep, most)
     odds = learn_lexicon(sample.where("part < 4"))
     rows = feature_rows(sample, odds)
