@@ -192,7 +192,7 @@ def remove_repeats(spark: SparkSession, docs: DataFrame) -> DataFrame:
     met = pairs.join(shared, "symbol")
     per_doc = met.groupBy("doc_id").agg(F.collect_list(F.when(~F.col("whole"), F.col("symbol"))).alias("shared"), F.max(F.col("whole") & (F.col("least") < F.col("doc_id"))).alias("copy"))
     joined = rows.join(stored(per_doc, spark), "doc_id", "left")
-    windows = joined.where("shared IS NOT NULL AND NOT copy").select("doc_id", "text", "shared", "copy").mapInArrow(_emit_windows, "h1 long, h2 long, doc_id long")
+    # One plan, and no filter on one of its branches: the shuffled texts serve the windows and the result.
+    windows = joined.select("doc_id", "text", "shared", "copy").mapInArrow(_emit_windows, "h1 long, h2 long, doc_id long")
     firsts = windows.groupBy("h1", "h2").agg(F.min("doc_id").alias("doc_id")).groupBy("doc_id").agg(F.collect_list("h1").alias("firsts"))
-    # Written, so that the texts are shuffled once for the windows and once here, whatever fails.
-    return joined.join(stored(firsts, spark), "doc_id", "left").select("doc_id", "text", "shared", "copy", "firsts").mapInArrow(_finish, "doc_id long, n_words long, n_removed long, text string")
+    return joined.join(firsts, "doc_id", "left").select("doc_id", "text", "shared", "copy", "firsts").mapInArrow(_finish, "doc_id long, n_words long, n_removed long, text string")
