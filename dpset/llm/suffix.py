@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dpset.llm.common import _POWERS, Block, Powers, arrow, blocks, mix, signed, slices, span_hashes, stored, texts_of
+from dpset.llm.common import _POWERS, Block, Powers, arrow, blocks, mix, signed, slices, small_batches, span_hashes, stored, texts_of
 
 LENGTH, GRAM = 100, 32
 SPAN = LENGTH - GRAM + 1
@@ -206,39 +206,62 @@ def _compare(batches: Iterator[pa.RecordBatch], hot: bool) -> Iterator[pa.Record
         yield flush()
 
 
+def _cold_masks(lists: pa.Array, rows: list[int]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Sorted places of the compared pieces of some rows, the row (its number in ``rows``) of each, and their masks."""
+    owner, places, masks = [], [], []
+    for i, row in enumerate(rows):
+        found = lists[row].values
+        if found is not None and len(found):
+            places.append(found.field("place").to_numpy())
+            masks += found.field("firsts").to_pylist()
+            owner.append(np.full(len(found), i))
+    if not owner:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros((0, SPAN), bool)
+    owner, places = np.concatenate(owner), np.concatenate(places)
+    order = np.lexsort((places, owner))
+    bits = np.unpackbits(np.frombuffer(b"".join(masks), np.uint8).reshape(len(masks), -1), axis=1)[:, :SPAN].astype(bool)
+    return places[order], owner[order], bits[order]
+
+
+def _hot_gone(block: Block, p: Pieces, part: np.ndarray, owned: list) -> np.ndarray:
+    """Windows of dealt pieces that go: all but the document's first window of each string that it owns."""
+    n = p.last[part] - p.first[part] + 1
+    windows = np.repeat(p.first[part] - np.concatenate([[0], np.cumsum(n)[:-1]]), n) + np.arange(n.sum())
+    doc = np.repeat(p.doc[part], n)
+    h1 = signed(span_hashes(mix(block.data.astype(np.uint64) + np.uint64(1), 78), windows, windows + LENGTH, 3004))
+    order = np.lexsort((windows, h1, doc))
+    first = np.ones(len(order), dtype=bool)
+    first[1:] = (h1[order][1:] != h1[order][:-1]) | (doc[order][1:] != doc[order][:-1])
+    stays = np.zeros(len(windows), dtype=bool)
+    stays[order] = first
+    for i in np.unique(doc):
+        own = slice(*np.searchsorted(doc, [i, i + 1]))
+        stays[own] &= np.isin(h1[own], owned[i].to_numpy()) if owned[i] is not None else False
+    return windows[~stays]
+
+
 def _finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    column = np.arange(SPAN)
     for batch in slices(batches):
         texts = texts_of(batch["text"])
         kept, n_spans = list(texts), [0] * len(texts)
-        cold, hot = batch["cold"], batch["hot"]
         for block, rows, p, code, first in _known(batch):
-            cover = np.zeros(len(block.data) + 1, dtype=np.int64)
+            size = len(block.data) + 1
             whole_gone = (code == REPEAT) | (code == DISTINCT_REPEAT) | ((code > 0) & ~first)
-            np.add.at(cover, p.first[whole_gone], 1)
-            np.add.at(cover, p.last[whole_gone] + LENGTH, -1)
-            edges = np.searchsorted(p.doc, np.arange(len(rows) + 1))
-            for i, row in enumerate(rows):
-                own = np.arange(edges[i], edges[i + 1])
-                part = own[(code[own] == DISTINCT_OWNER) & first[own]]
-                masks = {x["place"]: x["firsts"] for x in cold[row].as_py() or ()} if len(part) else {}
-                for j in part:
-                    mask = np.unpackbits(np.frombuffer(masks[int(p.at[j] - block.doc_starts[i])], np.uint8))[:SPAN].astype(bool)
-                    windows = np.arange(p.first[j], p.last[j] + 1)
-                    gone = windows[~mask[windows - p.at[j] + SPAN - 1]]
-                    np.add.at(cover, gone, 1)
-                    np.add.at(cover, gone + LENGTH, -1)
-                part = own[(code[own] == HOT_OWNER) & first[own]]
-                if len(part):
-                    windows = np.concatenate([np.arange(p.first[j], p.last[j] + 1) for j in part])
-                    flat = mix(block.data.astype(np.uint64) + np.uint64(1), 78)
-                    h1 = signed(span_hashes(flat, windows, windows + LENGTH, 3004))
-                    _, once = np.unique(h1, return_index=True)
-                    stays = np.zeros(len(windows), dtype=bool)
-                    stays[once] = True
-                    owned = hot[row].values
-                    stays &= np.isin(h1, owned.to_numpy()) if owned is not None else False
-                    np.add.at(cover, windows[~stays], 1)
-                    np.add.at(cover, windows[~stays] + LENGTH, -1)
+            cover = np.bincount(p.first[whole_gone], minlength=size) - np.bincount(p.last[whole_gone] + LENGTH, minlength=size)
+            part = np.flatnonzero((code == DISTINCT_OWNER) & first)
+            if len(part):
+                places, owner, bits = _cold_masks(batch["cold"], rows)
+                wanted = p.at[part] - block.doc_starts[p.doc[part]]
+                # (row, place) as one number: places are below the block's size.
+                bits = bits[np.searchsorted(owner * size + places, p.doc[part] * size + wanted)]
+                windows = p.at[part][:, None] + (column - (SPAN - 1))
+                gone = windows[~bits & (windows >= p.first[part][:, None]) & (windows <= p.last[part][:, None])]
+                cover += np.bincount(gone, minlength=size) - np.bincount(gone + LENGTH, minlength=size)
+            part = np.flatnonzero((code == HOT_OWNER) & first)
+            if len(part):
+                gone = _hot_gone(block, p, part, [batch["hot"][row].values for row in rows])
+                cover += np.bincount(gone, minlength=size) - np.bincount(gone + LENGTH, minlength=size)
             gone = np.cumsum(cover)[:-1] > 0
             for i, row in enumerate(rows):
                 mask = gone[block.doc_starts[i] : block.doc_ends[i]]
@@ -251,6 +274,7 @@ def _finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def remove_repeats(spark: SparkSession, docs: DataFrame, hot_pieces: int = HOT_PIECES) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept (bytes)."""
+    small_batches(spark)
     rows = docs.select("doc_id", "text")
     found = rows.where("doc_id IS NOT NULL").mapInArrow(_emit_anchors, "anchor long, whole long, doc_id long")
     stats = found.groupBy("anchor").agg(F.count(F.lit(1)).alias("n"), F.min("whole").alias("a"), F.max("whole").alias("b"), F.min("doc_id").alias("least")).where("n > 1")
