@@ -9,6 +9,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from dpset import oracles as O
+from dpset import whole
 from dpset.config import ReleaseConfig
 from dpset.functions import budget, cuts, noise
 from dpset.functions.taxonomy import LEVEL, Taxonomy, ancestor
@@ -79,6 +80,11 @@ def total_sets(spark: SparkSession, d: str, view: str) -> DataFrame:
     return batches(spark, d, view).groupBy("items").agg(F.sum("cnt").alias("cnt"))
 
 
+def all_sets(spark: SparkSession, d: str, view: str) -> DataFrame:
+    """All records of a view, whatever their step."""
+    return once(spark, d, view, "all", make=lambda: stored(R.all_sets(spark, d, view)))
+
+
 def digest(release: DataFrame) -> DataFrame:
     return release.select("step", text().alias("items"), num("noisy").alias("noisy"), "copies")
 
@@ -229,7 +235,7 @@ x AS (SELECT c.s, coalesce(t.cnt, 0) + {O.laplace(chr(39) + 'dpset|0|' + chr(39)
 SELECT 0 AS step, s AS items, round(nc, 6) AS noisy, round(nc)::BIGINT AS copies FROM x WHERE nc >= {_THETA!r} AND round(nc) >= 1"""
 query("static_private_userday", _FLAT("userday_type", 5))(lambda s, d: digest(series.static_release(s, total_sets(s, d, "userday_type"), taxonomy(s, d, "userday_type", 5), PRIVATE)))
 query("baseline_flat", _FLAT("basket_type", 6))(lambda s, d: digest(baselines.flat_histogram(s, total_sets(s, d, "basket_type"), 6, PRIVATE)))
-query("static_private_type")(lambda s, d: digest(series.static_release(s, total_sets(s, d, "basket_type"), taxonomy(s, d, "basket_type", 3), PRIVATE)))
+query("static_private_type")(lambda s, d: digest(series.static_release(s, all_sets(s, d, "basket_type"), taxonomy(s, d, "basket_type", 3), PRIVATE)))
 
 _CUMULATIVE = lambda view: f"WITH {O.sets(view, UPDATES)} SELECT k::INTEGER AS step, s AS items, sum(cnt)::BIGINT AS copies FROM b, range({LAST + 1}) t(k) WHERE b.step <= k GROUP BY 1, 2"
 for _view, _f in (("basket_type", 3), ("basket_brand", 5)):
@@ -376,3 +382,4 @@ query("workload_runtime_by_size")(lambda s, d: workloads.runtime_by_size(s, d, "
 query("workload_runtime_by_universe")(lambda s, d: workloads.runtime_by_universe(s, d, "basket_part", 10, EXACT, (100, 1000), 0, ("incremental",)))
 
 relational.register(query)
+whole.register(query)

@@ -34,9 +34,10 @@ rec AS (SELECT rid, list_sort(list(DISTINCT idx)) AS items FROM p JOIN idx ON p.
 HASH_BUCKET = "(('0x' || substr(md5(rid), 1, 8))::BIGINT % 90)::INTEGER"
 
 
-def sets(view: str, updates: int) -> str:
-    """Also CTE b (step, s, items, cnt); s is the itemset as text."""
-    return f"""{records(view)}, st AS (SELECT items, CASE WHEN {HASH_BUCKET} < 40 THEN 0 WHEN {HASH_BUCKET} - 39 <= {updates} THEN {HASH_BUCKET} - 39 END AS step FROM rec),
+def sets(view: str, updates: int, whole: bool = False) -> str:
+    """Also CTE b (step, s, items, cnt); s is the itemset as text. ``whole``: every record has a step."""
+    later = f"ELSE 1 + ({HASH_BUCKET} - 40) % {updates} END" if whole else f"WHEN {HASH_BUCKET} - 39 <= {updates} THEN {HASH_BUCKET} - 39 END"
+    return f"""{records(view)}, st AS (SELECT items, CASE WHEN {HASH_BUCKET} < 40 THEN 0 {later} AS step FROM rec),
 b AS (SELECT step, array_to_string(items, ',') AS s, items, count(*) AS cnt FROM st WHERE step IS NOT NULL GROUP BY 1, 2, 3)"""
 
 
@@ -49,11 +50,11 @@ def laplace(key: str, scale: str) -> str:
     return f"(-({scale}) * sign({u} - 0.5) * ln(1 - 2 * abs({u} - 0.5)))"
 
 
-def flat_series(view: str, n: int, eps: float, updates: int, last: int, c2: float, mode: str, secret: str = "dpset") -> str:
+def flat_series(view: str, n: int, eps: float, updates: int, last: int, c2: float, mode: str, secret: str = "dpset", whole: bool = False) -> str:
     """CTEs x0..x<last> of a one-level taxonomy (every itemset is a child of the root): s, key, psum, known, nc; and rel (step, s, noisy, copies)."""
     share = eps / (updates + 1)
     theta = math.sqrt(2.0) * c2 / share
-    out = [sets(view, updates)]
+    out = [sets(view, updates, whole)]
     out.append(f"m AS (SELECT (SELECT list(i::INTEGER ORDER BY i) FROM range({n}) r(i) WHERE (k >> i) & 1 = 1) AS items FROM range(1, {2**n}) t(k))")
     out.append("c AS (SELECT array_to_string(items, ',') AS s, array_to_string(list_transform(items, lambda i: '0.' || i), ',') AS key FROM m)")
     for i in range(last + 1):

@@ -124,6 +124,12 @@ def step_by_hash(rid: Column, updates: int) -> Column:
     return F.when(bucket < 40, 0).when(bucket - 39 <= updates, bucket - 39)
 
 
+def step_of_all(rid: Column, updates: int) -> Column:
+    """The same buckets, with those of the updates dealt over steps 1 to ``updates`` in turn: every record has a step."""
+    bucket = F.pmod(F.conv(F.substring(F.md5(rid), 1, 8), 16, 10).cast("long"), F.lit(90)).cast("int")
+    return F.when(bucket < 40, 0).otherwise(1 + F.pmod(bucket - 40, F.lit(updates)) if updates else F.lit(0))
+
+
 def step_by_day(rid: Column) -> Column:
     """Records named id:yyyy-MM-dd in January 2024: days 1 to 13 are step 0, each later day a step."""
     return F.greatest(F.lit(0), F.dayofmonth(F.to_date(F.substring_index(rid, ":", -1))) - 13)
@@ -139,6 +145,11 @@ def group_sets(rows: DataFrame) -> DataFrame:
     return rows.where("step IS NOT NULL AND size(items) > 0").groupBy("step", "items").agg(F.count(F.lit(1)).alias("cnt"))
 
 
-def batches(spark: SparkSession, sf_dir: str, view: str, updates: int) -> DataFrame:
-    """Grouped sets of a view with hash steps."""
-    return group_sets(records(spark, sf_dir, view).withColumn("step", step_by_hash(F.col("rid"), updates)))
+def batches(spark: SparkSession, sf_dir: str, view: str, updates: int, whole: bool = False) -> DataFrame:
+    """Grouped sets of a view with hash steps; ``whole``: all records, none beyond the last step."""
+    return group_sets(records(spark, sf_dir, view).withColumn("step", (step_of_all if whole else step_by_hash)(F.col("rid"), updates)))
+
+
+def all_sets(spark: SparkSession, sf_dir: str, view: str) -> DataFrame:
+    """items, cnt of all records of a view, for releases without steps."""
+    return records(spark, sf_dir, view).where("size(items) > 0").groupBy("items").agg(F.count(F.lit(1)).alias("cnt"))

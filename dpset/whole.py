@@ -1,0 +1,35 @@
+"""Queries over every record: those of the catalogue whose SQL leaves out records have a twin here, named ..._whole."""
+
+from __future__ import annotations
+
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+
+from dpset import oracles as O
+from dpset.operators import baselines, counting, series
+from dpset.plans import partition
+
+
+def register(query: Callable) -> None:
+    for f in (_static,):
+        f(query)
+
+
+def _static(query: Callable) -> None:
+    """One-shot queries: no record has a step."""
+    from dpset import catalogue as c
+
+    def add(name: str, view: str, f: Callable[[SparkSession, str, DataFrame], DataFrame]) -> None:
+        sql = c.SQL[name].replace(O.sets(view, c.UPDATES), O.sets(view, c.UPDATES, whole=True))
+        query(f"{name}_whole", sql)(lambda s, d: f(s, d, c.all_sets(s, d, view)))
+
+    for view, fan_out in (("basket_type", 3), ("basket_brand", 5), ("basket_name", 4), ("userday_bucket", 10), ("basket_part", 10)):
+        add(f"static_exact_{view.split('_')[1]}", view, lambda s, d, b, v=view, f=fan_out: series.static_release(s, b, c.taxonomy(s, d, v, f), c.EXACT).select(c.text().alias("items"), "copies"))
+    for name, strategy in (("static_pruned_brand", partition.one_shot), ("static_pruned_rounds", partition.rounds)):
+        add(name, "basket_brand", lambda s, d, b, p=strategy: p(b, c.taxonomy(s, d, "basket_brand", 5), c._PRUNE))
+    add("static_private_userday", "userday_type", lambda s, d, b: c.digest(series.static_release(s, b, c.taxonomy(s, d, "userday_type", 5), c.PRIVATE)))
+    add("baseline_flat", "basket_type", lambda s, d, b: c.digest(baselines.flat_histogram(s, b, 6, c.PRIVATE)))
+    add("item_support", "basket_brand", lambda s, d, b: counting.item_support(b, "cnt"))
+    add("pair_support", "basket_brand", lambda s, d, b: counting.pair_support(b, "cnt"))
+    add("top_itemsets", "basket_brand", lambda s, d, b: counting.top_itemsets(b, "cnt", 20).select(c.text().alias("items"), "cnt"))

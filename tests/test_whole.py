@@ -1,0 +1,21 @@
+"""Queries over every record."""
+
+import pytest
+from pyspark.sql import functions as F
+
+import __spark_entry__ as entry
+from dpset import catalogue
+from dpset.sources import records
+
+
+@pytest.mark.parametrize("name", ["static_exact_type", "static_exact_bucket", "static_pruned_brand", "static_pruned_rounds", "static_private_userday", "baseline_flat", "item_support", "pair_support", "top_itemsets"])
+def test_static_query_equals_its_sql(spark, sf, same, name):
+    same(entry.queries()[f"{name}_whole"](spark, sf), entry.oracle_sql()[f"{name}_whole"])
+
+
+def test_static_queries_use_every_record(spark, sf):
+    n = records.records(spark, sf, "basket_type").count()
+    assert entry.queries()["static_exact_type_whole"](spark, sf).agg(F.sum("copies")).first()[0] == n
+    # No step stands before a private release either: the noise at eps 10 is far below the half of the records that were left out.
+    assert entry.queries()["static_private_type"](spark, sf).agg(F.sum("copies")).first()[0] > 0.8 * n
+    assert catalogue.all_sets(spark, sf, "userday_type").agg(F.sum("cnt")).first()[0] == records.records(spark, sf, "userday_type").count()
