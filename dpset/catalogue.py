@@ -64,8 +64,8 @@ def once(spark: SparkSession, *key, make: Callable[[], object]) -> object:
     return _DONE[full]
 
 
-def batches(spark: SparkSession, d: str, view: str) -> DataFrame:
-    return once(spark, d, view, "batches", make=lambda: stored(R.batches(spark, d, view, UPDATES)))
+def batches(spark: SparkSession, d: str, view: str, updates: int = UPDATES, whole: bool = False) -> DataFrame:
+    return once(spark, d, view, "batches", updates, whole, make=lambda: stored(R.batches(spark, d, view, updates, whole)))
 
 
 def taxonomy(spark: SparkSession, d: str, view: str, fan_out: int) -> Taxonomy:
@@ -76,6 +76,11 @@ def run(spark: SparkSession, d: str, view: str, fan_out: int, cfg: ReleaseConfig
     return once(spark, d, view, fan_out, cfg, last, make=lambda: series.run(spark, batches(spark, d, view), taxonomy(spark, d, view, fan_out), cfg, last))
 
 
+def run_all(spark: SparkSession, d: str, view: str, fan_out: int, cfg: ReleaseConfig) -> series.Series:
+    """Every allowed update, over batches that hold every record."""
+    return once(spark, d, view, fan_out, cfg, "all", make=lambda: series.run(spark, batches(spark, d, view, cfg.updates, True), taxonomy(spark, d, view, fan_out), cfg))
+
+
 def total_sets(spark: SparkSession, d: str, view: str) -> DataFrame:
     return batches(spark, d, view).groupBy("items").agg(F.sum("cnt").alias("cnt"))
 
@@ -90,8 +95,8 @@ def digest(release: DataFrame) -> DataFrame:
 
 
 def flagship(spark: SparkSession, d: str) -> DataFrame:
-    """A private release of user-days after two updates."""
-    return digest(run(spark, d, "userday_type", 5, PRIVATE).releases[LAST])
+    """A private release of user-days after all updates."""
+    return digest(run_all(spark, d, "userday_type", 5, PRIVATE).releases[UPDATES])
 
 
 # -- records, steps, universe, taxonomy ------------------------------------------------------------
@@ -258,7 +263,7 @@ for _name in ("update_private_userday_touched", "update_printed"):
 query("release_copies", _STRICT + f" SELECT s AS items, unnest(range(1, copies + 1)) AS copy FROM rel WHERE step = {LAST}")(lambda s, d: series.expand_copies(userday(s, d).releases[LAST]).select(text().alias("items"), "copy"))
 query("release_update_only", _STRICT + f" SELECT {LAST} AS step, s AS items, round(nc, 6) AS noisy, round(nc)::BIGINT AS copies FROM x{LAST} WHERE known AND nc >= {math.sqrt(2.0) * 2 / (10 / 6)!r} AND round(nc) >= 1")(lambda s, d: digest(series.publish(userday(s, d).nodes, LAST, PRIVATE.but(basis="update"))))
 for _name, _cfg in (("update_carry_on", PRIVATE), ("update_carry_off", PRIVATE.but(carry_held=False)), ("update_retain_off", PRINTED.but(retain_semi=False)), ("update_reuse_alpha", PRIVATE.but(reuse_alpha=True)), ("phantoms_binomial", PRIVATE.but(phantoms="binomial")), ("update_front_loaded", PRIVATE.but(allocation="front_loaded")), ("update_theta_current", PRIVATE.but(scheme="current", allocation="front_loaded"))):
-    query(_name)(lambda s, d, c=_cfg: digest(run(s, d, "basket_type", 3, c, 1).all_releases()))
+    query(_name)(lambda s, d, c=_cfg: digest(run_all(s, d, "basket_type", 3, c).all_releases()))
 query("phantoms_enumerated", _STRICT + f" SELECT x0.s AS items, round(nc, 6) AS nc FROM x0 LEFT JOIN b ON b.s = x0.s AND b.step = 0 WHERE b.s IS NULL AND nc >= {math.sqrt(2.0) * 2 / (10 / 6)!r}")(
     lambda s, d: run(s, d, "userday_type", 5, PRIVATE, 0).nodes.where("phantom").select(text(series.items_of(F.col("cut"))).alias("items"), num("nc").alias("nc"))
 )
@@ -335,8 +340,8 @@ def userday_queries(s: SparkSession, d: str) -> DataFrame:
     return counting.random_workload(s, taxonomy(s, d, "userday_type", 5), _N, _LONG)
 
 
-def userday_errors(s: SparkSession, d: str, release: DataFrame, upto: int) -> DataFrame:
-    truth = batches(s, d, "userday_type").where(F.col("step") <= upto).groupBy("items").agg(F.sum("cnt").alias("cnt"))
+def userday_errors(s: SparkSession, d: str, release: DataFrame, upto: int, data: DataFrame | None = None) -> DataFrame:
+    truth = (batches(s, d, "userday_type") if data is None else data).where(F.col("step") <= upto).groupBy("items").agg(F.sum("cnt").alias("cnt"))
     q = userday_queries(s, d)
     floor = 0.001 * (truth.agg(F.sum("cnt")).first()[0] or 0)
     return counting.relative_error(counting.count_matching(truth, q, "cnt"), counting.count_matching(release, q, "copies"), floor)
@@ -349,17 +354,17 @@ query("relative_error", _ERR + " SELECT qid, truth, noisy, round(error, 6) AS er
 
 
 def error_by(s: SparkSession, d: str, settings: list[tuple[float, int]]) -> DataFrame:
-    """Mean relative error after one update of the proposed method and both baselines, for each (eps, updates)."""
+    """Mean relative error after the last update of the proposed method and both baselines, for each (eps, updates)."""
     out = []
     for eps, updates in settings:
         cfg = ReleaseConfig(eps=eps, updates=updates)
-        data, tax = batches(s, d, "userday_type"), taxonomy(s, d, "userday_type", 5)
+        data, tax = batches(s, d, "userday_type", updates, True), taxonomy(s, d, "userday_type", 5)
         found = {
-            "incremental": run(s, d, "userday_type", 5, cfg, 1).releases[1],
-            "separate": baselines.separate_batches(s, data, tax, cfg, "split", 1).where("step = 1"),
-            "refresh": baselines.full_refresh(s, data, tax, cfg, "split", 1).where("step = 1"),
+            "incremental": run_all(s, d, "userday_type", 5, cfg).releases[updates],
+            "separate": baselines.separate_batches(s, data, tax, cfg).where(F.col("step") == updates),
+            "refresh": baselines.full_refresh(s, data, tax, cfg).where(F.col("step") == updates),
         }
-        out += [userday_errors(s, d, r.select("items", "copies"), 1).agg(F.avg("error").alias("mean_error")).select(F.lit(m).alias("method"), F.lit(eps).alias("eps"), F.lit(updates).alias("updates"), num("mean_error").alias("mean_error")) for m, r in found.items()]
+        out += [userday_errors(s, d, r.select("items", "copies"), updates, data).agg(F.avg("error").alias("mean_error")).select(F.lit(m).alias("method"), F.lit(eps).alias("eps"), F.lit(updates).alias("updates"), num("mean_error").alias("mean_error")) for m, r in found.items()]
     return series.union(out)
 
 

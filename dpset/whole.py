@@ -5,14 +5,16 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from dpset import oracles as O
-from dpset.operators import baselines, counting, series
+from dpset.functions.taxonomy import LEVEL
+from dpset.operators import baselines, counting, psum, series
 from dpset.plans import partition
 
 
 def register(query: Callable) -> None:
-    for f in (_static,):
+    for f in (_static, _series):
         f(query)
 
 
@@ -33,3 +35,69 @@ def _static(query: Callable) -> None:
     add("item_support", "basket_brand", lambda s, d, b: counting.item_support(b, "cnt"))
     add("pair_support", "basket_brand", lambda s, d, b: counting.pair_support(b, "cnt"))
     add("top_itemsets", "basket_brand", lambda s, d, b: counting.top_itemsets(b, "cnt", 20).select(c.text().alias("items"), "cnt"))
+
+
+def _series(query: Callable) -> None:
+    """Series and baselines: every allowed update."""
+    from dpset import catalogue as c
+
+    u, last = c.UPDATES, c.LAST
+    strict, printed = (f"WITH {O.flat_series('userday_type', 5, 10, u, u, 2.0, mode, whole=True)}" for mode in ("strict", "printed"))
+    counts = " n AS (" + " UNION ALL ".join(f"SELECT {i} AS step, key AS node_key, nc FROM x{i} WHERE known" for i in range(u + 1)) + ")"
+    cumulative = lambda view: f"WITH {O.sets(view, u, True)} SELECT k::INTEGER AS step, s AS items, sum(cnt)::BIGINT AS copies FROM b, range({u + 1}) t(k) WHERE b.step <= k GROUP BY 1, 2"
+
+    def widened(name: str) -> str:
+        """The SQL of a query of the catalogue with every record and step."""
+        sql, parts = c.SQL[name], {}
+        for old, new in ((c._STRICT, strict), (c._TOUCHED, printed), (c._COUNTS, counts), (f"WITH {O.sets('basket_type', u)}", f"WITH {O.sets('basket_type', u, True)}")):
+            if old in sql:
+                parts[mark := f"@{len(parts)}@"] = new
+                sql = sql.replace(old, mark)
+        for form in ("step <= {}", "step = {}", "SELECT {} AS step", "FROM x{}", "BETWEEN 1 AND {}"):
+            sql = sql.replace(form.format(last), form.format(u))
+        sql = sql.replace(f"range({last + 1})", f"range({u + 1})")
+        for mark, new in parts.items():
+            sql = sql.replace(mark, new)
+        return sql
+
+    def add(name: str, f: Callable[[SparkSession, str], DataFrame], sql: str | None = None) -> None:
+        query(f"{name}_whole", sql or widened(name))(f)
+
+    userday = lambda s, d, cfg=c.PRIVATE: c.run_all(s, d, "userday_type", 5, cfg)
+    exact = lambda s, d, view="basket_type", f=3: c.run_all(s, d, view, f, c.EXACT)
+    data = lambda s, d, view: c.batches(s, d, view, u, True)
+    tax = lambda s, d, view, f: c.taxonomy(s, d, view, f)
+    plain = lambda rows, n="copies": rows.select("step", c.text().alias("items"), n)
+    for name, view, f in (("type", "basket_type", 3), ("brand", "basket_brand", 5), ("customers", "customer_brand", 5)):
+        add(f"update_exact_{name}", lambda s, d, v=view, f=f: plain(exact(s, d, v, f).all_releases()), cumulative(view))
+    for name in ("update_private_userday_known", "update_strict", "release_accumulated"):
+        add(name, lambda s, d: c.digest(userday(s, d).all_releases()))
+    for name in ("update_private_userday_touched", "update_printed"):
+        add(name, lambda s, d: c.digest(userday(s, d, c.PRINTED).all_releases()))
+    add("release_copies", lambda s, d: series.expand_copies(userday(s, d).releases[u]).select(c.text().alias("items"), "copy"))
+    add("release_update_only", lambda s, d: c.digest(series.publish(userday(s, d).nodes, u, c.PRIVATE.but(basis="update"))))
+    add("psum_prefix", lambda s, d: psum.prefix(userday(s, d).all_counts()).select("step", "node_key", c.num("psum").alias("psum")))
+    add("psum_range", lambda s, d: psum.between(userday(s, d).all_counts(), 1, u).select("node_key", c.num("psum").alias("psum")))
+    add("psum_by_cut", lambda s, d: psum.by_cut(exact(s, d).all_releases(), F.array(F.lit(LEVEL)), tax(s, d, "basket_type", 3)))
+    add("predicted_std", lambda s, d: counting.predicted_std(userday(s, d).all_counts()).select("node_key", c.num("std").alias("std")))
+
+    for name, how in (("separate", baselines.separate_batches), ("refresh", baselines.full_refresh)):
+        add(f"baseline_{name}_exact", lambda s, d, h=how: plain(h(s, data(s, d, "basket_type"), tax(s, d, "basket_type", 3), c.EXACT)), cumulative("basket_type"))
+    separate = " UNION ALL ".join(f"SELECT {i} AS i, s, nc FROM ({c._ONE(f'SELECT s, cnt FROM b WHERE step = {i}', i, c._SHARE)}) WHERE {c._CUT}" for i in range(u + 1))
+    refresh = " UNION ALL ".join(f"SELECT {i} AS step, s AS items, round(nc, 6) AS noisy, round(nc)::BIGINT AS copies FROM ({c._ONE(f'SELECT s, sum(cnt) AS cnt FROM b WHERE step <= {i} GROUP BY s', i, c._SHARE)}) WHERE {c._CUT}" for i in range(u + 1))
+    add("baseline_separate_private", lambda s, d: c.digest(baselines.separate_batches(s, data(s, d, "userday_type"), tax(s, d, "userday_type", 5), c.PRIVATE)), f"{strict}, r AS ({separate}) SELECT k::INTEGER AS step, s AS items, round(sum(nc), 6) AS noisy, sum(round(nc))::BIGINT AS copies FROM r, range({u + 1}) t(k) WHERE i <= k GROUP BY 1, 2")
+    add("baseline_refresh_private", lambda s, d: c.digest(baselines.full_refresh(s, data(s, d, "userday_type"), tax(s, d, "userday_type", 5), c.PRIVATE)), f"{strict} {refresh}")
+    add("exact_counts", lambda s, d: plain(baselines.exact_counts(data(s, d, "basket_type"), u), "cnt"), cumulative("basket_type").replace("copies", "cnt"))
+
+    rows = lambda s, d: exact(s, d).releases[u].select("items", "copies")
+    for kind in ("superset", "any", "equal"):
+        add(f"count_{kind}", lambda s, d, k=kind: counting.count_matching(rows(s, d), c.type_queries(s, d), "copies", k))
+    add("count_bitmask", lambda s, d: counting.count_bitmask(rows(s, d), c.type_queries(s, d), "copies"))
+    add("count_inverted_index", lambda s, d: counting.count_inverted(rows(s, d), c.type_queries(s, d), "copies"))
+    add("count_by_step", lambda s, d: counting.count_matching(exact(s, d).all_releases(), c.type_queries(s, d), "copies", by=("step",)))
+    leaves = lambda s, d: psum.between(exact(s, d).all_counts(), 1, u).select(F.transform(F.split("node_key", ","), lambda x: F.split_part(x, F.lit("."), F.lit(2)).cast("int")).alias("items"), "psum")
+    add("count_range", lambda s, d: counting.count_matching(leaves(s, d), c.type_queries(s, d), "psum").select("qid", F.col("answer").cast("double").alias("answer")))
+
+    truth = lambda s, d: data(s, d, "userday_type").groupBy("items").agg(F.sum("cnt").alias("cnt"))
+    add("relative_error", lambda s, d: c.userday_errors(s, d, userday(s, d).releases[u], u, data(s, d, "userday_type")).select("qid", "truth", "noisy", c.num("error").alias("error")))
+    add("fidelity_l1", lambda s, d: counting.fidelity(truth(s, d), userday(s, d).releases[u]).select("records", "copies", "l1", c.num("precision").alias("precision"), c.num("recall").alias("recall")))

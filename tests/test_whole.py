@@ -19,3 +19,15 @@ def test_static_queries_use_every_record(spark, sf):
     # No step stands before a private release either: the noise at eps 10 is far below the half of the records that were left out.
     assert entry.queries()["static_private_type"](spark, sf).agg(F.sum("copies")).first()[0] > 0.8 * n
     assert catalogue.all_sets(spark, sf, "userday_type").agg(F.sum("cnt")).first()[0] == records.records(spark, sf, "userday_type").count()
+
+
+@pytest.mark.parametrize("name", ["update_exact_type", "update_strict", "update_printed", "release_update_only", "psum_range", "baseline_separate_private", "baseline_refresh_private", "count_superset", "count_by_step", "relative_error", "fidelity_l1"])
+def test_series_query_equals_its_sql(spark, sf, same, name):
+    same(entry.queries()[f"{name}_whole"](spark, sf), entry.oracle_sql()[f"{name}_whole"])
+
+
+def test_series_run_every_update_over_every_record(spark, sf):
+    n = records.records(spark, sf, "basket_type").count()
+    assert catalogue.batches(spark, sf, "basket_type", whole=True).agg(F.sum("cnt")).first()[0] == n
+    steps = entry.queries()["update_carry_on"](spark, sf).groupBy("step").agg(F.sum("copies").alias("copies")).collect()
+    assert sorted(r["step"] for r in steps) == list(range(catalogue.UPDATES + 1))
