@@ -32,7 +32,6 @@ class ReleaseConfig:
     sensitivity: float = 1.0
     allocation: str = "uniform"  # uniform | front_loaded
     first_share: float = 0.5
-    max_phantoms_per_step: int = 1_000_000
 
     def __post_init__(self) -> None:
         if self.eps <= 0 or self.updates < 0:

@@ -8,6 +8,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
+from dpset.functions.taxonomy import Taxonomy
+
 
 def per_step(eps: float, updates: int) -> float:
     """The even share of each of the updates + 1 steps."""
@@ -75,6 +77,14 @@ def critical_c(fan_out: int) -> float:
     return math.log((2**fan_out - 1) / 2) / math.sqrt(2)
 
 
+def refuse_supercritical(tax: Taxonomy, c1: float) -> None:
+    """Below the critical c1 every admitted empty child admits another on average, and the recursion has no end but the taxonomy's."""
+    least = critical_c(min(tax.fan_out, tax.n))
+    # In a taxonomy of one level all children are leaves, which aren't expanded.
+    if tax.height > 1 and c1 < least:
+        raise ValueError(f"c1 = {c1:g} is below the critical {least:.3f} of fan-out {tax.fan_out}")
+
+
 def classify(psum: Column, theta1: Column, leaf: Column) -> Column:
     return F.when(leaf, "leaf").when(psum >= theta1, "established").when(psum > 0, "pending").otherwise("pruned")
 

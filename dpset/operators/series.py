@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from dpset.config import ReleaseConfig
 from dpset.functions import cuts
-from dpset.functions.budget import UpdateBound, allocate, theta
+from dpset.functions.budget import UpdateBound, allocate, refuse_supercritical, theta
 from dpset.functions.noise import draw, uniform
 from dpset.functions.taxonomy import Taxonomy
 from dpset.operators.phantoms import absent_children
@@ -34,6 +34,12 @@ def names(ddl: str) -> list[str]:
     return [part.split()[0] for part in ddl.split(", ")]
 
 
+def refuse_unbounded(tax: Taxonomy, cfg: ReleaseConfig) -> None:
+    """All phantoms are kept, so settings under which they multiply are refused before anything is read."""
+    if cfg.phantoms != "none" and cfg.noise != "none":
+        refuse_supercritical(tax, cfg.c1)
+
+
 @dataclass
 class Series:
     """State of a series between steps, and what may leave it: leaf counts (node_counts) and releases."""
@@ -49,6 +55,7 @@ class Series:
     spent: dict[int, float] = field(default_factory=dict)
 
     def __post_init__(self) -> None:
+        refuse_unbounded(self.tax, self.cfg)
         self.bound = UpdateBound(self.cfg.updates)
         self.nodes = self.spark.createDataFrame([], NODES)
         self.held = self.spark.createDataFrame([], HELD)
@@ -90,6 +97,7 @@ def run(spark: SparkSession, batches: DataFrame, tax: Taxonomy, cfg: ReleaseConf
 
 def static_release(spark: SparkSession, sets: DataFrame, tax: Taxonomy, cfg: ReleaseConfig, eps: float | None = None, step: int = 0) -> DataFrame:
     """One-shot sanitization of (items, cnt) with the given budget (default: all of cfg.eps)."""
+    refuse_unbounded(tax, cfg)
     empty = spark.createDataFrame([], NODES), spark.createDataFrame([], HELD)
     nodes, _ = run_step(spark, *empty, sets, step, cfg.eps if eps is None else eps, tax, cfg)
     return publish(nodes, step, cfg)
@@ -196,7 +204,7 @@ def _with_phantoms(spark: SparkSession, state: DataFrame, rows: DataFrame, step:
     parents = root.unionByName(state.where("status = 'established'").select(root.columns))
     present = rows.select("node_key").unionByName(state.select("node_key"))
     while True:
-        drawn = absent_children(parents, present, step, eps, tax, cfg).limit(cfg.max_phantoms_per_step)
+        drawn = absent_children(parents, present, step, eps, tax, cfg)
         drawn = drawn.withColumns({"old_status": F.lit(None).cast("string"), "parent_old": F.lit(None).cast("string"), "first_step": F.lit(step), "last_step": F.lit(step), "phantom": F.lit(True), "visits": F.lit(1), "sum_inv_alpha": 1 / F.col("alpha"), "psum": F.col("nc"), "status": F.when(F.col("leaf"), "leaf").otherwise("established")})
         found = stored(drawn.select(names(NODES)))
         state = state.unionByName(found)
