@@ -35,7 +35,7 @@ def _joins(query: Callable) -> None:
     query("join_cross", "SELECT r_name, k::INTEGER AS step FROM region, range(5) t(k)")(lambda s, d: T(s, d, "region").select("r_name").crossJoin(s.range(5).select(F.col("id").cast("int").alias("step"))))
     query("join_range_taxonomy", "SELECT p_partkey, k AS node FROM part JOIN range(100) t(k) ON p_partkey BETWEEN k * 200 AND k * 200 + 199")(
         # An interval of fixed width is an equality on its number.
-        lambda s, d: part(s, d).withColumn("k", F.floor(F.col("p_partkey") / 200)).join(s.range(100).select(F.col("id").alias("node")), F.col("k") == F.col("node")).select("p_partkey", "node")
+        lambda s, d: part(s, d).withColumn("k", F.floor(F.col("p_partkey") / 200)).join(s.range(_intervals(part(s, d), 200)).select(F.col("id").alias("node")), F.col("k") == F.col("node")).select("p_partkey", "node")
     )
     query("join_interval_events", "SELECT a.event_id AS a, b.event_id AS b FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 30 MINUTE")(_interval_join)
     query("join_asof_state", "SELECT e.event_id, max(k) AS step FROM events e JOIN range(30) t(k) ON k * 3 <= day(e.ts) GROUP BY 1")(_asof_join)
@@ -44,6 +44,12 @@ def _joins(query: Callable) -> None:
     )
 
 
+def _intervals(part: DataFrame, width: int) -> int:
+    """How many intervals from 0 on hold all keys."""
+    most = part.agg(F.max("p_partkey")).first()[0]
+    return 0 if most is None else most // width + 1
+
+
 def _interval_join(s: SparkSession, d: str) -> DataFrame:
     """Pairs of one user's events within 30 minutes: each later event meets its own and the previous time slice only."""
     e = table(s, d, "events").select("event_id", "user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("t"))
