@@ -7,6 +7,7 @@ which, with counts above the threshold as the noise's tail gives them. Both have
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -16,6 +17,9 @@ from dpset.functions import cuts
 from dpset.functions.noise import draw, uniform
 from dpset.functions.taxonomy import Taxonomy
 
+#: Expected admitted children of one part of a draw: (1 - p)**size stays above exp(-360), far from underflow.
+PART = 256
+
 
 def _described(rows: DataFrame, eps: float, tax: Taxonomy, cfg: ReleaseConfig) -> DataFrame:
     """Child columns of rows with parent_key, p_cut, p_depth, p_n, p_rest, split, mask."""
@@ -39,16 +43,26 @@ def absent_children(parents: DataFrame, present: DataFrame, step: int, eps: floa
     return each.withColumn("nc", noise).where("nc >= theta")
 
 
-def binomial_count(u: Column, m: Column, p: Column, most: int = 4096) -> Column:
+def _inverse(u: Column, m: Column, p: Column) -> Column:
     """Inverse distribution function of Binomial(m, p): the probabilities of 0, 1, 2, ... are added until they reach u."""
-    start = F.struct(F.lit(0).alias("k"), F.exp(m * F.log1p(-p)).alias("mass"), F.exp(m * F.log1p(-p)).alias("sum"))
+    start = F.struct(F.lit(0).cast("long").alias("k"), F.exp(m * F.log1p(-p)).alias("mass"), F.exp(m * F.log1p(-p)).alias("sum"))
 
     def add(acc: Column, i: Column) -> Column:
         mass = acc["mass"] * (m - i + 1) / i * p / (1 - p)
-        more = (acc["sum"] < u) & (i <= m)
-        return F.struct(F.when(more, i).otherwise(acc["k"]).cast("int").alias("k"), F.when(more, mass).otherwise(acc["mass"]).alias("mass"), F.when(more, acc["sum"] + mass).otherwise(acc["sum"]).alias("sum"))
+        more = acc["sum"] < u
+        return F.struct(F.when(more, i).otherwise(acc["k"]).alias("k"), F.when(more, mass).otherwise(acc["mass"]).alias("mass"), F.when(more, acc["sum"] + mass).otherwise(acc["sum"]).alias("sum"))
+
+    # Beyond this the tail is below exp(-85), far under the 52 bits of u.
+    last = F.least(m, F.ceil(m * p + 12 * F.sqrt(m * p) + 60)).cast("long")
+    return F.when(m > 0, F.aggregate(F.sequence(F.lit(1).cast("long"), F.greatest(last, F.lit(1).cast("long"))), start, add)["k"]).otherwise(F.lit(0).cast("long"))
+
 
-    return F.aggregate(F.sequence(F.lit(1), F.least(F.lit(most), F.greatest(m, F.lit(1))).cast("int")), start, add)["k"]
+def binomial_count(draw: Callable[[Column], Column], m: Column, p: Column) -> Column:
+    """A draw of Binomial(m, p), p at most 1/2, as the sum of independent parts of at most PART expected each; draw(i) is the uniform of part i."""
+    m = m.cast("long")
+    parts = F.greatest(F.ceil(m * p / PART), F.lit(1)).cast("long")
+    size = lambda i: F.floor(m / parts).cast("long") + (i <= m % parts).cast("long")
+    return F.aggregate(F.sequence(F.lit(1).cast("long"), parts), F.lit(0).cast("long"), lambda acc, i: acc + _inverse(draw(i), size(i), p))
 
 
 def binomial(rows: DataFrame, present: DataFrame, step: int, eps: float, tax: Taxonomy, cfg: ReleaseConfig) -> DataFrame:
@@ -63,7 +77,7 @@ def binomial(rows: DataFrame, present: DataFrame, step: int, eps: float, tax: Ta
     first = _described(rows.withColumn("mask", F.lit(1).cast("long")), eps, tax, cfg)
     # Children already counted are found by their own parent's cut: all masks of one parent give the cut without its split.
     p = F.exp(-F.col("alpha") * F.col("theta") / cfg.sensitivity) / 2
-    drawn = first.withColumn("k", binomial_count(uniform(cfg.secret, F.lit(step), F.lit("phantoms"), F.col("parent_key")), F.col("masks"), p))
+    drawn = first.withColumn("k", binomial_count(lambda i: uniform(cfg.secret, F.lit(step), F.lit("phantoms"), F.col("parent_key"), i), F.col("masks"), p))
     picks = stored(drawn.where("k > 0").select("parent_key", "p_cut", "p_depth", "p_n", "p_rest", "split", "masks", "k"))
     # k distinct masks: the k least of keyed draws; draws that repeat or hit a counted child are no phantoms (a counted
     # child gets its own noise), which thins k of all masks to the absent ones.
