@@ -368,8 +368,8 @@ def error_by(s: SparkSession, d: str, settings: list[tuple[float, int]]) -> Data
     return series.union(out)
 
 
-query("relative_error_by_u")(lambda s, d: error_by(s, d, [(10.0, 5), (10.0, 20)]))
-query("relative_error_by_eps")(lambda s, d: error_by(s, d, [(5.0, 5), (10.0, 5)]))
+query("relative_error_by_u")(lambda s, d: error_by(s, d, [(1.0, u) for u in (10, 20, 30, 40, 50)]))
+query("relative_error_by_eps")(lambda s, d: error_by(s, d, [(e, 50) for e in (0.5, 0.6, 0.7, 0.8, 0.9, 1.0)]))
 query("fidelity_l1", f"{_STRICT}, t AS (SELECT s, sum(cnt)::BIGINT AS cnt FROM b WHERE step <= {LAST} GROUP BY s), j AS (SELECT coalesce(cnt, 0) AS t, coalesce(copies, 0) AS c FROM t FULL JOIN (SELECT s, copies FROM rel WHERE step = {LAST}) r ON r.s = t.s) SELECT sum(t)::BIGINT AS records, sum(c)::BIGINT AS copies, sum(abs(t - c))::BIGINT AS l1, round(count(*) FILTER (t > 0 AND c > 0) / count(*) FILTER (c > 0), 6) AS precision, round(count(*) FILTER (t > 0 AND c > 0) / count(*) FILTER (t > 0), 6) AS recall FROM j")(
     lambda s, d: counting.fidelity(batches(s, d, "userday_type").where(F.col("step") <= LAST).groupBy("items").agg(F.sum("cnt").alias("cnt")), userday(s, d).releases[LAST]).select("records", "copies", "l1", num("precision").alias("precision"), num("recall").alias("recall"))
 )
@@ -382,9 +382,17 @@ query("linearity_fit", "SELECT round(regr_slope(y, x), 6) AS slope, round(regr_i
 
 # -- workloads: timings have no SQL ----------------------------------------------------------------
 
-query("workload_error_by_step")(lambda s, d: workloads.answer_errors(s, batches(s, d, "userday_type"), taxonomy(s, d, "userday_type", 5), PRIVATE, userday_queries(s, d), 1).withColumn("mean_error", num("mean_error")))
-query("workload_runtime_by_size")(lambda s, d: workloads.runtime_by_size(s, d, "userday_type", 5, PRIVATE, (5, 9), 0))
-query("workload_runtime_by_universe")(lambda s, d: workloads.runtime_by_universe(s, d, "basket_part", 10, EXACT, (100, 1000), 0, ("incremental",)))
+WIDE = ReleaseConfig(eps=1, updates=50, c1=4.5, c2=4.5)  # the published setting, at fan-out 10: thresholds above critical_c(10) = 4.41
+
+
+def universes(n_items: int) -> tuple[int, ...]:
+    """Sizes up to the number of items of the table."""
+    return tuple(k for k in (1_000, 2_000, 5_000, 10_000, 20_000) if k <= n_items) or (n_items,)
+
+
+query("workload_error_by_step")(lambda s, d: workloads.answer_errors(s, batches(s, d, "userday_type", UPDATES, True), taxonomy(s, d, "userday_type", 5), PRIVATE, userday_queries(s, d), UPDATES).withColumn("mean_error", num("mean_error")))
+query("workload_runtime_by_size")(lambda s, d: workloads.runtime_by_size(s, d, "userday_bucket", 10, WIDE))
+query("workload_runtime_by_universe")(lambda s, d: workloads.runtime_by_universe(s, d, "basket_part", 10, WIDE, universes(taxonomy(s, d, "basket_part", 10).n)))
 
 relational.register(query)
 whole.register(query)

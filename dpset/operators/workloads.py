@@ -41,9 +41,10 @@ def _seconds(spark: SparkSession, method: str, data: DataFrame, tax: Taxonomy, c
     return time.time() - start
 
 
-def runtime_by_size(spark: SparkSession, sf_dir: str, view: str, fan_out: int, cfg: ReleaseConfig, ninths: tuple[int, ...] = (5, 6, 7, 8, 9), steps: int = 1, methods: tuple[str, ...] = METHODS) -> DataFrame:
-    """method, ninths, records, seconds: the records of the first ninths of the hash order."""
-    rows = R.records(spark, sf_dir, view).withColumn("step", R.step_by_hash(F.col("rid"), cfg.updates))
+def runtime_by_size(spark: SparkSession, sf_dir: str, view: str, fan_out: int, cfg: ReleaseConfig, ninths: tuple[int, ...] = (5, 6, 7, 8, 9), steps: int | None = None, methods: tuple[str, ...] = METHODS) -> DataFrame:
+    """method, ninths, records, seconds: the records of the first ninths of the hash order; steps: all updates unless given."""
+    steps = cfg.updates if steps is None else steps
+    rows = R.records(spark, sf_dir, view).withColumn("step", R.step_of_all(F.col("rid"), cfg.updates))
     part = F.pmod(F.conv(F.substring(F.md5(F.concat(F.lit("part"), F.col("rid"))), 1, 8), 16, 10).cast("long"), F.lit(9))
     tax = R.taxonomy_of(spark, sf_dir, view, fan_out)
     out = []
@@ -59,9 +60,10 @@ def folded(rows: DataFrame, k: int) -> DataFrame:
     return rows.withColumn("items", F.array_sort(F.array_distinct(F.transform("items", lambda x: F.pmod(x, F.lit(k)).cast("int")))))
 
 
-def runtime_by_universe(spark: SparkSession, sf_dir: str, view: str, fan_out: int, cfg: ReleaseConfig, sizes: tuple[int, ...], steps: int = 1, methods: tuple[str, ...] = METHODS) -> DataFrame:
-    """method, items, seconds: the same records over universes of several sizes."""
-    rows = R.records(spark, sf_dir, view).withColumn("step", R.step_by_hash(F.col("rid"), cfg.updates))
+def runtime_by_universe(spark: SparkSession, sf_dir: str, view: str, fan_out: int, cfg: ReleaseConfig, sizes: tuple[int, ...], steps: int | None = None, methods: tuple[str, ...] = METHODS) -> DataFrame:
+    """method, items, seconds: the same records over universes of several sizes; steps: all updates unless given."""
+    steps = cfg.updates if steps is None else steps
+    rows = R.records(spark, sf_dir, view).withColumn("step", R.step_of_all(F.col("rid"), cfg.updates))
     out = []
     for k in sizes:
         data = stored(R.group_sets(folded(rows, k)))
