@@ -1,26 +1,37 @@
 """Find benchmark items in documents: SimHash of item-sized windows, multi-index Hamming blocks, exact verification.
 
-DataFrame functions only. A document's words (ASCII lower case) give 5-word shingle hashes. A window can only be similar
-to an item if they share a shingle, so each shared shingle aligns an item-sized window with the document (clamped to the
-document; a shorter document is one window). Windows and items get 64-bit SimHash fingerprints of their shingles,
-weighted by how often they occur. The fingerprint is cut into RADIUS + 1 blocks: two fingerprints within RADIUS bits agree
-in one block at least (pigeonhole), so an equality join on (item, block, value) finds all of them. Candidates within the
-radius are verified by the weighted Jaccard similarity of their shingles: sum of smaller over sum of larger weights.
+DataFrame functions only. A document's words (ASCII lower case) give 5-word shingle hashes. Windows are as long as items. A window
+that holds no shingle of any item is similar to none, so windows are laid where a shingle of the benchmark stands, at the
+place where the item would begin (clamped to the document; a shorter document is one window); which items they resemble
+isn't asked there. Windows and items get 64-bit SimHash fingerprints of their shingles, weighted by how often they occur.
+
+The index cuts a fingerprint into BLOCKS blocks of 16 bits. Two fingerprints within RADIUS bits differ by at most NEAR bits
+in one block at least (pigeonhole: RADIUS < BLOCKS * (NEAR + 1)), so every item is entered under all values within NEAR
+bits of each of its blocks, and an equality join on (window length, block, value) finds all items within the radius of a
+window: about 4 in 100 unrelated items of its length, which the distance then drops. What is left is verified by the weighted Jaccard similarity of the
+shingles: sum of smaller over sum of larger weights.
+
+A fingerprint is a random projection: of windows at the very threshold a few lie beyond any radius (README has the measured recall).
 
 Defined results: null texts and ids take no part; an item of fewer than five words is one shingle of all its words and
-matches equal runs of words; empty texts match nothing; equal items are matched one by one; repeated document rows count once; an empty
-table gives an empty result; extra columns are ignored.
+matches equal runs of words; empty texts match nothing; equal items are matched one by one; repeated document rows count
+once, and rows of one id are searched one by one; ties of windows go to the first; an empty table gives an empty result; extra columns are ignored.
 """
 
 from __future__ import annotations
 
+from itertools import combinations
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dpset.llm.common import WORD_PATTERN, stored
+from dpset.llm.common import stored
 
-N, SIMILARITY, RADIUS, BITS = 5, 0.75, 23, 64
-#: The shingles of the items are broadcast up to this many rows (about 40 MB); beyond it the join is shuffled.
+N, SIMILARITY, BITS = 5, 0.75, 64
+BLOCKS, NEAR = 4, 3
+WIDTH = BITS // BLOCKS
+RADIUS = BLOCKS * (NEAR + 1) - 1
+#: The shingles of the items, and the index, are broadcast up to this many rows (about 40 MB); beyond it the join is shuffled.
 MOST_BROADCAST = 1_000_000
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
@@ -54,7 +65,7 @@ def _whole(tokens: Column) -> Column:
 
 
 def simhash(hashes: Column) -> Column:
-    """64 bits: bit b is set if more than half of the (repeated) hashes have it."""
+    """64 bits: bit b is set if more than half of the (repeated) hashes have it. One pass for each bit, over longs."""
 
     def vote(hs: Column) -> Column:
         def bit(b: Column) -> Column:
@@ -66,17 +77,30 @@ def simhash(hashes: Column) -> Column:
     return bound(hashes, vote)
 
 
-def index_blocks(fingerprint: str, radius: int = RADIUS) -> Column:
-    """(block, value) of each of the radius + 1 blocks, whose widths differ by one bit at most."""
-    m = radius + 1
-    edges = [BITS * i // m for i in range(m + 1)]
-    return F.array(*[F.struct(F.lit(i).alias("block"), F.shiftrightunsigned(fingerprint, edges[i]).bitwiseAND(F.lit(2 ** (edges[i + 1] - edges[i]) - 1)).alias("value")) for i in range(m)])
+def index_blocks(fingerprint: str) -> Column:
+    """(block, value) of each block."""
+    return F.array(*[F.struct(F.lit(i).alias("block"), F.shiftrightunsigned(fingerprint, WIDTH * i).bitwiseAND(F.lit(2**WIDTH - 1)).alias("value")) for i in range(BLOCKS)])
+
+
+def flips(width: int = WIDTH, near: int = NEAR) -> list[int]:
+    """All numbers of ``width`` bits with at most ``near`` bits set."""
+    return [sum(1 << b for b in bits) for k in range(near + 1) for bits in combinations(range(width), k)]
+
+
+def index_entries(items: DataFrame) -> DataFrame:
+    """items with block, value: each item under every value within NEAR bits of each of its blocks (697 values for 3 of 16 bits)."""
+    rows = items.select("item_id", "n_words", "item_print", F.explode(index_blocks("item_print")).alias("b"))
+    rows = rows.withColumn("flip", F.explode(F.array(*[F.lit(x).cast("long") for x in flips()])))
+    return rows.select("item_id", "n_words", "item_print", "b.block", F.col("b.value").bitwiseXOR(F.col("flip")).alias("value"))
 
 
 def similarity(a: str, b: str) -> Column:
     """Weighted Jaccard similarity of two arrays of shingle hashes, each shingle weighing as often as it occurs."""
     count = lambda hashes, h: F.size(F.filter(F.col(hashes), lambda x: x == h))
-    common = F.aggregate(F.array_intersect(a, b), F.lit(0), lambda acc, h: acc + F.least(count(a, h), count(b, h)))
+    shared = F.array_intersect(a, b)
+    # Where no shingle occurs twice on one side, each shared one weighs 1; counting is for the others.
+    once = (F.size(F.array_distinct(a)) == F.size(a)) | (F.size(F.array_distinct(b)) == F.size(b))
+    common = F.when(once, F.size(shared)).otherwise(F.aggregate(shared, F.lit(0), lambda acc, h: acc + F.least(count(a, h), count(b, h))))
     return bound(common, lambda c: c / (F.size(a) + F.size(b) - c))
 
 
@@ -88,38 +112,53 @@ def items_table(benchmark: DataFrame) -> DataFrame:
 
 
 def hashed(rows: DataFrame, *more: str) -> DataFrame:
-    """doc_id, doc_words and shingle hashes of each text."""
-    return rows.select("doc_id", *more, words(F.col("text")).alias("w")).select("doc_id", *more, F.size("w").alias("doc_words"), shingle_hashes(F.col("w")).alias("hashes"))
+    """doc_id, doc, doc_words and shingle hashes of each text."""
+    return rows.select("doc_id", "doc", *more, words(F.col("text")).alias("w")).select("doc_id", "doc", *more, F.size("w").alias("doc_words"), shingle_hashes(F.col("w")).alias("hashes"))
+
+
+def windows_of(rows: DataFrame, places: DataFrame) -> DataFrame:
+    """doc_id, n_words, start, width, hashes of the windows at every place where a shingle of the benchmark stands.
+
+    places: h, n_words, item_at: which shingle stands where in items of which length.
+    """
+    each = hashed(rows).select("doc_id", "doc", "doc_words", F.posexplode("hashes").alias("at", "h"))
+    start = F.greatest(F.lit(0), F.least(F.col("at") - F.col("item_at"), F.col("doc_words") - F.col("n_words")))
+    laid = each.join(places, "h").select("doc_id", "doc", "n_words", start.alias("start"))
+    # Few documents hold any; their windows are at most as many as their shared shingles and the places of these in items.
+    laid = laid.groupBy("doc_id", "doc").agg(F.collect_set(F.struct("n_words", "start")).alias("laid"))
+    by_doc = hashed(rows.join(laid, ["doc_id", "doc"]), "laid").withColumn("one", F.explode("laid")).select("doc_id", "doc_words", "hashes", "one.*")
+    # The shingles that lie in a window; a window of fewer than N words is one shingle of its own.
+    n_shingles = F.greatest(F.lit(1), F.least(F.col("n_words"), F.col("doc_words")) - (N - 1))
+    return by_doc.select("doc_id", "n_words", "start", F.least("n_words", "doc_words").alias("width"), F.slice("hashes", F.col("start") + 1, n_shingles).alias("hashes"))
+
+
+def near_windows(spark: SparkSession, prints: DataFrame, items: DataFrame) -> DataFrame:
+    """prints (any columns, n_words, print) with item_id and distance of every item of that length within RADIUS bits, once."""
+    index = stored(index_entries(items), spark)
+    if index.count() <= MOST_BROADCAST:
+        index = F.broadcast(index)
+    left = prints.withColumn("b", F.explode(index_blocks("print"))).select("*", "b.block", "b.value").drop("b")
+    distance = F.bit_count(F.col("print").bitwiseXOR(F.col("item_print"))).cast("int")
+    near = left.join(index, ["n_words", "block", "value"]).withColumn("distance", distance).where(F.col("distance") <= RADIUS)
+    # A pair that agrees in several blocks is verified once: in the first block within NEAR bits.
+    apart = lambda i: F.bit_count(F.shiftrightunsigned(F.col("print").bitwiseXOR(F.col("item_print")), WIDTH * i).bitwiseAND(F.lit(2**WIDTH - 1)))
+    first = F.coalesce(*[F.when(apart(i) <= NEAR, F.lit(i)) for i in range(BLOCKS)])
+    return near.where(F.col("block") == first).drop("block", "value")
 
 
-def contaminated(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, threshold: float = SIMILARITY, radius: int = RADIUS) -> DataFrame:
+def contaminated(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, threshold: float = SIMILARITY) -> DataFrame:
     """doc_id, item_id, start, end (words), distance (bits), similarity: the best window of each document for each item, ties to the first."""
     all_items = stored(items_table(benchmark), spark)
     items = all_items.where(F.col("n_words") >= N)
-    index = items.select("item_id", "n_words", F.posexplode("item_hashes").alias("item_at", "h"))
-    index = stored(index, spark)
-    if index.count() <= MOST_BROADCAST:
-        index = F.broadcast(index)
-    rows = docs.where(F.col("text").isNotNull() & F.col("doc_id").isNotNull()).select("doc_id", "text")
-    each = hashed(rows).select("doc_id", "doc_words", F.posexplode("hashes").alias("at", "h"))
-    start = F.greatest(F.lit(0), F.least(F.col("at") - F.col("item_at"), F.col("doc_words") - F.col("n_words")))
-    hits = each.join(index, "h").select("doc_id", "item_id", "n_words", start.alias("start")).distinct()
-    # Only documents that share a shingle with an item come here; their windows are at most as many as their shared shingles.
-    hits = stored(hits.groupBy("doc_id").agg(F.collect_list(F.struct("item_id", "n_words", "start")).alias("hits")), spark)
-    by_doc = hashed(rows.join(hits, "doc_id"), "hits").withColumn("hit", F.explode("hits")).select("doc_id", "doc_words", "hashes", "hit.*")
-    # Aligned windows hold the shingles that lie in them; a window of fewer than n words is one shingle of its own.
-    n_shingles = F.greatest(F.lit(1), F.least(F.col("n_words"), F.col("doc_words")) - (N - 1))
-    windows = by_doc.select("doc_id", "item_id", "start", F.least("n_words", "doc_words").alias("width"), F.slice("hashes", F.col("start") + 1, n_shingles).alias("hashes"))
+    places = stored(items.select("n_words", F.posexplode("item_hashes").alias("item_at", "h")).distinct(), spark)
+    if places.count() <= MOST_BROADCAST:
+        places = F.broadcast(places)
+    # Rows of one id are told apart by a hash of their text.
+    rows = docs.where(F.col("text").isNotNull() & F.col("doc_id").isNotNull()).select("doc_id", "text").withColumn("doc", F.xxhash64("text"))
     # Written once: the expressions below use a fingerprint many times, and the optimizer would inline its computation.
-    prints = stored(windows.withColumn("print", simhash(F.col("hashes"))), spark)
-    left = prints.withColumn("b", F.explode(index_blocks("print", radius))).select("*", "b.block", "b.value").drop("b")
-    right = items.withColumn("b", F.explode(index_blocks("item_print", radius))).select("*", "b.block", "b.value").drop("b", "n_words")
-    near = left.join(F.broadcast(right) if items.count() * (radius + 1) <= MOST_BROADCAST else right, ["item_id", "block", "value"])
-    distance = F.bit_count(F.col("print").bitwiseXOR(F.col("item_print"))).cast("int")
-    near = near.withColumn("distance", distance).where(F.col("distance") <= radius)
-    # A pair that agrees in several blocks is verified once: in its first common block.
-    first = F.array_min(F.transform(F.arrays_zip(index_blocks("print", radius).alias("a"), index_blocks("item_print", radius).alias("b")), lambda z: F.when(z["a"]["value"] == z["b"]["value"], z["a"]["block"])))
-    near = near.where(F.col("block") == first)
+    prints = stored(windows_of(rows, places).withColumn("print", simhash(F.col("hashes"))), spark)
+    near = near_windows(spark, prints, items)
+    near = near.join(items.select("item_id", "item_print", "item_hashes").distinct(), ["item_id", "item_print"])
     scored = near.select("doc_id", "item_id", "start", (F.col("start") + F.col("width")).alias("end"), "distance", similarity("hashes", "item_hashes").alias("similarity")).where(F.col("similarity") >= threshold)
     best = scored.groupBy("doc_id", "item_id").agg(F.max_by(F.struct("start", "end", "distance", "similarity"), F.struct("similarity", (-F.col("start")).alias("first"))).alias("x"))
     out = best.select("doc_id", "item_id", "x.*")
