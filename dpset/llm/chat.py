@@ -66,8 +66,8 @@ def format_pairs(pairs: DataFrame) -> DataFrame:
 
 
 def neighbour_pairs(conversations: DataFrame) -> DataFrame:
-    """Pairs for a table without preferences: conversation 2k is chosen over conversation 2k + 1; a missing one is empty."""
-    rows = turns(conversations).withColumn("pair_id", F.expr("conv_id div 2"))
+    """Pairs for a table without preferences: conversation 2k is chosen over conversation 2k + 1; a missing one is empty. Negative ids pair the same way (-2 with -1)."""
+    rows = turns(conversations).withColumn("pair_id", F.expr("(conv_id - pmod(conv_id, 2)) div 2"))
     side = lambda odd, name: F.max(F.when(F.pmod("conv_id", F.lit(2)) == odd, F.col("turns"))).alias(name)
     return rows.groupBy("pair_id").agg(side(0, "chosen"), side(1, "rejected"))
 
@@ -79,7 +79,7 @@ def spans_text(spans: Column) -> Column:
 SQL = """
 WITH t AS (SELECT conv_id, coalesce(role, 'unknown') AS role, coalesce(text, '') AS text, row_number() OVER (PARTITION BY conv_id ORDER BY turn NULLS LAST, coalesce(role, 'unknown'), coalesce(text, '')) AS i
     FROM conversations WHERE conv_id IS NOT NULL),
-s AS (SELECT *, conv_id // 2 AS pair_id, conv_id % 2 AS side FROM t),
+s AS (SELECT *, (conv_id - ((conv_id % 2) + 2) % 2) // 2 AS pair_id, ((conv_id % 2) + 2) % 2 AS side FROM t),
 c AS (SELECT * FROM s WHERE side = 0), r AS (SELECT * FROM s WHERE side = 1),
 bad AS (SELECT coalesce(c.pair_id, r.pair_id) AS pair_id, min(coalesce(c.i, r.i)) AS i FROM c FULL JOIN r ON c.pair_id = r.pair_id AND c.i = r.i
     WHERE c.i IS NULL OR r.i IS NULL OR c.role <> r.role OR c.text <> r.text GROUP BY 1),

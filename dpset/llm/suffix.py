@@ -17,7 +17,8 @@ implementation on one machine would keep them in sequential files (a task must n
 
 Defined results: a null text counts as empty; rows with a null id keep all bytes; rows of one id don't repeat each
 other; an empty table gives an empty result; kept bytes need not be valid UTF-8, so they are binary; extra columns are
-ignored. Anchors and pieces are matched by 64-bit hashes.
+ignored. Equal pieces are settled by two hashes, 64 bits of the anchor and 61 of the whole piece, and are not compared byte by byte;
+only distinct pieces of one anchor go through the columns.
 """
 
 from __future__ import annotations
@@ -287,7 +288,7 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, hot_pieces: int = HOT_P
     owners = stored(owners.join(deals, "anchor", "left"), spark)
     own = F.col("owner") == F.col("doc_id")
     same = shared.where("NOT distinct").select("doc_id", "whole", F.when(F.col("least") == F.col("doc_id"), OWNER).otherwise(REPEAT).alias("code"))
-    differ = shared.where("distinct").join(owners.select("whole", "owner", "deals"), "whole").select("doc_id", "whole", F.when(own & F.col("deals").isNotNull(), HOT_OWNER).when(own, DISTINCT_OWNER).otherwise(DISTINCT_REPEAT).alias("code"))
+    differ = shared.where("distinct").join(owners.select("anchor", "whole", "owner", "deals"), ["anchor", "whole"]).select("doc_id", "whole", F.when(own & F.col("deals").isNotNull(), HOT_OWNER).when(own, DISTINCT_OWNER).otherwise(DISTINCT_REPEAT).alias("code"))
     # At most one entry for each piece of the document.
     per_doc = stored(same.unionByName(differ).groupBy("doc_id").agg(F.collect_set(F.col("whole") + F.col("code")).alias("shared")), spark)
     joined = rows.join(per_doc, "doc_id", "left")
