@@ -3,6 +3,11 @@
 toxicity (rejected documents go), line dedup (cross-site boilerplate lines go; documents stay), n-gram Jaccard join (one
 document of each group stays), benchmark decontamination (documents that hold a benchmark item go), mixing sources to
 target weights (documents that the mix doesn't take go; the others say how often it takes them).
+
+Every stage takes and returns whole documents: doc_id, text, lang, source, n_chars; the last one adds size, source_size, target,
+copies and taken. Null and empty texts are clean, hold no line, are similar to nothing and have size 0, which the mix takes
+as often as its hash says; rows with a null id pass the stages that name documents by id; repeated rows are judged alike and stay;
+an empty table gives an empty result; other columns than the five are left behind.
 """
 
 from __future__ import annotations
@@ -12,6 +17,7 @@ from pyspark.sql import functions as F
 
 from dpset.llm import decontam, jaccard, lines, mixing, toxicity
 from dpset.llm.common import shared_dir, table
+from dpset.operators.storage import removed
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
@@ -37,7 +43,7 @@ def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return mixing.mix_sources(spark, docs).where("copies > 0")
+    return mixing.mix_sources(spark, docs.select(*COLUMNS), text=True).where("copies > 0").select(*COLUMNS, "size", "source_size", "target", "copies", "taken")
 
 
 STAGES = [
@@ -48,7 +54,7 @@ STAGES = [
     ("mixing", mix),
 ]
 
-#: Scores, sketches and fingerprints have no SQL; the tests hold each stage against a brute-force version.
+#: Scores and fingerprints have no SQL; the tests hold each stage against a brute-force version.
 ORACLE_SQL = None
 
 
@@ -58,4 +64,6 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     for k, (_, stage) in enumerate(STAGES[:-1]):
         stage(spark, docs, sf_dir).write.parquet(f"{base}/{k}")
         docs = spark.read.parquet(f"{base}/{k}")
+        if k:
+            removed(spark, f"{base}/{k - 1}")  # the next stage reads this one's output only
     return STAGES[-1][1](spark, docs, sf_dir)
