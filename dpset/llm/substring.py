@@ -1,18 +1,21 @@
 """Substring dedup over words by recompression.
 
-The first round renames runs of one word, the others pairs of symbols: a pair is joined if a coin of its left symbol shows heads and one
-of its right symbol tails. A name is a 64-bit fingerprint of what it stands for, so naming is global by itself and a
-round needs no shuffle. Equal word sequences get the same symbols inside; only symbols near their ends depend on what
-stands outside. Each symbol carries the interval of words that its making looked at. A window of WINDOW words "sees" the
-symbols whose interval lies inside it; which ones is a function of the window's words alone. Its anchor is the longest
-symbol it sees (then least hash), or the window itself if it sees none.
+Symbols stand for runs of words: a round renames runs of one symbol, the others join pairs, where a coin of the left symbol shows heads and
+one of the right symbol tails. Equal sequences of words get the same symbols inside; only symbols near their ends depend
+on what stands outside.
 
-1. Every document's anchors are counted: an anchor of one document cannot belong to a repeated window.
-2. Windows of shared anchors are candidates. Their exact 128-bit hashes are grouped and the smallest document of each
-   kept: the same sequence of words, hence verified repeats.
-3. A document's words are removed where a candidate window covers them whose smallest document is another.
+1. Tokens. Up to LONGEST words, symbols are made while a text is read, named by a fingerprint of what they stand for. Each
+   carries the interval of words that its making looked at. The whole document is a symbol too.
+2. Rounds. In each, one aggregation over all documents makes the table of the new names: name, smallest and largest document, and
+   whether all that bear it agree in a second fingerprint. A symbol of one document can't belong to a repeat: it is a cut.
+   Between cuts, neighbours are joined to the pairs of the next round, so symbols grow over long repeats until nothing
+   shared is left to join. Only cut sequences travel, and they shrink from round to round.
+3. A shared symbol of WINDOW words or more verifies a repeat: in every document but its smallest one, all windows inside it go.
+4. Other windows "see" the tokens whose interval lies inside them; which ones is a function of the window's words alone. If all of them are shared,
+   the window is a candidate: its two exact hashes (128 bits) are grouped and the smallest document keeps it. The smallest document of a
+   window is never settled by a symbol, hence always among the candidates.
 
-A whole document is a symbol too (its hash): later copies of a document are found by it and skip step 2.
+Rows are told apart by doc_id and a hash of their text, so rows of one id keep their own symbols and windows.
 
 Defined results: a null text counts as empty; texts of fewer than WINDOW words keep all; rows with a null id keep all; windows repeated only within a
 document (or in rows of the same id) stay; an empty table gives an empty result; extra columns are ignored.
@@ -30,10 +33,11 @@ from pyspark.sql import functions as F
 
 from dpset.llm.common import arrow, blocks, mix, signed, slices, small_batches, span_hashes, stored, texts_of
 
-WINDOW, ROUNDS, LONGEST = 50, 7, 24
+WINDOW, LEVELS, LONGEST, ROUNDS = 50, 7, 24, 12
+_SEQUENCES = "rid long, doc_id long, names array<long>, checks array<int>, starts array<int>, sizes array<int>, fresh array<boolean>, gone array<int>"
 
 
-def recompress(words: np.ndarray, first: np.ndarray, rounds: int = ROUNDS, longest: int = LONGEST) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def recompress(words: np.ndarray, first: np.ndarray, levels: int = LEVELS, longest: int = LONGEST) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Symbols of a block of documents: name, number of words, and the interval [low, high) of words each depends on.
 
     Symbols of more than ``longest`` words are not made by pairs. Words of different documents never meet; where a
@@ -45,7 +49,7 @@ def recompress(words: np.ndarray, first: np.ndarray, rounds: int = ROUNDS, longe
     size = np.diff(np.append(at, len(words)))
     name = np.where(size > 1, mix(words[at] ^ mix(size, 3), 100), words[at])
     low, high, doc = at - 1, at + size + 1, doc[at]
-    for level in range(rounds):
+    for level in range(levels):
         if len(name) < 2:
             break
         # Heads joins tails. A pair depends on its two symbols; one left alone also on the neighbour it might have joined.
@@ -67,112 +71,150 @@ def recompress(words: np.ndarray, first: np.ndarray, rounds: int = ROUNDS, longe
     return name, size, low, high
 
 
-def anchors(words: np.ndarray, first: np.ndarray, window: int = WINDOW) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Every window of a block: its first word, its document, its anchor, and its two exact hashes."""
+def checks_of(words: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """A second fingerprint, of 32 bits."""
+    return (span_hashes(words, starts, ends, 1003) >> np.uint64(32)).astype(np.uint32).view(np.int32)
+
+
+def seen_tokens(words: np.ndarray, first: np.ndarray, window: int = WINDOW) -> tuple[np.ndarray, ...]:
+    """Every window of a block: its first word and document; the block's tokens and their documents; and the range of tokens that each window sees."""
     n = np.diff(first)
     counts = np.maximum(n - window + 1, 0)
     doc = np.repeat(np.arange(len(n)), counts)
     begin = np.concatenate([[0], np.cumsum(counts)[:-1]])
     at = np.repeat(first[:-1] - begin, counts) + np.arange(counts.sum())
-    if not len(at):
-        empty = np.zeros(0, dtype=np.uint64)
-        return at, doc, empty, empty, empty
-    h1, h2 = span_hashes(words, at, at + window, 1001), span_hashes(words, at, at + window, 1002)
     name, size, low, high = recompress(words, first)
-    # Intervals grow with the symbols, so those that a window sees are neighbours.
+    name_doc = np.searchsorted(first, np.cumsum(size) - size, side="right") - 1
+    # Intervals grow with the tokens, so those that a window sees are neighbours.
     from_, to = np.searchsorted(low, at, side="left"), np.searchsorted(high, at + window, side="right")
-    rank = ((np.uint64(255) - np.minimum(size, 255).astype(np.uint64)) << np.uint64(56)) | (mix(name, 400) >> np.uint64(8))
-    best = range_least(rank, from_, to)
-    seen = to > from_
-    anchor = np.where(seen, mix(best, 401), mix(h1, 402))
-    return at, doc, anchor, h1, h2
-
-
-def range_least(rank: np.ndarray, from_: np.ndarray, to: np.ndarray) -> np.ndarray:
-    """Least rank in each range [from, to); empty ranges give any value. Doubling table, all ranges at once."""
-    length = np.maximum(to - from_, 1)
-    level = np.floor(np.log2(length)).astype(int)
-    out = np.zeros(len(from_), dtype=np.uint64)
-    table, safe = rank, np.minimum(from_, len(rank) - 1)
-    for k in range(level.max() + 1):
-        rows = np.flatnonzero(level == k)
-        if len(rows):
-            second = np.maximum(safe[rows], to[rows] - (1 << k))
-            out[rows] = np.minimum(table[np.minimum(safe[rows], len(table) - 1)], table[np.minimum(second, len(table) - 1)])
-        if len(table) > 1 << k:
-            table = np.minimum(table[: len(table) - (1 << k)], table[1 << k :])
-    return out
-
-
-def top_symbols(words: np.ndarray, first: np.ndarray) -> np.ndarray:
-    """One symbol for each whole document."""
-    return mix(span_hashes(words, first[:-1], first[1:], 1003), 403)
-
-
-def _emit_anchors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    return at, doc, name, name_doc, from_, np.maximum(from_, to)
+
+
+def ragged(values: np.ndarray, counts: np.ndarray, kind: pa.DataType) -> pa.Array:
+    """A list column from its values laid end to end."""
+    offsets = pa.array(np.concatenate([[0], np.cumsum(counts)]).astype(np.int32))
+    return pa.ListArray.from_arrays(offsets, pa.array(values, kind))
+
+
+def flat(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Values of a list column laid end to end, and the row of each (a null list is empty)."""
+    counts = pc.fill_null(pc.list_value_length(column), 0).to_numpy(zero_copy_only=False)
+    return pc.list_flatten(column).to_numpy(zero_copy_only=False), np.repeat(np.arange(len(column)), counts)
+
+
+def _parse(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The tokens of each document of WINDOW words or more, and the symbol of the whole document (of negative size)."""
     for batch in slices(batches):
-        ids = batch["doc_id"].to_numpy(zero_copy_only=False)
         for block in blocks(texts_of(batch["text"])):
             words, _, _, first = block.words()
-            _, doc, anchor, _, _ = anchors(words, first)
-            new = np.concatenate([[True], (anchor[1:] != anchor[:-1]) | (doc[1:] != doc[:-1])]) if len(doc) else np.zeros(0, bool)
-            order = np.lexsort((anchor[new], doc[new]))
-            d, k = doc[new][order], anchor[new][order]
-            once = np.concatenate([[True], (d[1:] != d[:-1]) | (k[1:] != k[:-1])]) if len(d) else np.zeros(0, bool)
-            long = np.flatnonzero(np.diff(first) >= WINDOW)
-            docs, keys = np.concatenate([d[once], long]), np.concatenate([k[once], top_symbols(words, first)[long]])
-            whole = np.arange(len(docs)) >= once.sum()
-            yield arrow({"symbol": (signed(keys), pa.int64()), "doc_id": (ids[np.array(block.rows)[docs]].astype(np.int64), pa.int64()), "whole": (whole, pa.bool_())})
+            name, size, _, _ = recompress(words, first)
+            start = np.concatenate([[0], np.cumsum(size)[:-1]]).astype(np.int64) if len(size) else np.zeros(0, np.int64)
+            own = np.flatnonzero(np.diff(first) >= WINDOW)
+            if not len(own):
+                continue
+            edges = np.searchsorted(start, first)
+            pick = np.concatenate([np.append(np.arange(edges[d], edges[d + 1]), -1) for d in own])
+            counts = edges[own + 1] - edges[own] + 1
+            whole, token = pick < 0, pick[pick >= 0]
+            names, checks = np.empty(len(pick), np.uint64), np.empty(len(pick), np.int32)
+            starts, sizes = np.zeros(len(pick), np.int32), np.empty(len(pick), np.int32)
+            names[~whole], names[whole] = name[token], mix(span_hashes(words, first[own], first[own + 1], 1004), 403)
+            checks[~whole], checks[whole] = checks_of(words, start[token], start[token] + size[token]), checks_of(words, first[own], first[own + 1])
+            starts[~whole] = start[token] - np.repeat(first[own], counts - 1)
+            sizes[~whole], sizes[whole] = size[token], first[own] - first[own + 1]
+            rows = pa.array(np.array(block.rows)[own])
+            yield arrow({
+                **{c: batch[c].take(rows) for c in ("doc_id", "t1", "t2")}, "names": ragged(signed(names), counts, pa.int64()), "checks": ragged(checks, counts, pa.int32()), "starts": ragged(starts, counts, pa.int32()), "sizes": ragged(sizes, counts, pa.int32()),
+            })
+
+
+def _among(values: np.ndarray, rows: np.ndarray, others: np.ndarray, other_rows: np.ndarray, n_rows: int) -> np.ndarray:
+    """Which (value, row) pairs occur among the others."""
+    _, code = np.unique(np.concatenate([values, others]), return_inverse=True)
+    code = code * n_rows + np.concatenate([rows, other_rows])
+    return np.isin(code[: len(values)], code[len(values) :])
+
+
+def _next_round(batches: Iterator[pa.RecordBatch], number: int) -> Iterator[pa.RecordBatch]:
+    """Cut at the symbols that one document holds alone, note what shared symbols settle, and join pairs."""
+    for batch in slices(batches):
+        n = batch.num_rows
+        names, row = flat(batch["names"])
+        checks, starts, sizes, fresh = (flat(batch[c])[0] for c in ("checks", "starts", "sizes", "fresh"))
+        live = ~fresh.astype(bool) | _among(names, row, *flat(batch["live"]), n)
+        settled = live & fresh.astype(bool) & (np.abs(sizes) >= WINDOW) & _among(names, row, *flat(batch["owned"]), n)
+        old, old_row = flat(batch["gone"])
+        spans = np.stack([starts[settled], starts[settled] + np.abs(sizes[settled])], axis=1).reshape(-1)
+        gone, gone_row = np.concatenate([old, spans]), np.concatenate([old_row, np.repeat(row[settled], 2)])
+        order = np.argsort(gone_row, kind="stable")
+        gone, gone_counts = gone[order], np.bincount(gone_row, minlength=n)
+        keep = np.flatnonzero(live & (sizes > 0))
+        names, checks, starts, sizes, row = names[keep].view(np.uint64), checks[keep], starts[keep], sizes[keep], row[keep]
+        # Neighbours: nothing was cut between them.
+        near = (row[1:] == row[:-1]) & (starts[1:] == starts[:-1] + sizes[:-1]) if len(row) else np.zeros(0, bool)
+        heads = (mix(names, 500 + number) >> np.uint64(63)).astype(bool)
+        pair = heads[:-1] & ~heads[1:] & near
+        joined = np.append(pair, False)[: len(row)]
+        own = np.flatnonzero(~np.concatenate([[False], pair])[: len(row)])
+        made, other = joined[own], np.minimum(own + 1, max(len(row) - 1, 0))
+        name = np.where(made, mix(names[own] + mix(names[other], 7), 600 + number), names[own])
+        wide = lambda c: c.view(np.uint32).astype(np.uint64)
+        check = np.where(made, (mix(wide(checks[own]) + (wide(checks[other]) << np.uint64(32)), 8) >> np.uint64(32)).astype(np.uint32).view(np.int32), checks[own])
+        size, counts = np.where(made, sizes[own] + sizes[other], sizes[own]), np.bincount(row[own], minlength=n)
+        yield arrow({
+            "rid": batch["rid"], "doc_id": batch["doc_id"], "names": ragged(signed(name), counts, pa.int64()), "checks": ragged(check.astype(np.int32), counts, pa.int32()), "starts": ragged(starts[own].astype(np.int32), counts, pa.int32()),
+            "sizes": ragged(size.astype(np.int32), counts, pa.int32()), "fresh": ragged(made, counts, pa.bool_()), "gone": ragged(gone.astype(np.int32), gone_counts, pa.int32()),
+        })
 
 
 def _candidates(batch: pa.RecordBatch):
-    """Blocks of the documents that share anchors, with their rows, first words, windows, and which windows are candidates."""
-    lists = batch["shared"]
-    open_rows = [i for i, (n, copy) in enumerate(zip(pc.list_value_length(lists).to_pylist(), batch["copy"].to_pylist(), strict=True)) if n and not copy]
+    """Blocks of documents, with their rows, words, first words, windows (first word and document), which windows are candidates, and the words that are settled.
+
+    A window that sees no token (inside a long run of one word) is a candidate.
+    """
+    lists, spans = batch["live"], batch["gone"]
+    open_rows = np.flatnonzero(pc.is_valid(batch["doc_id"]).to_numpy(zero_copy_only=False)).tolist()
     if not open_rows:
         return
     for block in blocks(texts_of(batch["text"].take(pa.array(open_rows)))):
         words, _, _, first = block.words()
-        found = anchors(words, first)
-        doc, anchor = found[1], signed(found[2])
+        at, doc, name, name_row, from_, to = seen_tokens(words, first)
         rows = [open_rows[r] for r in block.rows]
-        candidate = np.zeros(len(doc), dtype=bool)
-        edges = np.searchsorted(doc, np.arange(len(rows) + 1))
-        for i, row in enumerate(rows):
-            own = slice(edges[i], edges[i + 1])
-            candidate[own] = np.isin(anchor[own], lists[row].values.to_numpy())
-        yield block, rows, first, candidate, found
+        live, live_row = flat(lists.take(pa.array(rows)))
+        starts = first[:-1]
+        dead = np.concatenate([[0], np.cumsum(~_among(signed(name), name_row, live, live_row, len(rows)))])
+        candidate = dead[to] == dead[from_]
+        gone, gone_row = flat(spans.take(pa.array(rows)))
+        low, high = gone[0::2] + starts[gone_row[0::2]], gone[1::2] + starts[gone_row[0::2]]
+        reach = np.zeros(first[-1] + 1, dtype=np.int64)
+        np.maximum.at(reach, low, high)
+        reach = np.maximum.accumulate(reach)
+        candidate &= reach[at] < at + WINDOW
+        yield block, rows, words, first, at, doc, candidate, reach[:-1] > np.arange(first[-1])
+
+
+def _window_hashes(words: np.ndarray, at: np.ndarray, seed: int) -> np.ndarray:
+    return signed(span_hashes(words, at, at + WINDOW, seed))
 
 
 def _emit_windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in slices(batches):
         ids = batch["doc_id"].to_pylist()
-        for _, rows, _, chosen, (_, doc, _, h1, h2) in _candidates(batch):
+        for _, rows, words, _, at, doc, chosen, _ in _candidates(batch):
             own = np.array([ids[r] for r in rows], dtype=np.int64)[doc[chosen]]
-            yield arrow({"h1": (signed(h1[chosen]), pa.int64()), "h2": (signed(h2[chosen]), pa.int64()), "doc_id": (own, pa.int64())})
+            yield arrow({"h1": (_window_hashes(words, at[chosen], 1001), pa.int64()), "h2": (_window_hashes(words, at[chosen], 1002), pa.int64()), "doc_id": (own, pa.int64())})
 
 
 def _finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in slices(batches):
         kept = [text.split() for text in texts_of(batch["text"])]
         n_words = [len(x) for x in kept]
-        for row, copy in enumerate(batch["copy"].to_pylist()):
-            if copy:
-                kept[row] = []
-        firsts = batch["firsts"]
-        for _, rows, first, candidate, (at, doc, _, h1, _) in _candidates(batch):
-            h1 = signed(h1)
-            edges = np.searchsorted(doc, np.arange(len(rows) + 1))
-            cover = np.zeros(first[-1] + 1, dtype=np.int64)
-            for i, row in enumerate(rows):
-                own = slice(edges[i], edges[i + 1])
-                gone = candidate[own]
-                first_here = firsts[row].values
-                if first_here is not None and gone.any():
-                    gone = gone & ~np.isin(h1[own], first_here.to_numpy())
-                cover[at[own][gone]] += 1
-                cover[at[own][gone] + WINDOW] -= 1
-            stays = np.cumsum(cover)[:-1] == 0
+        for _, rows, words, first, at, doc, chosen, settled in _candidates(batch):
+            at, doc = at[chosen], doc[chosen]
+            firsts, firsts_row = flat(batch["firsts"].take(pa.array(rows)))
+            gone = at[~_among(_window_hashes(words, at, 1001), doc, firsts, firsts_row, len(rows))]
+            cover = np.bincount(gone, minlength=len(settled) + 1) - np.bincount(gone + WINDOW, minlength=len(settled) + 1)
+            stays = (np.cumsum(cover)[: len(settled)] == 0) & ~settled
             for i, row in enumerate(rows):
                 mask = stays[first[i] : first[i + 1]]
                 if not mask.all():
@@ -180,19 +222,51 @@ def _finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield arrow({"doc_id": batch["doc_id"], "n_words": (n_words, pa.int64()), "n_removed": ([n - len(k) for n, k in zip(n_words, kept, strict=True)], pa.int64()), "text": pa.array([b" ".join(k) for k in kept], pa.binary()).cast(pa.string())})
 
 
+def name_table(sequences: DataFrame, spark: SparkSession) -> tuple[DataFrame, DataFrame]:
+    """The new symbols of a round that two documents or more hold (name, owner: the smallest; null if two symbols share a name), and where they stand (rid, live, owned)."""
+    new = F.filter(F.arrays_zip("names", "checks", "fresh"), lambda x: x["fresh"])
+    occurs = sequences.select("rid", "doc_id", F.explode(new).alias("x")).select("rid", "doc_id", "x.names", "x.checks").withColumnsRenamed({"names": "name", "checks": "check"})
+    least, most = F.min("doc_id").alias("least"), F.max("doc_id").alias("most")
+    names = occurs.groupBy("name").agg(least, most, (F.min("check") == F.max("check")).alias("one")).where("least < most")
+    names = stored(names.select("name", F.when(F.col("one"), F.col("least")).alias("owner")), spark)
+    # A hot name's rows meet one row of the table: adaptive execution splits them. A document has at most one entry for each of its symbols.
+    told = occurs.join(names, "name").groupBy("rid").agg(F.collect_set("name").alias("live"), F.collect_set(F.when(F.col("owner") < F.col("doc_id"), F.col("name"))).alias("owned"))
+    return names, stored(told, spark)
+
+
+def shared_symbols(spark: SparkSession, rows: DataFrame, rounds: int = ROUNDS) -> DataFrame:
+    """doc_id, t1, t2, live (tokens that several documents hold), gone (bounds of the runs of words that shared symbols settle)."""
+    tokens = rows.mapInArrow(_parse, "doc_id long, t1 long, t2 long, names array<long>, checks array<int>, starts array<int>, sizes array<int>")
+    base = stored(tokens.withColumn("rid", F.monotonically_increasing_id()), spark)
+    sequences = base.withColumn("fresh", F.transform("names", lambda _: F.lit(True))).withColumn("gone", F.array().cast("array<int>"))
+    live, settled = None, []
+    for number in range(rounds):
+        names, told = name_table(sequences, spark)
+        live = told if live is None else live
+        met = sequences.select("rid", "doc_id", "names", "checks", "starts", "sizes", "fresh", "gone").join(told, "rid", "left")
+        after = stored(met.mapInArrow(lambda b, k=number: _next_round(b, k), _SEQUENCES), spark)
+        # Rows without a new pair are finished; the others go into the next round, where at the end of the last one nothing is asked.
+        going = F.exists("fresh", lambda x: x)
+        settled.append(after.where(F.size("gone") > 0).select("rid", "gone") if number == rounds - 1 else after.where((F.size("gone") > 0) & ~going).select("rid", "gone"))
+        sequences = after.where(going)
+        if names.isEmpty() or sequences.isEmpty():
+            break
+    gone = settled[0]
+    for more in settled[1:]:
+        gone = gone.unionByName(more)
+    if number < rounds - 1:
+        gone = gone.unionByName(sequences.where(F.size("gone") > 0).select("rid", "gone"))
+    # Repeated rows are one here.
+    one = base.groupBy("doc_id", "t1", "t2").agg(F.min("rid").alias("rid"))
+    return stored(one.join(live, "rid").join(gone, "rid", "left").select("doc_id", "t1", "t2", "live", "gone"), spark)
+
+
 def remove_repeats(spark: SparkSession, docs: DataFrame) -> DataFrame:
     """doc_id, n_words, n_removed, text (kept words joined by blanks)."""
     small_batches(spark)
-    rows = docs.select("doc_id", "text")
-    known = rows.where("doc_id IS NOT NULL")
-    pairs = stored(known.mapInArrow(_emit_anchors, "symbol long, doc_id long, whole boolean"), spark)
-    shared = stored(pairs.groupBy("symbol").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most")).where("least < most").select("symbol", "least"), spark)
-    # A hot symbol's rows meet one row of the other side: adaptive execution splits them. A document has at most one
-    # symbol for each of its words.
-    met = pairs.join(shared, "symbol")
-    per_doc = met.groupBy("doc_id").agg(F.collect_list(F.when(~F.col("whole"), F.col("symbol"))).alias("shared"), F.max(F.col("whole") & (F.col("least") < F.col("doc_id"))).alias("copy"))
-    joined = rows.join(stored(per_doc, spark), "doc_id", "left")
+    rows = docs.select("doc_id", "text", F.xxhash64("text").alias("t1"), F.xxhash64(F.lit("second"), "text").alias("t2"))
+    joined = rows.join(shared_symbols(spark, rows.where("doc_id IS NOT NULL")), ["doc_id", "t1", "t2"], "left").select("doc_id", "text", "live", "gone")
     # One plan, and no filter on one of its branches: the shuffled texts serve the windows and the result.
-    windows = joined.select("doc_id", "text", "shared", "copy").mapInArrow(_emit_windows, "h1 long, h2 long, doc_id long")
+    windows = joined.mapInArrow(_emit_windows, "h1 long, h2 long, doc_id long")
     firsts = windows.groupBy("h1", "h2").agg(F.min("doc_id").alias("doc_id")).groupBy("doc_id").agg(F.collect_list("h1").alias("firsts"))
-    return joined.join(firsts, "doc_id", "left").select("doc_id", "text", "shared", "copy", "firsts").mapInArrow(_finish, "doc_id long, n_words long, n_removed long, text string")
+    return joined.join(firsts, "doc_id", "left").select("doc_id", "text", "live", "gone", "firsts").mapInArrow(_finish, "doc_id long, n_words long, n_removed long, text string")
