@@ -5,6 +5,7 @@ Every operator reads only the columns it needs, so extra columns (and clashing n
 
 from __future__ import annotations
 
+import gc
 from collections.abc import Iterator
 
 import numpy as np
@@ -33,6 +34,12 @@ def stored(df: DataFrame, spark: SparkSession) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def drop_unread(spark: SparkSession) -> None:
+    """Let Spark's cleaner delete the shuffle files of plans that nothing refers to any more; else they stay until the driver happens to collect its garbage."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 # -- hashing ---------------------------------------------------------------------------------------
 
 _GOLD = np.uint64(0x9E3779B97F4A7C15)

@@ -31,7 +31,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dpset.llm.common import arrow, blocks, mix, signed, slices, small_batches, span_hashes, stored, texts_of
+from dpset.llm.common import arrow, blocks, drop_unread, mix, signed, slices, small_batches, span_hashes, stored, texts_of
 
 WINDOW, LEVELS, LONGEST, ROUNDS = 50, 7, 24, 12
 _SEQUENCES = "rid long, doc_id long, names array<long>, checks array<int>, starts array<int>, sizes array<int>, fresh array<boolean>, gone array<int>"
@@ -135,36 +135,60 @@ def _among(values: np.ndarray, rows: np.ndarray, others: np.ndarray, other_rows:
     return np.isin(code[: len(values)], code[len(values) :])
 
 
+def _joined(batch: pa.RecordBatch, number: int, row: np.ndarray, names: np.ndarray, checks: np.ndarray, starts: np.ndarray, sizes: np.ndarray, gone: pa.Array) -> pa.RecordBatch:
+    """The sequences of the next round: live symbols of the rows in order, neighbours joined to pairs by their coins."""
+    n, names = batch.num_rows, names.view(np.uint64)
+    # Neighbours: nothing was cut between them.
+    near = (row[1:] == row[:-1]) & (starts[1:] == starts[:-1] + sizes[:-1]) if len(row) else np.zeros(0, bool)
+    heads = (mix(names, 500 + number) >> np.uint64(63)).astype(bool)
+    pair = heads[:-1] & ~heads[1:] & near
+    joined = np.append(pair, False)[: len(row)]
+    own = np.flatnonzero(~np.concatenate([[False], pair])[: len(row)])
+    made, other = joined[own], np.minimum(own + 1, max(len(row) - 1, 0))
+    name = np.where(made, mix(names[own] + mix(names[other], 7), 600 + number), names[own])
+    wide = lambda c: c.view(np.uint32).astype(np.uint64)
+    check = np.where(made, (mix(wide(checks[own]) + (wide(checks[other]) << np.uint64(32)), 8) >> np.uint64(32)).astype(np.uint32).view(np.int32), checks[own])
+    size, counts = np.where(made, sizes[own] + sizes[other], sizes[own]), np.bincount(row[own], minlength=n)
+    return arrow({
+        "rid": batch["rid"], "doc_id": batch["doc_id"], "names": ragged(signed(name), counts, pa.int64()), "checks": ragged(check.astype(np.int32), counts, pa.int32()), "starts": ragged(starts[own].astype(np.int32), counts, pa.int32()),
+        "sizes": ragged(size.astype(np.int32), counts, pa.int32()), "fresh": ragged(made, counts, pa.bool_()), "gone": gone,
+    })
+
+
+def _spans(row: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Bounds of symbols laid end to end, and their rows."""
+    return np.stack([starts, starts + np.abs(sizes)], axis=1).reshape(-1), np.repeat(row, 2)
+
+
+def _first_round(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows hold their shared symbols; what is missing between two of them is a cut."""
+    for batch in slices(batches):
+        column = batch["x"]
+        row = np.repeat(np.arange(len(column)), pc.list_value_length(column).to_numpy(zero_copy_only=False))
+        x = pc.list_flatten(column)
+        starts, sizes, names, checks, owned = (x.field(c).to_numpy(zero_copy_only=False) for c in ("start", "size", "name", "check", "owned"))
+        order = np.lexsort((starts, row))
+        row, starts, sizes, names, checks, owned = (c[order] for c in (row, starts, sizes, names, checks, owned.astype(bool)))
+        gone, gone_row = _spans(row[owned], starts[owned], sizes[owned])
+        token = sizes > 0
+        yield _joined(batch, 0, row[token], names[token], checks[token], starts[token], sizes[token], ragged(gone.astype(np.int32), np.bincount(gone_row, minlength=batch.num_rows), pa.int32()))
+
+
 def _next_round(batches: Iterator[pa.RecordBatch], number: int) -> Iterator[pa.RecordBatch]:
-    """Cut at the symbols that one document holds alone, note what shared symbols settle, and join pairs."""
+    """Cut at the new symbols that one document holds alone, note what shared ones settle, and join pairs."""
     for batch in slices(batches):
         n = batch.num_rows
         names, row = flat(batch["names"])
         checks, starts, sizes, fresh = (flat(batch[c])[0] for c in ("checks", "starts", "sizes", "fresh"))
-        live = ~fresh.astype(bool) | _among(names, row, *flat(batch["live"]), n)
-        settled = live & fresh.astype(bool) & (np.abs(sizes) >= WINDOW) & _among(names, row, *flat(batch["owned"]), n)
+        fresh = fresh.astype(bool)
+        live = ~fresh | _among(names, row, *flat(batch["live"]), n)
+        settled = live & fresh & (sizes >= WINDOW) & _among(names, row, *flat(batch["owned"]), n)
         old, old_row = flat(batch["gone"])
-        spans = np.stack([starts[settled], starts[settled] + np.abs(sizes[settled])], axis=1).reshape(-1)
-        gone, gone_row = np.concatenate([old, spans]), np.concatenate([old_row, np.repeat(row[settled], 2)])
+        spans, span_row = _spans(row[settled], starts[settled], sizes[settled])
+        gone_row = np.concatenate([old_row, span_row])
         order = np.argsort(gone_row, kind="stable")
-        gone, gone_counts = gone[order], np.bincount(gone_row, minlength=n)
-        keep = np.flatnonzero(live & (sizes > 0))
-        names, checks, starts, sizes, row = names[keep].view(np.uint64), checks[keep], starts[keep], sizes[keep], row[keep]
-        # Neighbours: nothing was cut between them.
-        near = (row[1:] == row[:-1]) & (starts[1:] == starts[:-1] + sizes[:-1]) if len(row) else np.zeros(0, bool)
-        heads = (mix(names, 500 + number) >> np.uint64(63)).astype(bool)
-        pair = heads[:-1] & ~heads[1:] & near
-        joined = np.append(pair, False)[: len(row)]
-        own = np.flatnonzero(~np.concatenate([[False], pair])[: len(row)])
-        made, other = joined[own], np.minimum(own + 1, max(len(row) - 1, 0))
-        name = np.where(made, mix(names[own] + mix(names[other], 7), 600 + number), names[own])
-        wide = lambda c: c.view(np.uint32).astype(np.uint64)
-        check = np.where(made, (mix(wide(checks[own]) + (wide(checks[other]) << np.uint64(32)), 8) >> np.uint64(32)).astype(np.uint32).view(np.int32), checks[own])
-        size, counts = np.where(made, sizes[own] + sizes[other], sizes[own]), np.bincount(row[own], minlength=n)
-        yield arrow({
-            "rid": batch["rid"], "doc_id": batch["doc_id"], "names": ragged(signed(name), counts, pa.int64()), "checks": ragged(check.astype(np.int32), counts, pa.int32()), "starts": ragged(starts[own].astype(np.int32), counts, pa.int32()),
-            "sizes": ragged(size.astype(np.int32), counts, pa.int32()), "fresh": ragged(made, counts, pa.bool_()), "gone": ragged(gone.astype(np.int32), gone_counts, pa.int32()),
-        })
+        gone = ragged(np.concatenate([old, spans])[order].astype(np.int32), np.bincount(gone_row, minlength=n), pa.int32())
+        yield _joined(batch, number, row[live], names[live], checks[live], starts[live], sizes[live], gone)
 
 
 def _candidates(batch: pa.RecordBatch):
@@ -222,43 +246,62 @@ def _finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield arrow({"doc_id": batch["doc_id"], "n_words": (n_words, pa.int64()), "n_removed": ([n - len(k) for n, k in zip(n_words, kept, strict=True)], pa.int64()), "text": pa.array([b" ".join(k) for k in kept], pa.binary()).cast(pa.string())})
 
 
-def name_table(sequences: DataFrame, spark: SparkSession) -> tuple[DataFrame, DataFrame]:
-    """The new symbols of a round that two documents or more hold (name, owner: the smallest; null if two symbols share a name), and where they stand (rid, live, owned)."""
+def named(occurs: DataFrame, checked: bool) -> DataFrame:
+    """The name table of a round: name and owner (its smallest document) of the symbols that two documents or more hold.
+
+    ``checked``: a name that stands for two symbols has no owner, so it settles nothing.
+    """
+    one = [(F.min("check") == F.max("check")).alias("one")] if checked else []
+    names = occurs.groupBy("name").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most"), *one).where("least < most")
+    return names.select("name", F.when(F.col("one"), F.col("least")).alias("owner") if checked else F.lit(None).cast("long").alias("owner"))
+
+
+def shared_tokens(spark: SparkSession, base: DataFrame) -> DataFrame:
+    """rid, doc_id, x: the tokens and whole documents that several documents hold, by place. Tokens settle nothing (but long runs of one word), so their fingerprints wait for their pairs."""
+    columns = {"names": "name", "checks": "check", "starts": "start", "sizes": "size"}
+    occurs = base.select("rid", "doc_id", F.explode(F.arrays_zip(*columns)).alias("x")).select("rid", "doc_id", *[F.col(f"x.{k}").alias(v) for k, v in columns.items()])
+    short = occurs.where(F.abs("size") < WINDOW)
+    long = occurs.where(F.abs("size") >= WINDOW)
+    # A hot name's rows meet one row of the table: adaptive execution splits them.
+    found = short.join(stored(named(short, False), spark), "name").unionByName(long.join(stored(named(long, True), spark), "name"))
+    entry = F.struct("start", "size", "name", "check", F.coalesce(F.col("owner") < F.col("doc_id"), F.lit(False)).alias("owned"))
+    return stored(found.groupBy("rid", "doc_id").agg(F.collect_list(entry).alias("x")), spark)  # at most one entry for each token of the document
+
+
+def told(sequences: DataFrame, spark: SparkSession) -> DataFrame:
+    """Where the new symbols of a round that are shared stand: rid, live, owned (those of a smaller document)."""
     new = F.filter(F.arrays_zip("names", "checks", "fresh"), lambda x: x["fresh"])
-    occurs = sequences.select("rid", "doc_id", F.explode(new).alias("x")).select("rid", "doc_id", "x.names", "x.checks").withColumnsRenamed({"names": "name", "checks": "check"})
-    least, most = F.min("doc_id").alias("least"), F.max("doc_id").alias("most")
-    names = occurs.groupBy("name").agg(least, most, (F.min("check") == F.max("check")).alias("one")).where("least < most")
-    names = stored(names.select("name", F.when(F.col("one"), F.col("least")).alias("owner")), spark)
-    # A hot name's rows meet one row of the table: adaptive execution splits them. A document has at most one entry for each of its symbols.
-    told = occurs.join(names, "name").groupBy("rid").agg(F.collect_set("name").alias("live"), F.collect_set(F.when(F.col("owner") < F.col("doc_id"), F.col("name"))).alias("owned"))
-    return names, stored(told, spark)
+    occurs = sequences.select("rid", "doc_id", F.explode(new).alias("x")).select("rid", "doc_id", F.col("x.names").alias("name"), F.col("x.checks").alias("check"))
+    found = occurs.join(stored(named(occurs, True), spark), "name")
+    return found.groupBy("rid").agg(F.collect_set("name").alias("live"), F.collect_set(F.when(F.col("owner") < F.col("doc_id"), F.col("name"))).alias("owned"))
 
 
 def shared_symbols(spark: SparkSession, rows: DataFrame, rounds: int = ROUNDS) -> DataFrame:
     """doc_id, t1, t2, live (tokens that several documents hold), gone (bounds of the runs of words that shared symbols settle)."""
     tokens = rows.mapInArrow(_parse, "doc_id long, t1 long, t2 long, names array<long>, checks array<int>, starts array<int>, sizes array<int>")
     base = stored(tokens.withColumn("rid", F.monotonically_increasing_id()), spark)
-    sequences = base.withColumn("fresh", F.transform("names", lambda _: F.lit(True))).withColumn("gone", F.array().cast("array<int>"))
-    live, settled = None, []
-    for number in range(rounds):
-        names, told = name_table(sequences, spark)
-        live = told if live is None else live
-        met = sequences.select("rid", "doc_id", "names", "checks", "starts", "sizes", "fresh", "gone").join(told, "rid", "left")
-        after = stored(met.mapInArrow(lambda b, k=number: _next_round(b, k), _SEQUENCES), spark)
-        # Rows without a new pair are finished; the others go into the next round, where at the end of the last one nothing is asked.
+    first = shared_tokens(spark, base)
+    drop_unread(spark)
+    sequences = stored(first.mapInArrow(_first_round, _SEQUENCES), spark)
+    settled = []
+    for number in range(1, rounds + 1):
+        # Rows without a new pair are finished; the others go into the next round.
         going = F.exists("fresh", lambda x: x)
-        settled.append(after.where(F.size("gone") > 0).select("rid", "gone") if number == rounds - 1 else after.where((F.size("gone") > 0) & ~going).select("rid", "gone"))
-        sequences = after.where(going)
-        if names.isEmpty() or sequences.isEmpty():
+        settled.append(sequences.where((F.size("gone") > 0) & ~going).select("rid", "gone"))
+        sequences = sequences.where(going)
+        if number == rounds or sequences.isEmpty():
             break
-    gone = settled[0]
-    for more in settled[1:]:
+        met = sequences.join(told(sequences, spark), "rid", "left")
+        sequences = stored(met.mapInArrow(lambda b, k=number: _next_round(b, k), _SEQUENCES), spark)
+    gone = sequences.where(F.size("gone") > 0).select("rid", "gone")
+    for more in settled:
         gone = gone.unionByName(more)
-    if number < rounds - 1:
-        gone = gone.unionByName(sequences.where(F.size("gone") > 0).select("rid", "gone"))
+    live = first.select("rid", F.transform("x", lambda x: x["name"]).alias("live"))
     # Repeated rows are one here.
     one = base.groupBy("doc_id", "t1", "t2").agg(F.min("rid").alias("rid"))
-    return stored(one.join(live, "rid").join(gone, "rid", "left").select("doc_id", "t1", "t2", "live", "gone"), spark)
+    out = stored(one.join(live, "rid").join(gone, "rid", "left").select("doc_id", "t1", "t2", "live", "gone"), spark)
+    drop_unread(spark)
+    return out
 
 
 def remove_repeats(spark: SparkSession, docs: DataFrame) -> DataFrame:
