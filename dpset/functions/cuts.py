@@ -33,6 +33,11 @@ def node_key(cut: Column) -> Column:
     return F.array_join(F.transform(cut, lambda c: F.concat_ws(".", level_of(c).cast("string"), ordinal_of(c).cast("string"))), ",")
 
 
+def node_id(cut: Column) -> Column:
+    """What names a node in state, joins and noise: the md5 of its codes."""
+    return F.md5(F.array_join(cut.cast("array<string>"), ","))
+
+
 def is_leaf(cut: Column) -> Column:
     return F.array_max(cut) < LEVEL
 
@@ -124,31 +129,40 @@ def path_cuts(items: Column, tax: Taxonomy, order: str = "coarse_first", seed: s
 
 
 def path(items: Column, tax: Taxonomy, order: str = "coarse_first", seed: str = "dpset") -> Column:
-    """Array of (key, parent, cut, n_internal, leaf, eps, rest) below the root, for a budget of 1 per step.
+    """Array of (id, parent, n_internal, leaf, eps, rest) below the root, for a budget of 1 per step.
 
     Half of the budget tests inner nodes, in equal parts of what is left by the expansions that may follow: an inner node
-    is counted with its parent's part, a leaf with all that its path hasn't used.
+    is counted with its parent's part, a leaf with all that its path hasn't used. Cuts stay inside the expression; cut_at gives one.
     """
 
     def steps(cuts: Column) -> Column:
         def add(acc: Column, cut: Column) -> Column:
-            def node(n: Column) -> Column:
-                leaf = n == 0
+            def node(s: Column) -> Column:
+                n, leaf = s["n"], s["n"] == 0
                 rest = acc["rest"] * (1 - 1 / acc["n"])
                 row = F.struct(
-                    node_key(cut).alias("key"), acc["key"].alias("parent"), cut.alias("cut"), n.alias("n_internal"), leaf.alias("leaf"),
+                    s["id"].alias("id"), acc["id"].alias("parent"), n.alias("n_internal"), leaf.alias("leaf"),
                     F.when(leaf, 0.5 + acc["rest"]).otherwise(acc["rest"] / acc["n"]).alias("eps"), F.when(leaf, 0.0).otherwise(rest).alias("rest"),
                 )
-                return F.struct(row["key"].alias("key"), n.alias("n"), rest.alias("rest"), F.array_append(acc["path"], row).alias("path"))
+                return F.struct(s["id"].alias("id"), n.alias("n"), rest.alias("rest"), F.array_append(acc["path"], row).alias("path"))
 
-            return bound(internal_total(cut, tax), node)
+            return bound(F.struct(node_id(cut).alias("id"), internal_total(cut, tax).alias("n")), node)
 
-        none = F.array().cast("array<struct<key:string,parent:string,cut:array<bigint>,n_internal:bigint,leaf:boolean,eps:double,rest:double>>")
-        start = F.struct(F.lit(root_key(tax)).alias("key"), F.lit(tax.total_internal).cast("long").alias("n"), F.lit(0.5).alias("rest"), none.alias("path"))
+        none = F.array().cast("array<struct<id:string,parent:string,n_internal:bigint,leaf:boolean,eps:double,rest:double>>")
+        start = F.struct(root_id(tax).alias("id"), F.lit(tax.total_internal).cast("long").alias("n"), F.lit(0.5).alias("rest"), none.alias("path"))
         return F.aggregate(cuts, start, add)["path"]
 
     return bound(path_cuts(items, tax, order, seed), steps)
 
 
+def cut_at(items: Column, at: Column, tax: Taxonomy, order: str = "coarse_first", seed: str = "dpset") -> Column:
+    """The cut at one place of a set's path."""
+    return F.get(path_cuts(items, tax, order, seed), at)
+
+
+def root_id(tax: Taxonomy) -> Column:
+    return F.md5(F.lit(str(tax.root)))
+
+
 def root_key(tax: Taxonomy) -> str:
     return f"{tax.height}.0"

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dpset.functions.noise import uniform
+from dpset.functions.noise import laplace, uniform
 from dpset.functions.taxonomy import Taxonomy
 
 #: A workload is broadcast up to this many queries; beyond it the inverted index joins by shuffle.
@@ -24,32 +24,36 @@ def mask(items: Column) -> Column:
     return F.aggregate(items, F.lit(0).cast("long"), lambda acc, x: acc.bitwiseOR(F.call_function("shiftleft", F.lit(1).cast("long"), x)))
 
 
-def _queries(q: DataFrame, small: bool) -> DataFrame:
-    q = q.select("qid", F.col("items").alias("q_items"))
-    return F.broadcast(q) if small else q
-
-
 def count_matching(rows: DataFrame, q: DataFrame, value: str, kind: str = "superset", by: tuple[str, ...] = ()) -> DataFrame:
     """qid (and by) with the sum of value over itemsets that hold all, any or exactly the items of the query; 0 where none does.
 
-    rows: items, value, by. The comparison is a loop over a broadcast workload; use count_inverted beyond its bound.
+    rows: items, value, by. A workload of up to MOST_BROADCAST_QUERIES is broadcast and compared with every itemset; a larger one meets
+    them over its items, by equality joins.
     """
-    if q.count() > MOST_BROADCAST_QUERIES:
-        raise ValueError("too many queries to broadcast; use count_inverted")
-    test = {
-        "superset": F.size(F.array_except("q_items", "items")) == 0,
-        "any": F.arrays_overlap("q_items", "items"),
-        "equal": F.col("q_items") == F.col("items"),
-    }[kind]
-    found = rows.join(_queries(q, True), test).groupBy("qid", *by).agg(F.sum(value).alias("answer"))
+    if q.count() <= MOST_BROADCAST_QUERIES:
+        test = {"superset": F.size(F.array_except("q_items", "items")) == 0, "any": F.arrays_overlap("q_items", "items"), "equal": F.col("q_items") == F.col("items")}[kind]
+        found = rows.join(F.broadcast(q.select("qid", F.col("items").alias("q_items"))), test).groupBy("qid", *by).agg(F.sum(value).alias("answer"))
+    else:
+        found = _over_items(rows, q, value, kind, by)
     base = q.select("qid")
     for c in by:
-        base = base.join(F.broadcast(rows.select(c).distinct()))
+        base = base.join(F.broadcast(rows.select(c).distinct()))  # steps or runs: settings, not data
     return base.join(found, ["qid", *by], "left").select("qid", *by, F.coalesce("answer", F.lit(0)).alias("answer"))
 
 
+def _over_items(rows: DataFrame, q: DataFrame, value: str, kind: str, by: tuple[str, ...]) -> DataFrame:
+    leaves = rows.groupBy("items", *by).agg(F.sum(value).alias("v"))
+    if kind == "equal":
+        return leaves.join(q.select("qid", "items"), "items").groupBy("qid", *by).agg(F.sum("v").alias("answer"))
+    wanted = q.select("qid", F.size("items").alias("n"), F.explode("items").alias("item"))
+    hits = leaves.select("items", *by, "v", F.explode("items").alias("item")).join(wanted, "item").groupBy("qid", "n", "items", *by).agg(F.count(F.lit(1)).alias("k"), F.max("v").alias("v"))
+    return (hits if kind == "any" else hits.where("k = n")).groupBy("qid", *by).agg(F.sum("v").alias("answer"))
+
+
 def count_bitmask(rows: DataFrame, q: DataFrame, value: str) -> DataFrame:
     """Supersets for universes of at most 62 items: one compare of longs, inside generated code."""
+    if q.count() > MOST_BROADCAST_QUERIES:
+        return count_matching(rows, q, value)
     m = q.select("qid", mask(F.col("items")).alias("m"))
     found = rows.select(mask(F.col("items")).alias("r"), value).join(F.broadcast(m), F.col("r").bitwiseAND(F.col("m")) == F.col("m")).groupBy("qid").agg(F.sum(value).alias("answer"))
     return q.select("qid").join(found, "qid", "left").select("qid", F.coalesce("answer", F.lit(0)).alias("answer"))
@@ -57,10 +61,7 @@ def count_bitmask(rows: DataFrame, q: DataFrame, value: str) -> DataFrame:
 
 def count_inverted(rows: DataFrame, q: DataFrame, value: str) -> DataFrame:
     """Supersets by an inverted index: equality joins on items, for large universes and workloads."""
-    leaves = rows.select("items", value).withColumn("leaf", F.xxhash64("items"))
-    wanted = q.select("qid", F.size("items").alias("n"), F.explode("items").alias("item"))
-    hits = leaves.select("leaf", value, F.explode("items").alias("item")).join(wanted, "item").groupBy("qid", "n", "leaf").agg(F.count(F.lit(1)).alias("k"), F.max(value).alias("v"))
-    found = hits.where("k = n").groupBy("qid").agg(F.sum("v").alias("answer"))
+    found = _over_items(rows, q, value, "superset", ())
     return q.select("qid").join(found, "qid", "left").select("qid", F.coalesce("answer", F.lit(0)).alias("answer"))
 
 
@@ -95,9 +96,19 @@ def fidelity(truth: DataFrame, release: DataFrame) -> DataFrame:
     return both.agg(F.sum("t").alias("records"), F.sum("c").alias("copies"), F.sum(F.abs(F.col("t") - F.col("c"))).alias("l1"), (hit / F.greatest(F.count_if(F.col("c") > 0), F.lit(1))).alias("precision"), (hit / F.greatest(F.count_if(F.col("t") > 0), F.lit(1))).alias("recall"))
 
 
-def predicted_std(counts: DataFrame) -> DataFrame:
+def predicted_std(counts: DataFrame, key: str = "node_key") -> DataFrame:
     """Standard deviation of the sum of all counts of a node, from the budgets that they were drawn with."""
-    return counts.groupBy("node_key").agg(F.sqrt(F.sum(2 / (F.col("alpha") * F.col("alpha")))).alias("std"))
+    return counts.groupBy(key).agg(F.sqrt(F.sum(2 / (F.col("alpha") * F.col("alpha")))).alias("std"))
+
+
+def empirical_std(spark: SparkSession, budgets: list[float], secrets: int) -> DataFrame:
+    """empirical, predicted, agrees: the spread over many secrets of a sum of one count a step, without any record."""
+    total = F.lit(0.0)
+    for i, eps in enumerate(budgets):
+        total = total + laplace(uniform(F.concat(F.lit("std"), F.col("id").cast("string")), F.lit(str(i)), F.lit("x")), 1 / eps)
+    predicted = sum(2 / eps**2 for eps in budgets) ** 0.5
+    out = spark.range(secrets).select(total.alias("x")).agg(F.stddev_pop("x").alias("x"))
+    return out.select(F.round("x", 4).alias("empirical"), F.lit(round(predicted, 4)).alias("predicted"), (F.abs(F.col("x") / predicted - 1) < 0.05).alias("agrees"))
 
 
 def linearity(points: DataFrame, x: str, y: str) -> DataFrame:

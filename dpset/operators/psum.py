@@ -9,6 +9,11 @@ from dpset.functions import cuts
 from dpset.functions.taxonomy import Taxonomy
 
 
+def by_items(counts: DataFrame) -> DataFrame:
+    """The counts of leaves by itemset: step, items, nc, alpha."""
+    return counts.select("step", F.transform("cut", lambda c: cuts.ordinal_of(c).cast("int")).alias("items"), "nc", "alpha")
+
+
 def prefix(counts: DataFrame, key: str = "node_key") -> DataFrame:
     """counts (step, key, nc) with psum: the sum of steps 0 to step."""
     return counts.select("step", key, "nc").withColumn("psum", F.sum("nc").over(Window.partitionBy(key).orderBy("step").rowsBetween(Window.unboundedPreceding, 0)))

@@ -1,4 +1,4 @@
-"""Relational operators around the method: joins, aggregates, windows, sets, functions, sources and sinks, streams."""
+"""Relational operators around the method: joins, aggregates, windows, sets, functions, sources and sinks."""
 
 from __future__ import annotations
 
@@ -14,7 +14,7 @@ from dpset.sources.records import table
 
 def register(query: Callable) -> None:
     """Name each operator, with its SQL where there is some."""
-    for f in (_joins, _aggregates, _windows, _sets, _functions, _user_functions, _files, _streams):
+    for f in (_joins, _aggregates, _windows, _sets, _functions, _user_functions, _files):
         f(query)
 
 
@@ -33,7 +33,7 @@ def _joins(query: Callable) -> None:
     query("join_semi", "SELECT p_partkey, p_brand FROM part WHERE p_partkey IN (SELECT l_partkey FROM lineitem WHERE l_quantity > 45)")(lambda s, d: part(s, d).join(line(s, d).where("l_quantity > 45").select("l_partkey"), F.col("p_partkey") == F.col("l_partkey"), "left_semi"))
     query("join_anti", "SELECT o_orderkey FROM orders WHERE NOT EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey)")(lambda s, d: T(s, d, "orders").select("o_orderkey").join(line(s, d).select("l_orderkey"), F.col("o_orderkey") == F.col("l_orderkey"), "left_anti"))
     query("join_cross", "SELECT r_name, k::INTEGER AS step FROM region, range(5) t(k)")(lambda s, d: T(s, d, "region").select("r_name").crossJoin(s.range(5).select(F.col("id").cast("int").alias("step"))))
-    query("join_range_taxonomy", "SELECT p_partkey, k AS node FROM part JOIN range(100) t(k) ON p_partkey BETWEEN k * 200 AND k * 200 + 199")(
+    query("join_range_taxonomy", "SELECT p_partkey, k AS node FROM part JOIN (SELECT unnest(range((max(p_partkey) // 200 + 1)::BIGINT)) AS k FROM part) ON p_partkey BETWEEN k * 200 AND k * 200 + 199")(
         # An interval of fixed width is an equality on its number.
         lambda s, d: part(s, d).withColumn("k", F.floor(F.col("p_partkey") / 200)).join(s.range(_intervals(part(s, d), 200)).select(F.col("id").alias("node")), F.col("k") == F.col("node")).select("p_partkey", "node")
     )
@@ -210,50 +210,3 @@ def _files(query: Callable) -> None:
         path = shared_dir(s)
         table(s, d, "orders").select("o_orderkey", F.month("o_orderdate").alias("step")).write.partitionBy("step").parquet(path)
         return s.read.parquet(path).where("step = 3").groupBy("step").agg(F.count(F.lit(1)).alias("n"))
-
-
-def _streams(query: Callable) -> None:
-    from dpset.streaming import steps
-
-    def counted(name: str, window: Callable, sql: str) -> None:
-        @query(f"stream_{name}", sql)
-        def stream(s: SparkSession, d: str) -> DataFrame:
-            out = steps.drain(steps.windowed(steps.read_events(s, d), window()), s, f"dpset_{name}", shared_dir(s))
-            start = F.date_format(F.col("w.start"), "yyyy-MM-dd HH:mm:ss").alias("start")
-            return out.select(start, "event_type", "n")
-
-    counted("tumbling", lambda: F.window("ts", "6 hours"), "SELECT strftime(time_bucket(INTERVAL 6 HOUR, ts, TIMESTAMP '2000-01-01'), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2")
-    counted("sliding", lambda: F.window("ts", "2 days", "1 day"), "SELECT strftime(date_trunc('day', ts) - INTERVAL (k) DAY, '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM events, range(2) t(k) GROUP BY 1, 2")
-
-    @query("stream_session", """WITH e AS (SELECT event_type, ts, CASE WHEN ts < lag(ts) OVER (PARTITION BY event_type ORDER BY ts) + INTERVAL 20 MINUTE THEN 0 ELSE 1 END AS new FROM events),
-g AS (SELECT *, sum(new) OVER (PARTITION BY event_type ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM e) SELECT strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM g GROUP BY event_type, k""")
-    def stream_session(s: SparkSession, d: str) -> DataFrame:
-        events = table(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
-        # The same expression runs on a stream; complete output isn't offered there for sessions, so this key is the batch form.
-        return events.groupBy(F.session_window("ts", "20 minutes").alias("w"), "event_type").agg(F.count(F.lit(1)).alias("n")).select(F.date_format(F.col("w.start"), "yyyy-MM-dd HH:mm:ss").alias("start"), "event_type", "n")
-
-    @query("stream_late_policy", "SELECT k AS policy, greatest(15, day(ts)) AS step, count(*) AS n FROM events, (VALUES ('drop'), ('next_step')) t(k) WHERE k = 'next_step' OR day(ts) > 14 GROUP BY 1, 2")
-    def stream_late_policy(s: SparkSession, d: str) -> DataFrame:
-        events, step = table(s, d, "events").select("ts"), F.dayofmonth("ts").cast("long")
-        both = [steps.closed_steps(events, step, 14, late).groupBy(F.lit(late).alias("policy"), "step").agg(F.count(F.lit(1)).alias("n")) for late in ("drop", "next_step")]
-        return both[0].unionByName(both[1])
-
-    @query("stream_daily_steps", "SELECT greatest(0, day(ts) - 13)::INTEGER AS step, count(*) AS n FROM events GROUP BY 1")
-    def stream_daily_steps(s: SparkSession, d: str) -> DataFrame:
-        stream = steps.read_events(s, d).select(F.greatest(F.lit(0), F.dayofmonth("ts") - 13).alias("step")).groupBy("step").agg(F.count(F.lit(1)).alias("n"))
-        return steps.drain(stream, s, "dpset_daily", shared_dir(s))
-
-    @query("stream_release_equals_batch", "SELECT true AS same")
-    def stream_release(s: SparkSession, d: str) -> DataFrame:
-        """A series fed by a stream's batches (a replay included) gives the releases of the batch series."""
-        from dpset import catalogue as c
-        from dpset.operators import series
-
-        data, tax = c.batches(s, d, "userday_type"), c.taxonomy(s, d, "userday_type", 5)
-        fed = series.Series(s, tax, c.PRIVATE)
-        handle = steps.release_each(fed, lambda batch: batch.select("items", "cnt"))
-        for i in (0, 0, 1):
-            handle(data.where(F.col("step") == i), i)
-        own = c.digest(fed.releases[1])
-        want = c.digest(c.userday(s, d).releases[1])
-        return s.createDataFrame([(own.exceptAll(want).isEmpty() and want.exceptAll(own).isEmpty(),)], "same boolean")

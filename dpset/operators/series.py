@@ -1,33 +1,39 @@
 """Static and incremental releases: one step of the partition tree, and the series of steps.
 
 A step works on whole paths. Each distinct set of the batch explodes into the nodes of its path; one aggregation counts all
-nodes at once (only counts are shuffled by node, never records, and partial sums make the root's few heavy children harmless);
-noise, thresholds and classes are columns; a set stops at its first node that isn't established. Held sets enter below the
-node they wait at, so they count exactly where their node has ripened.
+nodes at once (only ids and counts are shuffled by node, never records, and partial sums make the root's few heavy children
+harmless); noise, thresholds and classes are columns; a set stops at its first node that isn't established. Held sets enter
+below the node they wait at, so they count exactly where their node has ripened. Cuts are rebuilt for kept nodes only.
 
-State (curator's side): ``nodes`` (one row a known node), ``held`` (sets that wait), both written after each step.
+State (curator's side) is one table a step: ``nodes`` (one row a known node) and ``held`` (sets that wait). A series keeps its steps under one
+folder and commits each when its table is whole, so a new driver goes on where the last one stopped and never releases a step twice.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass, field
 
 from pyspark import StorageLevel
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from dpset.config import ReleaseConfig
 from dpset.functions import cuts
-from dpset.functions.budget import UpdateBound, allocate, refuse_supercritical, theta
+from dpset.functions.budget import UpdateBound, UpdateRefused, allocate, classify, refuse_supercritical, theta
 from dpset.functions.noise import draw, uniform
 from dpset.functions.taxonomy import Taxonomy
 from dpset.operators.phantoms import absent_children
-from dpset.operators.storage import stored
+from dpset.operators.storage import exists, file_system, removed, shared_dir, stored
 
+SHAPE = ("parent_key", "depth", "leaf", "n_internal", "eps", "rest")
 NODES = (
-    "node_key string, parent_key string, cut array<bigint>, depth int, leaf boolean, n_internal bigint, eps double, rest double, status string, first_step int, last_step int, visits int, sum_inv_alpha double, psum double, nc double, theta double, phantom boolean"
+    "node_key string, parent_key string, cut array<bigint>, depth int, leaf boolean, n_internal bigint, eps double, rest double, status string, "
+    "first_step int, last_step int, visits int, sum_inv_alpha double, psum double, nc double, alpha double, theta double, phantom boolean"
 )
 HELD = "node_key string, depth int, items array<int>, cnt bigint, since int"
+#: Judged nodes up to which their classes are broadcast to the path rows (under 100 bytes a row); beyond it the join is shuffled, its hot keys split at run time.
+MOST_BROADCAST_NODES = 1_000_000
 
 
 def names(ddl: str) -> list[str]:
@@ -40,16 +46,30 @@ def refuse_unbounded(tax: Taxonomy, cfg: ReleaseConfig) -> None:
         refuse_supercritical(tax, cfg.c1)
 
 
+@dataclass
+class State:
+    """What is carried from step to step."""
+
+    nodes: DataFrame | None = None
+    held: DataFrame | None = None
+
+
 @dataclass
 class Series:
-    """State of a series between steps, and what may leave it: leaf counts (node_counts) and releases."""
+    """A series between steps, and what may leave it: leaf counts (node_counts) and releases.
+
+    ``folder``: where its steps are kept (a new one if not given). A folder that holds committed steps is taken up again; other
+    settings than those it was begun with are refused. ``initial`` replaces the sanitizer of step 0: a
+    function of (spark, sets, tax, cfg, eps) that returns (items, noisy) under eps-differential privacy.
+    """
 
     spark: SparkSession
     tax: Taxonomy
     cfg: ReleaseConfig
+    folder: str | None = None
+    initial: Callable | None = None
     bound: UpdateBound = field(init=False)
-    nodes: DataFrame = field(init=False)
-    held: DataFrame = field(init=False)
+    state: State = field(init=False, default_factory=State)
     releases: dict[int, DataFrame] = field(default_factory=dict)
     counts: dict[int, DataFrame] = field(default_factory=dict)
     spent: dict[int, float] = field(default_factory=dict)
@@ -57,27 +77,79 @@ class Series:
     def __post_init__(self) -> None:
         refuse_unbounded(self.tax, self.cfg)
         self.bound = UpdateBound(self.cfg.updates)
-        self.nodes = self.spark.createDataFrame([], NODES)
-        self.held = self.spark.createDataFrame([], HELD)
         self.budgets = allocate(self.cfg.eps, self.cfg.updates, self.cfg.allocation, self.cfg.first_share)
+        self.folder = self.folder or shared_dir(self.spark)
+        settings = f"{self.tax!r} {self.cfg!r} initial={getattr(self.initial, '__name__', None)}"
+        if exists(self.spark, f"{self.folder}/settings"):
+            if self.spark.read.text(f"{self.folder}/settings").first()[0] != settings:
+                raise ValueError(f"{self.folder} was begun with other settings")
+        else:
+            self.spark.createDataFrame([(settings,)], "value string").coalesce(1).write.text(f"{self.folder}/settings")
+        step = 0
+        while step <= self.cfg.updates and exists(self.spark, f"{self.folder}/committed-{step}"):
+            self.bound.admit(step)
+            self._take(step)
+            step += 1
+
+    def _path(self, step: int) -> str:
+        return f"{self.folder}/step-{step}"
+
+    def _take(self, step: int) -> None:
+        """Make a committed step the present one."""
+        self.state = read_state(self.spark, self._path(step))
+        self.spent[step] = self.budgets[step]
+        nodes = self.state.nodes
+        self.counts[step] = nodes.where(F.col("leaf") & (F.col("last_step") == step)).select(F.lit(step).alias("step"), "node_key", "cut", "nc", "alpha")
+        self.releases[step] = publish(nodes, step, self.cfg)
 
     def apply(self, step: int, batch: DataFrame) -> DataFrame:
         """Take in a batch (items, cnt) and return its release. A step that is done already is returned unchanged: fresh noise would be a second release that nobody paid for."""
         if step in self.releases:
             return self.releases[step]
+        if step > self.cfg.updates or step != self.bound.next_step:
+            self.bound.admit(step)
+        path = self._path(step)
+        if exists(self.spark, path):  # begun by a driver that was lost; the same noise is drawn again
+            removed(self.spark, path)
+        if step == 0 and self.initial is not None:
+            adopt(self.spark, self.initial(self.spark, batch, self.tax, self.cfg, self.budgets[0]), batch, self.budgets[0], self.tax, self.cfg, path)
+        else:
+            run_step(self.spark, self.state, batch, step, self.budgets[step], self.tax, self.cfg, path)
+        fs, where = file_system(self.spark, f"{self.folder}/committed-{step}")
+        fs.create(where).close()
         self.bound.admit(step)
-        self.nodes, self.held = run_step(self.spark, self.nodes, self.held, batch, step, self.budgets[step], self.tax, self.cfg)
-        self.spent[step] = self.budgets[step]
-        self.counts[step] = self.nodes.where(F.col("leaf") & (F.col("last_step") == step)).select(F.lit(step).alias("step"), "node_key", "nc", (F.col("eps") * self.budgets[step]).alias("alpha"))
-        self.releases[step] = publish(self.nodes, step, self.cfg)
+        self._take(step)
         return self.releases[step]
 
+    def delete(self, step: int, batch: DataFrame) -> None:
+        raise UpdateRefused("records can't be taken out of releases that have been paid for")
+
+    @property
+    def nodes(self) -> DataFrame:
+        return self.state.nodes
+
+    @property
+    def held(self) -> DataFrame:
+        return self.state.held
+
     def all_releases(self) -> DataFrame:
         return union(self.releases.values())
 
     def all_counts(self) -> DataFrame:
         return union(self.counts.values())
 
+    def counters(self) -> DataFrame:
+        """step, nodes, established, leaves, phantoms (new), held_sets, held_records, mb (written): what each step cost."""
+        out = []
+        for step in self.releases:
+            state = read_state(self.spark, self._path(step))
+            own = lambda c: F.count_if(c)
+            n = state.nodes.agg(F.count(F.lit(1)).alias("nodes"), own(F.col("status") == "established").alias("established"), own("leaf").alias("leaves"), own(F.col("phantom") & (F.col("first_step") == step)).alias("phantoms"))
+            h = state.held.agg(F.count(F.lit(1)).alias("held_sets"), F.coalesce(F.sum("cnt"), F.lit(0)).alias("held_records"))
+            fs, where = file_system(self.spark, self._path(step))
+            out.append(n.join(F.broadcast(h)).select(F.lit(step).alias("step"), "*", F.lit(fs.getContentSummary(where).getLength() / 1e6).alias("mb")))
+        return union(out)
+
 
 def union(frames) -> DataFrame:
     out = None
@@ -86,10 +158,9 @@ def union(frames) -> DataFrame:
     return out
 
 
-def run(spark: SparkSession, batches: DataFrame, tax: Taxonomy, cfg: ReleaseConfig, steps: int | None = None) -> Series:
+def run(spark: SparkSession, batches: DataFrame, tax: Taxonomy, cfg: ReleaseConfig, steps: int | None = None, **more) -> Series:
     """The whole series over batches (step, items, cnt)."""
-    series = Series(spark, tax, cfg)
-    batches = stored(batches)
+    series = Series(spark, tax, cfg, **more)
     for i in range((cfg.updates if steps is None else steps) + 1):
         series.apply(i, batches.where(F.col("step") == i).select("items", "cnt"))
     return series
@@ -98,9 +169,8 @@ def run(spark: SparkSession, batches: DataFrame, tax: Taxonomy, cfg: ReleaseConf
 def static_release(spark: SparkSession, sets: DataFrame, tax: Taxonomy, cfg: ReleaseConfig, eps: float | None = None, step: int = 0) -> DataFrame:
     """One-shot sanitization of (items, cnt) with the given budget (default: all of cfg.eps)."""
     refuse_unbounded(tax, cfg)
-    empty = spark.createDataFrame([], NODES), spark.createDataFrame([], HELD)
-    nodes, _ = run_step(spark, *empty, sets, step, cfg.eps if eps is None else eps, tax, cfg)
-    return publish(nodes, step, cfg)
+    state = run_step(spark, State(), sets, step, cfg.eps if eps is None else eps, tax, cfg.but(carry_held=False))
+    return publish(state.nodes, step, cfg)
 
 
 def items_of(cut: Column) -> Column:
@@ -119,95 +189,171 @@ def expand_copies(release: DataFrame) -> DataFrame:
     return release.select("step", "items", F.explode(F.sequence(F.lit(1).cast("long"), "copies")).alias("copy"))
 
 
+# -- state tables ----------------------------------------------------------------------------------
+
+
+def read_state(spark: SparkSession, path: str) -> State:
+    parts = spark.read.parquet(*[f"{path}/{p}" for p in _parts(spark, path)])
+    return State(parts.where("kind = 'node'").select(names(NODES)), parts.where("kind = 'held'").select("node_key", "depth", "items", "cnt", "since"))
+
+
+def _parts(spark: SparkSession, path: str) -> list[str]:
+    fs, where = file_system(spark, path)
+    return sorted(x.getPath().getName() for x in fs.listStatus(where))
+
+
+def _rows_of(nodes: DataFrame, held: DataFrame | None) -> DataFrame:
+    """Both tables as one, so that a step is one write."""
+    out = nodes.select(F.lit("node").alias("kind"), *names(NODES), F.lit(None).cast("array<int>").alias("items"), F.lit(None).cast("bigint").alias("cnt"), F.lit(None).cast("int").alias("since"))
+    return out if held is None else out.unionByName(held.withColumn("kind", F.lit("held")), allowMissingColumns=True)
+
+
+# -- one step --------------------------------------------------------------------------------------
+
+
 def _noisy(rows: DataFrame, step: int, eps: float, cfg: ReleaseConfig) -> DataFrame:
     """nc, and what a visit adds: rows have node_key, cnt, eps (share), psum, visits, sum_inv_alpha (null: unknown)."""
     alpha = F.col("eps") * F.lit(eps)
     if cfg.reuse_alpha:
         # Established nodes need no test: their part goes to the leaves' counts.
         alpha = F.when(~F.col("leaf") & (F.col("old_status") == "established"), F.lit(None)).when(F.col("leaf") & (F.col("parent_old") == "established"), F.lit(1.0) * eps).otherwise(alpha)
-    noise = draw(cfg.noise, uniform(cfg.secret, F.lit(step), F.col("node_key")), F.lit(cfg.sensitivity) / F.col("alpha"))
+    noise = draw(cfg.noise, uniform(cfg.secret, F.lit(str(step)), F.col("node_key")), F.lit(cfg.sensitivity) / F.col("alpha"))
     rows = rows.withColumn("alpha", alpha)
     rows = rows.withColumn("nc", F.when(F.col("alpha").isNull(), 0.0).otherwise(F.col("cnt") + noise))
     rows = rows.withColumn("visits", F.coalesce("visits", F.lit(0)) + F.col("alpha").isNotNull().cast("int")).withColumn("sum_inv_alpha", F.coalesce("sum_inv_alpha", F.lit(0.0)) + F.coalesce(1 / F.col("alpha"), F.lit(0.0)))
     rows = rows.withColumn("psum", F.coalesce("psum", F.lit(0.0)) + F.col("nc"))
     mean = lambda c: theta(c, F.col("sum_inv_alpha"), F.greatest(F.col("visits"), F.lit(1)), F.col("alpha"), cfg.scheme, cfg.sensitivity)
     rows = rows.withColumn("theta", F.when(F.col("leaf"), mean(cfg.c2)).otherwise(mean(cfg.c1)))
-    status = F.when(F.col("leaf"), "leaf").when((F.col("old_status") == "established") | (F.col("psum") >= F.col("theta")), "established").when(F.col("psum") > 0, "pending").otherwise("pruned")
-    return rows.withColumn("status", status)
-
-
-def run_step(spark: SparkSession, nodes: DataFrame, held: DataFrame, batch: DataFrame, step: int, eps: float, tax: Taxonomy, cfg: ReleaseConfig) -> tuple[DataFrame, DataFrame]:
-    """The state after a batch."""
-    root = cuts.root_key(tax)
-    new = batch.select(F.lit(root).alias("node_key"), F.lit(0).alias("depth"), "items", F.col("cnt").cast("long").alias("cnt"), F.lit(step).alias("since"))
-    entering = new.unionByName(held) if cfg.carry_held else new
-    entering = entering.withColumn("path", cuts.path(F.col("items"), tax, cfg.order, cfg.secret))
-    # A held set counts only below the node it waits at.
-    walked = entering.select("node_key", "depth", "items", "cnt", "since", F.posexplode("path").alias("at", "p")).where(F.col("at") >= F.col("depth"))
-    cells = walked.groupBy(F.col("p.key").alias("k")).agg(F.sum("cnt").alias("cnt"), F.first(F.col("p")).alias("p"), F.first("at").alias("at"))
-    cells = cells.select(F.col("k").alias("node_key"), "cnt", F.col("p.parent").alias("parent_key"), F.col("p.cut").alias("cut"), (F.col("at") + 1).alias("depth"), F.col("p.leaf").alias("leaf"), F.col("p.n_internal").alias("n_internal"), F.col("p.eps").alias("eps"), F.col("p.rest").alias("rest"))
-    known = nodes.select("node_key", F.col("status").alias("old_status"), "first_step", "visits", "sum_inv_alpha", "psum", "phantom", *[F.col(c).alias(f"k_{c}") for c in ("parent_key", "cut", "depth", "leaf", "n_internal", "eps", "rest")])
-    shape = ("parent_key", "cut", "depth", "leaf", "n_internal", "eps", "rest")
+    return rows.withColumn("status", F.when(~F.col("leaf") & (F.col("old_status") == "established"), "established").otherwise(classify(F.col("psum"), F.col("theta"), F.col("leaf"))))
+
+
+def walk(sets: DataFrame, tax: Taxonomy, cfg: ReleaseConfig) -> DataFrame:
+    """sets (node_key, depth, items, cnt, since) with the rows of their paths from ``depth`` on: at, id, parent, n_internal, leaf, eps, rest."""
+    out = sets.select("node_key", "depth", "items", "cnt", "since", F.posexplode(cuts.path(F.col("items"), tax, cfg.order, cfg.secret)).alias("at", "p"))
+    return out.where("at >= depth").select("node_key", "depth", "items", "cnt", "since", "at", "p.*")
+
+
+def count_nodes(walked: DataFrame) -> DataFrame:
+    """One row a node of the paths. All but the count follow from the id, and as keys they leave a sum as the only buffer."""
+    rows = walked.groupBy("id", "parent", "at", "leaf", "n_internal", "eps", "rest").agg(F.sum("cnt").alias("cnt"))
+    return rows.select(F.col("id").alias("node_key"), "cnt", F.col("parent").alias("parent_key"), (F.col("at") + 1).alias("depth"), "leaf", "n_internal", "eps", "rest")
+
+
+def _met(cells: DataFrame, nodes: DataFrame | None, cfg: ReleaseConfig) -> DataFrame:
+    """Counted nodes beside what is known of them (in mode ``known``: all known nodes)."""
+    if nodes is None:
+        null = lambda kind: F.lit(None).cast(kind)
+        unknown = {"old_status": null("string"), "first_step": null("int"), "visits": null("int"), "sum_inv_alpha": null("double"), "psum": null("double"), "phantom": F.lit(False), "old_cut": null("array<bigint>"), "parent_old": null("string")}
+        return cells.withColumns(unknown)
+    known = nodes.select("node_key", F.col("status").alias("old_status"), "first_step", "visits", "sum_inv_alpha", "psum", "phantom", F.col("cut").alias("old_cut"), *[F.col(c).alias(f"k_{c}") for c in SHAPE])
     met = cells.join(known, "node_key", "full" if cfg.visit == "known" else "left")
-    met = met.select("node_key", F.coalesce("cnt", F.lit(0)).alias("cnt"), *[F.coalesce(c, f"k_{c}").alias(c) for c in shape], "old_status", "first_step", "visits", "sum_inv_alpha", "psum", F.coalesce("phantom", F.lit(False)).alias("phantom"))
+    met = met.select("node_key", F.coalesce("cnt", F.lit(0)).alias("cnt"), *[F.coalesce(c, f"k_{c}").alias(c) for c in SHAPE], "old_status", "first_step", "visits", "sum_inv_alpha", "psum", F.coalesce("phantom", F.lit(False)).alias("phantom"), "old_cut")
     if cfg.reuse_alpha:
-        met = met.join(nodes.select(F.col("node_key").alias("parent_key"), F.col("status").alias("parent_old")), "parent_key", "left")
+        return met.join(nodes.select(F.col("node_key").alias("parent_key"), F.col("status").alias("parent_old")), "parent_key", "left")
+    return met.withColumn("parent_old", F.lit(None).cast("string"))
+
+
+def run_step(spark: SparkSession, state: State, batch: DataFrame, step: int, eps: float, tax: Taxonomy, cfg: ReleaseConfig, path: str | None = None) -> State:
+    """The state after a batch, written under ``path``."""
+    path = path or shared_dir(spark)
+    root, nodes, held = cuts.root_id(tax), state.nodes, state.held if cfg.carry_held else None
+    new = batch.select(root.alias("node_key"), F.lit(0).alias("depth"), "items", F.col("cnt").cast("long").alias("cnt"), F.lit(step).alias("since"))
+    walked = walk(new if held is None else new.unionByName(held), tax, cfg)
     # Used several times in this step; keyed noise makes a recomputed partition equal to the lost one.
-    rows = _noisy(met, step, eps, cfg).persist(StorageLevel.MEMORY_AND_DISK)
+    rows = _noisy(_met(count_nodes(walked), nodes, cfg), step, eps, cfg).persist(StorageLevel.MEMORY_AND_DISK)
+    status = rows.select(F.col("node_key").alias("id"), F.col("status").alias("found"), (F.col("nc") >= F.col("theta")).alias("passes"), F.col("old_status").isNotNull().alias("is_known"))
+    small = rows.count() <= MOST_BROADCAST_NODES
 
     # Sets enter at the root or at an established node; sets at a node that hasn't ripened wait on.
-    ripe = rows.where("status = 'established'").select(F.col("node_key").alias("ripe_key"))
-    status = rows.select(F.col("node_key").alias("k"), F.col("status").alias("found"), (F.col("nc") >= F.col("theta")).alias("passes"), F.col("old_status").isNotNull().alias("is_known"))
-    live = walked.where(F.col("node_key") == root).unionByName(walked.where(F.col("node_key") != root).join(ripe, F.col("node_key") == F.col("ripe_key"), "left_semi"))
-    judged = live.select("node_key", "depth", "items", "cnt", "since", "at", F.col("p.key").alias("k"), F.col("p.leaf").alias("leaf")).join(status, "k")
+    if held is not None:
+        ripe = rows.where("status = 'established'").select(F.col("node_key").alias("ripe_key"))
+        walked = walked.where(F.col("node_key") == root).unionByName(walked.where(F.col("node_key") != root).join(ripe, F.col("node_key") == F.col("ripe_key"), "left_semi"))
+    judged = walked.join(F.broadcast(status) if small else status, "id")
     # A set reaches the nodes down to its first one that is not established (a leaf at the latest).
-    end = F.min(F.when(F.col("found") != "established", F.struct("at", "k", "found", (F.col("leaf") & (F.col("is_known") | F.col("passes"))).alias("leaf_stays"))))
-    stop = judged.groupBy("node_key", "depth", "items", "since").agg(F.min("cnt").alias("cnt"), end.alias("end"), F.collect_list(F.struct("at", "k")).alias("seen")).persist(StorageLevel.MEMORY_AND_DISK)
-    reached = stop.select(F.explode(F.filter("seen", lambda s: s["at"] <= F.col("end")["at"])["k"]).alias("node_key")).distinct()
+    own = Window.partitionBy("items", "node_key", "depth")
+    judged = judged.withColumn("end", F.min(F.when(F.col("found") != "established", F.col("at"))).over(own)).where("at <= end").persist(StorageLevel.MEMORY_AND_DISK)
+    reached = judged.groupBy(F.col("id").alias("node_key")).agg(F.first("items").alias("items"), F.first("at").alias("at"))
+    cut = F.coalesce("old_cut", cuts.cut_at(F.col("items"), F.col("at"), tax, cfg.order, cfg.secret))
     # A node that was known is reached: its ancestors are established and stay so.
-    visited = rows.where("old_status IS NULL").join(reached, "node_key", "left_semi").unionByName(rows.where("old_status IS NOT NULL"))
-    strict = cfg.mode == "strict"
-    if strict:
+    visited = rows.join(reached, "node_key", "left").where("old_status IS NOT NULL OR items IS NOT NULL")
+    if cfg.mode == "strict":
         keep = visited.where(F.when(F.col("leaf"), F.col("old_status").isNotNull() | (F.col("nc") >= F.col("theta"))).otherwise(F.col("status") == "established"))
     elif cfg.retain_semi:
         keep = visited.where("status <> 'pruned'")
     else:
         keep = visited.where("status IN ('leaf', 'established')")
-    state = keep.select("node_key", "parent_key", "cut", "depth", "leaf", "n_internal", "eps", "rest", "status", F.coalesce("first_step", F.lit(step)).alias("first_step"), F.lit(step).alias("last_step"), "visits", "sum_inv_alpha", "psum", "nc", "theta", "phantom")
-    if cfg.visit == "touched":
+    state = keep.select(names(NODES)[0], "parent_key", cut.alias("cut"), "depth", "leaf", "n_internal", "eps", "rest", "status", F.coalesce("first_step", F.lit(step)).alias("first_step"), F.lit(step).alias("last_step"), "visits", "sum_inv_alpha", "psum", "nc", "alpha", "theta", "phantom")
+    if cfg.visit == "touched" and nodes is not None:
         state = state.unionByName(nodes.join(rows.select("node_key"), "node_key", "left_anti").select(state.columns))
-    state = stored(state.select(names(NODES)))
+    _rows_of(state.select(names(NODES)), _waiting(judged, held, rows, root, cfg)).write.parquet(f"{path}/part-0")
     if cfg.phantoms != "none" and cfg.noise != "none":
-        state = _with_phantoms(spark, state, rows, step, eps, tax, cfg)
-    wait = _waiting(spark, stop, held, ripe, root, strict, cfg)
+        _write_phantoms(spark, path, rows, nodes, step, eps, tax, cfg)
     rows.unpersist()
-    stop.unpersist()
-    return state, wait
+    judged.unpersist()
+    return read_state(spark, path)
 
 
-def _waiting(spark: SparkSession, stop: DataFrame, held: DataFrame, ripe: DataFrame, root: str, strict: bool, cfg: ReleaseConfig) -> DataFrame:
+def _waiting(judged: DataFrame, held: DataFrame | None, rows: DataFrame, root: Column, cfg: ReleaseConfig) -> DataFrame | None:
     """Sets that wait: in strict mode at their deepest established node, else at the pending node they stopped at."""
+    strict = cfg.mode == "strict"
     if not cfg.carry_held or not (strict or cfg.retain_semi):
-        return spark.createDataFrame([], HELD)
+        return None
+    last = judged.where("at = end")
     if strict:
-        parent = F.filter("seen", lambda s: s["at"] == F.col("end")["at"] - 1)[0]["k"]
-        wait = stop.where("NOT end.leaf_stays").select(F.when(F.col("end.at") == F.col("depth"), F.col("node_key")).otherwise(parent).alias("node_key"), F.col("end.at").alias("depth"), "items", "cnt", "since")
+        # From ``at`` on they are counted again; what stands above is established.
+        wait = last.where(~(F.col("leaf") & (F.col("is_known") | F.col("passes")))).select(F.when(F.col("at") == F.col("depth"), F.col("node_key")).otherwise(F.col("parent")).alias("node_key"), F.col("at").alias("depth"), "items", "cnt", "since")
     else:
-        wait = stop.where("end.found = 'pending'").select(F.col("end.k").alias("node_key"), (F.col("end.at") + 1).alias("depth"), "items", "cnt", "since")
-    wait = wait.unionByName(held.where(F.col("node_key") != root).join(ripe, F.col("node_key") == F.col("ripe_key"), "left_anti"))
-    return stored(wait.groupBy("node_key", "depth", "items").agg(F.sum("cnt").alias("cnt"), F.min("since").alias("since")).select(names(HELD)))
-
-
-def _with_phantoms(spark: SparkSession, state: DataFrame, rows: DataFrame, step: int, eps: float, tax: Taxonomy, cfg: ReleaseConfig) -> DataFrame:
-    """Empty children that noise admits, below the nodes that were expanded, and below those, until none is left."""
-    root = spark.createDataFrame([(cuts.root_key(tax), [tax.root], 0, tax.total_internal, 0.5)], "node_key string, cut array<bigint>, depth int, n_internal bigint, rest double")
-    parents = root.unionByName(state.where("status = 'established'").select(root.columns))
-    present = rows.select("node_key").unionByName(state.select("node_key"))
+        wait = last.where("found = 'pending'").select(F.col("id").alias("node_key"), (F.col("at") + 1).alias("depth"), "items", "cnt", "since")
+    if held is not None:
+        ripe = rows.where("status = 'established'").select(F.col("node_key").alias("ripe_key"))
+        wait = wait.unionByName(held.where(F.col("node_key") != root).join(ripe, F.col("node_key") == F.col("ripe_key"), "left_anti"))
+    return wait.groupBy("node_key", "depth", "items").agg(F.sum("cnt").alias("cnt"), F.min("since").alias("since"))
+
+
+def _write_phantoms(spark: SparkSession, path: str, rows: DataFrame, before: DataFrame | None, step: int, eps: float, tax: Taxonomy, cfg: ReleaseConfig) -> None:
+    """Empty children that noise admits, below the nodes that were expanded, and below those, until none is left. One part of the state a round."""
+    state = read_state(spark, path).nodes
+    columns = ["node_key", "cut", "depth", "n_internal", "rest"]
+    root = spark.range(1).select(cuts.root_id(tax).alias("node_key"), F.array(F.lit(tax.root).cast("long")).alias("cut"), F.lit(0).alias("depth"), F.lit(tax.total_internal).cast("long").alias("n_internal"), F.lit(0.5).alias("rest"))
+    parents, present = root.unionByName(state.where("status = 'established'").select(columns)), rows.select("node_key").unionByName(state.select("node_key"))
+    if cfg.reuse_alpha and before is not None:
+        # Children of nodes that were established before are counted with the whole budget if they are leaves, empty or not.
+        parents = parents.join(before.where("status = 'established'").select("node_key", F.lit(True).alias("was")), "node_key", "left")
+    parents = parents if "was" in parents.columns else parents.withColumn("was", F.lit(None).cast("boolean"))
+    number = 0
     while True:
+        number += 1
         drawn = absent_children(parents, present, step, eps, tax, cfg)
-        drawn = drawn.withColumns({"old_status": F.lit(None).cast("string"), "parent_old": F.lit(None).cast("string"), "first_step": F.lit(step), "last_step": F.lit(step), "phantom": F.lit(True), "visits": F.lit(1), "sum_inv_alpha": 1 / F.col("alpha"), "psum": F.col("nc"), "status": F.when(F.col("leaf"), "leaf").otherwise("established")})
-        found = stored(drawn.select(names(NODES)))
-        state = state.unionByName(found)
-        parents = found.where("status = 'established'").select(root.columns)
-        if tax.height == 1 or parents.isEmpty():
-            return stored(state)
+        new = {"first_step": F.lit(step), "last_step": F.lit(step), "phantom": F.lit(True), "visits": F.lit(1), "sum_inv_alpha": 1 / F.col("alpha"), "psum": F.col("nc"), "status": F.when(F.col("leaf"), "leaf").otherwise("established")}
+        _rows_of(drawn.withColumns(new), None).write.parquet(f"{path}/part-{number}")
+        if tax.height == 1:
+            return
+        parents = spark.read.parquet(f"{path}/part-{number}").where("status = 'established'").select(columns).withColumn("was", F.lit(None).cast("boolean"))
+        if parents.isEmpty():
+            return
+
+
+def adopt(spark: SparkSession, release: DataFrame, sets: DataFrame, eps: float, tax: Taxonomy, cfg: ReleaseConfig, path: str) -> State:
+    """The state after a first release (items, noisy) of any sanitizer: its itemsets are known leaves, their ancestors established.
+
+    That is post-processing of the release. Sets beside it wait at their deepest established node, where strict series count them again.
+    """
+    root = cuts.root_id(tax)
+    paths = release.select(root.alias("node_key"), F.lit(0).alias("depth"), "items", F.col("noisy").cast("double").alias("cnt"), F.lit(0).alias("since"))
+    walked = walk(paths, tax, cfg)
+    cells = walked.groupBy("id", "parent", "at", "leaf", "n_internal", "eps", "rest").agg(F.sum("cnt").alias("psum"), F.first("items").alias("items"))
+    alpha = F.col("eps") * F.lit(eps)
+    scale = theta(1.0, 1 / alpha, F.lit(1), alpha, "mean", cfg.sensitivity)
+    nodes = cells.select(
+        F.col("id").alias("node_key"), F.col("parent").alias("parent_key"), cuts.cut_at(F.col("items"), F.col("at"), tax, cfg.order, cfg.secret).alias("cut"), (F.col("at") + 1).alias("depth"), "leaf", "n_internal", "eps", "rest",
+        F.when(F.col("leaf"), "leaf").otherwise("established").alias("status"), F.lit(0).alias("first_step"), F.lit(0).alias("last_step"), F.lit(1).alias("visits"), (1 / alpha).alias("sum_inv_alpha"), "psum", F.col("psum").alias("nc"), alpha.alias("alpha"),
+        F.when(F.col("leaf"), cfg.c2 * scale).otherwise(cfg.c1 * scale).alias("theta"), F.lit(False).alias("phantom"),
+    )
+    nodes = stored(nodes)
+    known = nodes.select(F.col("node_key").alias("id"), F.lit(True).alias("known"))
+    own = Window.partitionBy("items")
+    new = sets.select(root.alias("node_key"), F.lit(0).alias("depth"), "items", F.col("cnt").cast("long").alias("cnt"), F.lit(0).alias("since"))
+    missing = walk(new, tax, cfg).join(known, "id", "left").withColumn("end", F.min(F.when(F.col("known").isNull(), F.col("at"))).over(own)).where("at = end")
+    held = missing.select(F.col("parent").alias("node_key"), F.col("at").alias("depth"), "items", "cnt", "since") if cfg.carry_held and cfg.mode == "strict" else None
+    _rows_of(nodes.select(names(NODES)), held).write.parquet(f"{path}/part-0")
+    return read_state(spark, path)

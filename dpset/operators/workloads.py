@@ -8,51 +8,93 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from dpset.config import ReleaseConfig
+from dpset.functions.budget import policy
 from dpset.functions.taxonomy import Taxonomy
-from dpset.operators import baselines, counting, series
+from dpset.operators import counting
 from dpset.operators.storage import stored
+from dpset.plans.replay import METHODS, Run, replay
 from dpset.sources import records as R
 
-METHODS = ("incremental", "refresh", "separate")
+POLICIES = ("split", "full", "halving", "telescoping")
 
 
-def answer_errors(spark: SparkSession, data: DataFrame, tax: Taxonomy, cfg: ReleaseConfig, queries: DataFrame, steps: int, rule: str = "split") -> DataFrame:
-    """method, step, mean_error of the incremental method and both baselines after each step."""
-    found = {
-        "incremental": series.run(spark, data, tax, cfg, steps).all_releases().select("step", "items", "copies"),
-        "refresh": baselines.full_refresh(spark, data, tax, cfg, rule, steps).select("step", "items", "copies"),
-        "separate": baselines.separate_batches(spark, data, tax, cfg, rule, steps).select("step", "items", "copies"),
-    }
-    truth = baselines.exact_counts(data, steps)
-    floor = 0.001 * (data.where(F.col("step") <= steps).agg(F.sum("cnt")).first()[0] or 0)
-    want = counting.count_matching(truth, queries, "cnt", by=("step",))
-    each = [counting.relative_error(want, counting.count_matching(r, queries, "copies", by=("step",)), floor, ("qid", "step")).groupBy("step").agg(F.avg("error").alias("mean_error")).select(F.lit(m).alias("method"), "step", "mean_error") for m, r in found.items()]
-    return series.union(each)
+def grid(updates: int, budgets: tuple[float, ...], policies: tuple[str, ...] = POLICIES) -> dict[str, tuple[Run, str, float]]:
+    """Runs by name: the incremental method (whose bound is known: even parts), and both baselines under each policy; with policy and eps."""
+    out = {}
+    for eps in budgets:
+        even = tuple(policy("split", eps, updates, i) for i in range(updates + 1))
+        out[f"incremental|split|{eps}"] = (Run(f"incremental|split|{eps}", "incremental", even), "split", eps)
+        for method in ("refresh", "separate"):
+            for rule in policies:
+                name = f"{method}|{rule}|{eps}"
+                out[name] = (Run(name, method, tuple(policy(rule, eps, updates, i) for i in range(updates + 1))), rule, eps)
+    return out
 
 
-def _seconds(spark: SparkSession, method: str, data: DataFrame, tax: Taxonomy, cfg: ReleaseConfig, steps: int) -> float:
+def error_grid(spark: SparkSession, data: DataFrame, tax: Taxonomy, cfg: ReleaseConfig, queries: DataFrame, updates: int, budgets: tuple[float, ...], policies: tuple[str, ...] = POLICIES) -> DataFrame:
+    """method, policy, eps, updates, mean_error, published (share of the records): after the last update, over all records.
+
+    One replay for all runs: the counts of the tree are made once.
+    """
+    runs = grid(updates, budgets, policies)
+    settings = F.broadcast(spark.createDataFrame([(n, r.method, p, float(e), updates) for n, (r, p, e) in runs.items()], "run string, method string, policy string, eps double, updates int"))
+    released = stored(replay(spark, data, tax, cfg, [r for r, _, _ in runs.values()], only_last=True))
+    truth = stored(data.where(F.col("step") <= updates).groupBy("items").agg(F.sum("cnt").alias("cnt")))
+    n = truth.agg(F.sum("cnt")).first()[0] or 0
+    want = counting.count_matching(truth, queries, "cnt")
+    found = counting.count_matching(released.select("run", "items", "copies"), queries, "copies", by=("run",))
+    # A run that publishes nothing answers 0 everywhere.
+    every = settings.select("run").join(F.broadcast(want.select("qid", F.col("answer").alias("t")))).join(found, ["run", "qid"], "left")
+    error = F.abs(F.coalesce("answer", F.lit(0)) - F.col("t")) / F.greatest(F.col("t"), F.lit(0.001 * n))
+    mean = every.groupBy("run").agg(F.avg(error).alias("mean_error"))
+    share = released.groupBy("run").agg((F.sum("copies") / F.lit(float(max(n, 1)))).alias("published"))
+    return settings.join(mean, "run").join(share, "run", "left").select("method", "policy", "eps", "updates", "mean_error", F.coalesce("published", F.lit(0.0)).alias("published"))
+
+
+def errors_by_step(spark: SparkSession, data: DataFrame, tax: Taxonomy, cfg: ReleaseConfig, queries: DataFrame) -> DataFrame:
+    """method, step, mean_error of the incremental method and both baselines, at equal known bounds, after each step."""
+    even = tuple(policy("split", cfg.eps, cfg.updates, i) for i in range(cfg.updates + 1))
+    released = stored(replay(spark, data, tax, cfg, [Run(m, m, even) for m in METHODS]))
+    upto = spark.range(cfg.updates + 1).select(F.col("id").cast("int").alias("at"))
+    truth = stored(data.join(F.broadcast(upto), F.col("step") <= F.col("at")).groupBy(F.col("at").alias("step"), "items").agg(F.sum("cnt").alias("cnt")))
+    floors = truth.groupBy("step").agg((0.001 * F.sum("cnt")).alias("floor"))
+    want = counting.count_matching(truth, queries, "cnt", by=("step",)).withColumnRenamed("answer", "t").join(F.broadcast(floors), "step")
+    found = counting.count_matching(released.select(F.col("run").alias("method"), "step", "items", "copies"), queries, "copies", by=("method", "step"))
+    methods = F.broadcast(spark.createDataFrame([(m,) for m in METHODS], "method string"))
+    every = want.join(methods).join(found, ["method", "step", "qid"], "left")
+    error = F.abs(F.coalesce("answer", F.lit(0)) - F.col("t")) / F.greatest(F.col("t"), F.col("floor"))
+    return every.groupBy("method", "step").agg(F.avg(error).alias("mean_error"))
+
+
+# -- runtime ---------------------------------------------------------------------------------------
+
+
+def seconds(spark: SparkSession, method: str, data: DataFrame, tax: Taxonomy, cfg: ReleaseConfig) -> float:
+    """Of a whole series: every allowed update, all releases made. Full refreshes take all sets again at every step."""
+    even = tuple(policy("split", cfg.eps, cfg.updates, i) for i in range(cfg.updates + 1))
     start = time.time()
-    if method == "incremental":
-        series.run(spark, data, tax, cfg, steps).releases[steps].count()
-    elif method == "refresh":
-        baselines.full_refresh(spark, data, tax, cfg, "split", steps).count()
-    else:
-        baselines.separate_batches(spark, data, tax, cfg, "split", steps).count()
+    replay(spark, data, tax, cfg, [Run(method, method, even)], reread=method == "refresh").write.format("noop").mode("overwrite").save()
     return time.time() - start
 
 
-def runtime_by_size(spark: SparkSession, sf_dir: str, view: str, fan_out: int, cfg: ReleaseConfig, ninths: tuple[int, ...] = (5, 6, 7, 8, 9), steps: int | None = None, methods: tuple[str, ...] = METHODS) -> DataFrame:
-    """method, ninths, records, seconds: the records of the first ninths of the hash order; steps: all updates unless given."""
-    steps = cfg.updates if steps is None else steps
-    rows = R.records(spark, sf_dir, view).withColumn("step", R.step_of_all(F.col("rid"), cfg.updates))
+def records_taken(data: DataFrame, method: str, last: int) -> int:
+    """Records that a method takes up over a series."""
+    row = counting.records_visited(data, last).first()
+    return int(row["full_refresh" if method == "refresh" else "one_pass"] or 0)
+
+
+def runtime_by_size(spark: SparkSession, sf_dir: str, view: str, fan_out: int, cfg: ReleaseConfig, ninths: tuple[int, ...] = (5, 6, 7, 8, 9), methods: tuple[str, ...] = METHODS) -> DataFrame:
+    """method, ninths, records, taken, seconds: the records of the first ninths of the hash order, all updates."""
+    rows = R.records(spark, sf_dir, view).withColumn("step", R.step_by_hash(F.col("rid"), cfg.updates))
     part = F.pmod(F.conv(F.substring(F.md5(F.concat(F.lit("part"), F.col("rid"))), 1, 8), 16, 10).cast("long"), F.lit(9))
+    rows = stored(rows.select("items", "step", part.alias("part")))
     tax = R.taxonomy_of(spark, sf_dir, view, fan_out)
     out = []
     for k in ninths:
-        data = stored(R.group_sets(rows.where(part < k)))
-        n = data.where(F.col("step") <= steps).agg(F.sum("cnt")).first()[0] or 0
-        out += [(m, k, int(n), _seconds(spark, m, data, tax, cfg, steps)) for m in methods]
-    return spark.createDataFrame(out, "method string, ninths int, records long, seconds double")
+        data = stored(R.group_sets(rows.where(F.col("part") < k)))
+        n = data.agg(F.sum("cnt")).first()[0] or 0
+        out += [(m, k, int(n), records_taken(data, m, cfg.updates), seconds(spark, m, data, tax, cfg)) for m in methods]
+    return spark.createDataFrame(out, "method string, ninths int, records long, taken long, seconds double")
 
 
 def folded(rows: DataFrame, k: int) -> DataFrame:
@@ -60,12 +102,17 @@ def folded(rows: DataFrame, k: int) -> DataFrame:
     return rows.withColumn("items", F.array_sort(F.array_distinct(F.transform("items", lambda x: F.pmod(x, F.lit(k)).cast("int")))))
 
 
-def runtime_by_universe(spark: SparkSession, sf_dir: str, view: str, fan_out: int, cfg: ReleaseConfig, sizes: tuple[int, ...], steps: int | None = None, methods: tuple[str, ...] = METHODS) -> DataFrame:
-    """method, items, seconds: the same records over universes of several sizes; steps: all updates unless given."""
-    steps = cfg.updates if steps is None else steps
-    rows = R.records(spark, sf_dir, view).withColumn("step", R.step_of_all(F.col("rid"), cfg.updates))
+def runtime_by_universe(spark: SparkSession, sf_dir: str, view: str, fan_out: int, cfg: ReleaseConfig, sizes: tuple[int, ...], methods: tuple[str, ...] = METHODS) -> DataFrame:
+    """method, items, records, taken, seconds: the same records over universes of several sizes, all updates."""
+    rows = stored(R.records(spark, sf_dir, view).select("items", R.step_by_hash(F.col("rid"), cfg.updates).alias("step")))
     out = []
     for k in sizes:
         data = stored(R.group_sets(folded(rows, k)))
-        out += [(m, k, _seconds(spark, m, data, Taxonomy(k, fan_out), cfg, steps)) for m in methods]
-    return spark.createDataFrame(out, "method string, items int, seconds double")
+        n = data.agg(F.sum("cnt")).first()[0] or 0
+        out += [(m, k, int(n), records_taken(data, m, cfg.updates), seconds(spark, m, data, Taxonomy(k, fan_out), cfg)) for m in methods]
+    return spark.createDataFrame(out, "method string, items int, records long, taken long, seconds double")
+
+
+def linearity_of(points: DataFrame, x: str) -> DataFrame:
+    """method, slope, r2 of seconds against x."""
+    return points.groupBy("method").agg(F.regr_slope("seconds", x).alias("slope"), F.regr_r2("seconds", x).alias("r2"))

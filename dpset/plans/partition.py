@@ -25,10 +25,15 @@ def choose(sets: DataFrame, tax: Taxonomy, has_state: bool = False) -> str:
     return "one_shot" if has_state or n <= MOST_PATH_ROWS else "rounds"
 
 
+def prune(sets: DataFrame, tax: Taxonomy, theta: float = 0.0, order: str = "coarse_first") -> DataFrame:
+    """The nodes of a one-shot partition on true counts, by the cheaper strategy."""
+    return (one_shot if choose(sets, tax) == "one_shot" else rounds)(sets, tax, theta, order)
+
+
 def one_shot(sets: DataFrame, tax: Taxonomy, theta: float = 0.0, order: str = "coarse_first") -> DataFrame:
     """node_key, depth, cnt of the nodes whose ancestors all hold theta records or more (true counts)."""
-    walked = sets.select("items", "cnt", F.posexplode(cuts.path(F.col("items"), tax, order)).alias("at", "p")).select("items", "cnt", "at", F.col("p.key").alias("node_key"), F.col("p.leaf").alias("leaf"))
-    counts = walked.groupBy("node_key").agg(F.sum("cnt").alias("cnt"), (F.min("at") + 1).alias("depth"))
+    walked = sets.select("items", "cnt", F.posexplode(cuts.path(F.col("items"), tax, order)).alias("at", "p")).select("items", "cnt", "at", F.col("p.id").alias("node_key"), F.col("p.leaf").alias("leaf"))
+    counts = walked.groupBy("node_key", (F.col("at") + 1).alias("depth")).agg(F.sum("cnt").alias("cnt"))
     counts = stored(counts)
     end = F.coalesce(F.min(F.when(~F.col("leaf") & (F.col("total") < theta), F.col("at"))), F.lit(1 << 30))
     ends = walked.join(counts.select("node_key", F.col("cnt").alias("total")), "node_key").groupBy("items").agg(end.alias("end"))
@@ -43,7 +48,7 @@ def rounds(sets: DataFrame, tax: Taxonomy, theta: float = 0.0, order: str = "coa
     while True:
         depth += 1
         split = cuts.next_split(F.col("cut"), tax, order)
-        walked = stored(front.select(cuts.child_cut(F.col("cut"), split, F.col("items"), tax).alias("cut"), "items", "cnt").withColumn("node_key", cuts.node_key(F.col("cut"))))
+        walked = stored(front.select(cuts.child_cut(F.col("cut"), split, F.col("items"), tax).alias("cut"), "items", "cnt").withColumn("node_key", cuts.node_id(F.col("cut"))))
         counts = walked.groupBy("node_key").agg(F.sum("cnt").alias("cnt"), F.first(cuts.is_leaf(F.col("cut"))).alias("leaf"))
         level = stored(counts.withColumn("depth", F.lit(depth)))
         out = level if out is None else out.unionByName(level)
@@ -53,11 +58,6 @@ def rounds(sets: DataFrame, tax: Taxonomy, theta: float = 0.0, order: str = "coa
             return out.select("node_key", "depth", "cnt")
 
 
-def sampled_sets_are_worth_it(n_records: int, n_sets: int) -> bool:
-    """Grouping equal sets pays when it removes a tenth of the rows or more."""
-    return n_sets <= 0.9 * max(1, n_records)
-
-
 def expected_phantoms(fan_out: int, c1: float) -> float:
     """Empty children admitted per expansion, whatever the budget."""
     return (2**fan_out - 1) * math.exp(-math.sqrt(2) * c1) / 2

@@ -27,9 +27,11 @@ class View:
 
 VIEWS = {v.name: v for v in (
     View("basket_type", (3, 6, 2)), View("basket_brand", (5, 4, 10)), View("basket_name", (4, 8, 10)), View("basket_part", (10,)), View("basket_supplier", (10,)),
-    View("customer_brand", (5,)), View("userday_type", (5, 2)), View("userday_bucket", (10, 5)), View("doc_word", (10,)),
+    View("customer_brand", (5,)), View("customer_type", (3,)), View("user_type", (5,)), View("userday_type", (5, 2)), View("userday_bucket", (10, 5)), View("doc_word", (10,)),
 )}
 BUCKETS = 1024
+#: The public list of event types. A list read off the events would tell which of them occur.
+EVENT_TYPES = ("click", "error", "purchase", "signup", "view")
 
 
 def pairs(spark: SparkSession, sf_dir: str, view: str) -> DataFrame:
@@ -43,10 +45,12 @@ def pairs(spark: SparkSession, sf_dir: str, view: str) -> DataFrame:
         return line().select(rid, F.col("l_partkey").cast("string").alias("item"))
     if view == "basket_supplier":
         return line().select(rid, F.col("l_suppkey").cast("string").alias("item"))
-    if view == "customer_brand":
-        part = table(spark, sf_dir, "part").select("p_partkey", F.col("p_brand").alias("item"))
+    if view in ("customer_brand", "customer_type"):
+        part = table(spark, sf_dir, "part").select("p_partkey", F.col("p_brand" if view == "customer_brand" else "p_type").alias("item"))
         orders = table(spark, sf_dir, "orders").select("o_orderkey", F.col("o_custkey").cast("string").alias("rid"))
         return line().select("l_orderkey", "l_partkey").join(orders, F.col("l_orderkey") == F.col("o_orderkey")).join(part, F.col("l_partkey") == F.col("p_partkey")).select("rid", "item")
+    if view == "user_type":
+        return table(spark, sf_dir, "events").select(F.col("user_id").cast("string").alias("rid"), F.col("event_type").alias("item"))
     if view in ("userday_type", "userday_bucket"):
         day = F.concat_ws(":", F.col("user_id").cast("string"), F.date_format("ts", "yyyy-MM-dd")).alias("rid")
         k = (F.get_json_object("props", "$.k").cast("int") / 10).cast("int")
@@ -65,7 +69,7 @@ def word_bucket(word: Column, buckets: int = BUCKETS) -> Column:
 
 def universe(spark: SparkSession, sf_dir: str, view: str) -> DataFrame:
     """One row an item, from dimension tables or fixed lists only."""
-    if view == "basket_type":
+    if view in ("basket_type", "customer_type"):
         return table(spark, sf_dir, "part").select(F.col("p_type").alias("item")).distinct()
     if view in ("basket_brand", "customer_brand"):
         return table(spark, sf_dir, "part").select(F.col("p_brand").alias("item")).distinct()
@@ -75,11 +79,10 @@ def universe(spark: SparkSession, sf_dir: str, view: str) -> DataFrame:
         return table(spark, sf_dir, "part").select(F.col("p_partkey").cast("string").alias("item")).distinct()
     if view == "basket_supplier":
         return table(spark, sf_dir, "supplier").select(F.col("s_suppkey").cast("string").alias("item")).distinct()
-    if view == "userday_type":
-        return table(spark, sf_dir, "events").select(F.col("event_type").alias("item")).distinct()
+    if view in ("userday_type", "user_type"):
+        return spark.createDataFrame([(x,) for x in EVENT_TYPES], "item string")
     if view == "userday_bucket":
-        types = table(spark, sf_dir, "events").select("event_type").distinct()
-        return types.select(F.explode(F.transform(F.sequence(F.lit(0), F.lit(9)), lambda k: F.concat_ws(":", "event_type", k.cast("string")))).alias("item"))
+        return spark.createDataFrame([(f"{x}:{k}",) for x in EVENT_TYPES for k in range(10)], "item string")
     if view == "doc_word":
         return spark.range(BUCKETS).select(F.col("id").cast("string").alias("item"))
     raise ValueError(f"no such view: {view}")
@@ -90,22 +93,21 @@ def item_index(spark: SparkSession, sf_dir: str, view: str) -> DataFrame:
     return index_items(universe(spark, sf_dir, view), "item", F.col("item").cast("long") if numeric else None)
 
 
-def from_pairs(owned: DataFrame, index: DataFrame, unknown: str = "drop", small: bool = True) -> DataFrame:
-    """rid, items (sorted, distinct, not empty). Null items are ignored, null ids refused; an item outside the universe is dropped, refused (``error``), or takes the index after the last (``other``)."""
+def from_pairs(owned: DataFrame, index: DataFrame, unknown: str = "drop") -> DataFrame:
+    """rid, items (sorted, distinct, not empty). An index of up to MOST_BROADCAST_ITEMS items is broadcast, a larger one joined by shuffle. Null items are ignored, null ids refused; an item outside the universe is dropped, refused (``error``), or takes the index after the last (``other``)."""
     clean = owned.where("item IS NOT NULL").withColumn("rid", F.coalesce("rid", F.raise_error(F.lit("a record without an id"))))
-    if small and unknown != "other" and unknown != "error":
-        known = clean.join(F.broadcast(index), "item")
-    elif unknown == "drop":
+    n_items = index.count()
+    index = F.broadcast(index) if n_items <= MOST_BROADCAST_ITEMS else index
+    if unknown == "drop":
         known = clean.join(index, "item")
     else:
-        instead = F.raise_error(F.lit("an item outside the universe")) if unknown == "error" else F.lit(index.count())
+        instead = F.raise_error(F.lit("an item outside the universe")) if unknown == "error" else F.lit(n_items)
         known = clean.join(index, "item", "left").withColumn("idx", F.coalesce("idx", instead.cast("int")))
     return known.groupBy("rid").agg(F.array_sort(F.collect_set(F.col("idx").cast("int"))).alias("items"))
 
 
 def records(spark: SparkSession, sf_dir: str, view: str) -> DataFrame:
-    index = item_index(spark, sf_dir, view)
-    return from_pairs(pairs(spark, sf_dir, view), index, small=index.count() <= MOST_BROADCAST_ITEMS)
+    return from_pairs(pairs(spark, sf_dir, view), item_index(spark, sf_dir, view))
 
 
 def taxonomy_of(spark: SparkSession, sf_dir: str, view: str, fan_out: int) -> Taxonomy:
@@ -119,13 +121,10 @@ def bound_contributions(rows: DataFrame, most: int) -> DataFrame:
 
 
 def step_by_hash(rid: Column, updates: int) -> Column:
-    """Bucket of md5(rid) among 90: 40 of them are step 0, each further one a step, those beyond ``updates`` null."""
-    bucket = F.pmod(F.conv(F.substring(F.md5(rid), 1, 8), 16, 10).cast("long"), F.lit(90)).cast("int")
-    return F.when(bucket < 40, 0).when(bucket - 39 <= updates, bucket - 39)
-
+    """Bucket of md5(rid) among 90: 40 of them are step 0, the others are dealt over steps 1 to ``updates``, so every record has a step.
 
-def step_of_all(rid: Column, updates: int) -> Column:
-    """The same buckets, with those of the updates dealt over steps 1 to ``updates`` in turn: every record has a step."""
+    With 50 updates an update holds a fortieth of the initial load, as in the published experiments; with fewer it holds more.
+    """
     bucket = F.pmod(F.conv(F.substring(F.md5(rid), 1, 8), 16, 10).cast("long"), F.lit(90)).cast("int")
     return F.when(bucket < 40, 0).otherwise(1 + F.pmod(bucket - 40, F.lit(updates)) if updates else F.lit(0))
 
@@ -145,9 +144,31 @@ def group_sets(rows: DataFrame) -> DataFrame:
     return rows.where("step IS NOT NULL AND size(items) > 0").groupBy("step", "items").agg(F.count(F.lit(1)).alias("cnt"))
 
 
-def batches(spark: SparkSession, sf_dir: str, view: str, updates: int, whole: bool = False) -> DataFrame:
-    """Grouped sets of a view with hash steps; ``whole``: all records, none beyond the last step."""
-    return group_sets(records(spark, sf_dir, view).withColumn("step", (step_of_all if whole else step_by_hash)(F.col("rid"), updates)))
+def batches(spark: SparkSession, sf_dir: str, view: str, updates: int) -> DataFrame:
+    """Grouped sets of all records of a view with hash steps."""
+    return group_sets(records(spark, sf_dir, view).withColumn("step", step_by_hash(F.col("rid"), updates)))
+
+
+def growing_customers(spark: SparkSession, sf_dir: str, updates: int) -> DataFrame:
+    """step, items, cnt: customers that grow. The items a customer buys in a step are a record of that step; orders before 1998 are
+    step 0, later months are dealt in order over the updates (the last one takes what is beyond)."""
+    part = table(spark, sf_dir, "part").select("p_partkey", F.col("p_brand").alias("item"))
+    month = step_by_month(F.col("o_orderdate"))
+    most = 44
+    step = F.when(month == 0, 0).otherwise(F.least(F.floor((month - 1) * updates / F.lit(most)).cast("int") + 1, F.lit(updates)))
+    orders = table(spark, sf_dir, "orders").select("o_orderkey", F.concat_ws("@", F.col("o_custkey").cast("string"), step.cast("string")).alias("rid"))
+    line = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey")
+    owned = line.join(orders, F.col("l_orderkey") == F.col("o_orderkey")).join(part, F.col("l_partkey") == F.col("p_partkey")).select("rid", "item")
+    rows = from_pairs(owned, item_index(spark, sf_dir, "customer_brand"))
+    return group_sets(rows.withColumn("step", F.substring_index("rid", "@", -1).cast("int")))
+
+
+def daily_sets(events: DataFrame) -> DataFrame:
+    """step, items, cnt of events (user_id, ts, event_type): a user's day is a record, its step as in step_by_day."""
+    day = F.concat_ws(":", F.col("user_id").cast("string"), F.date_format("ts", "yyyy-MM-dd")).alias("rid")
+    place = F.array_position(F.array(*[F.lit(x) for x in EVENT_TYPES]), F.col("event_type"))
+    rows = events.select(day, (place - 1).cast("int").alias("x")).where("x >= 0").groupBy("rid").agg(F.array_sort(F.collect_set("x")).alias("items"))
+    return group_sets(rows.withColumn("step", step_by_day(F.col("rid"))))
 
 
 def all_sets(spark: SparkSession, sf_dir: str, view: str) -> DataFrame:
