@@ -6,6 +6,7 @@ Every operator reads only the columns it needs, so extra columns (and clashing n
 from __future__ import annotations
 
 import gc
+import time
 from collections.abc import Iterator
 
 import numpy as np
@@ -27,17 +28,23 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def stored(df: DataFrame, spark: SparkSession) -> DataFrame:
-    """Write a table to shared storage and read it back: lineage ends there, and a lost executor costs nothing."""
+def stored_at(df: DataFrame, spark: SparkSession) -> tuple[DataFrame, str]:
+    """Write a table to shared storage and read it back: lineage ends there, and a lost executor costs nothing. Also its folder."""
     path = shared_dir(spark)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return spark.read.schema(df.schema).parquet(path), path
+
+
+def stored(df: DataFrame, spark: SparkSession) -> DataFrame:
+    return stored_at(df, spark)[0]
 
 
 def drop_unread(spark: SparkSession) -> None:
     """Let Spark's cleaner delete the shuffle files of plans that nothing refers to any more; else they stay until the driver happens to collect its garbage."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+    for _ in range(2):  # what the first turn lets go of holds more
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
+        time.sleep(0.3)
 
 
 # -- hashing ---------------------------------------------------------------------------------------

@@ -31,7 +31,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dpset.llm.common import arrow, blocks, drop_unread, mix, signed, slices, small_batches, span_hashes, stored, texts_of
+from dpset.llm.common import arrow, blocks, drop_unread, mix, signed, slices, small_batches, span_hashes, stored, stored_at, texts_of
+from dpset.operators.storage import removed
 
 WINDOW, LEVELS, LONGEST, ROUNDS = 50, 7, 24, 12
 _SEQUENCES = "rid long, doc_id long, names array<long>, checks array<int>, starts array<int>, sizes array<int>, fresh array<boolean>, gone array<int>"
@@ -279,8 +280,11 @@ def told(sequences: DataFrame, spark: SparkSession) -> DataFrame:
 def shared_symbols(spark: SparkSession, rows: DataFrame, rounds: int = ROUNDS) -> DataFrame:
     """doc_id, t1, t2, live (tokens that several documents hold), gone (bounds of the runs of words that shared symbols settle)."""
     tokens = rows.mapInArrow(_parse, "doc_id long, t1 long, t2 long, names array<long>, checks array<int>, starts array<int>, sizes array<int>")
-    base = stored(tokens.withColumn("rid", F.monotonically_increasing_id()), spark)
+    base, folder = stored_at(tokens.withColumn("rid", F.monotonically_increasing_id()), spark)
     first = shared_tokens(spark, base)
+    # Repeated rows are one here.
+    one = stored(base.groupBy("doc_id", "t1", "t2").agg(F.min("rid").alias("rid")), spark)
+    removed(spark, folder)
     drop_unread(spark)
     sequences = stored(first.mapInArrow(_first_round, _SEQUENCES), spark)
     settled = []
@@ -297,8 +301,6 @@ def shared_symbols(spark: SparkSession, rows: DataFrame, rounds: int = ROUNDS) -
     for more in settled:
         gone = gone.unionByName(more)
     live = first.select("rid", F.transform("x", lambda x: x["name"]).alias("live"))
-    # Repeated rows are one here.
-    one = base.groupBy("doc_id", "t1", "t2").agg(F.min("rid").alias("rid"))
     out = stored(one.join(live, "rid").join(gone, "rid", "left").select("doc_id", "t1", "t2", "live", "gone"), spark)
     drop_unread(spark)
     return out
