@@ -9,6 +9,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+from pyspark import SparkContext
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -128,6 +129,27 @@ def path_cuts(items: Column, tax: Taxonomy, order: str = "coarse_first", seed: s
     return F.flatten(F.array(*[part(k) for k in range(tax.height, 0, -1)]))
 
 
+_MADE: dict[tuple, Column] = {}
+
+
+def once_made(key: tuple, make: Callable[[], Column]) -> Column:
+    """Large expressions over column names are built once a context: a series uses them at every step."""
+    key = (id(SparkContext._active_spark_context), *key)
+    if key not in _MADE:
+        _MADE[key] = make()
+    return _MADE[key]
+
+
+def path_of_items(tax: Taxonomy, order: str, seed: str) -> Column:
+    """The path of the column ``items``."""
+    return once_made(("path", tax, order, seed), lambda: path(F.col("items"), tax, order, seed))
+
+
+def cut_of_items(tax: Taxonomy, order: str, seed: str) -> Column:
+    """The cut at place ``at`` of the path of the column ``items``."""
+    return once_made(("cut", tax, order, seed), lambda: cut_at(F.col("items"), F.col("at"), tax, order, seed))
+
+
 def path(items: Column, tax: Taxonomy, order: str = "coarse_first", seed: str = "dpset") -> Column:
     """Array of (id, parent, n_internal, leaf, eps, rest) below the root, for a budget of 1 per step.
 

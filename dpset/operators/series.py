@@ -32,8 +32,6 @@ NODES = (
     "first_step int, last_step int, visits int, sum_inv_alpha double, psum double, nc double, alpha double, theta double, phantom boolean"
 )
 HELD = "node_key string, depth int, items array<int>, cnt bigint, since int"
-#: Judged nodes up to which their classes are broadcast to the path rows (under 100 bytes a row); beyond it the join is shuffled, its hot keys split at run time.
-MOST_BROADCAST_NODES = 1_000_000
 
 
 def names(ddl: str) -> list[str]:
@@ -88,15 +86,15 @@ class Series:
         step = 0
         while step <= self.cfg.updates and exists(self.spark, f"{self.folder}/committed-{step}"):
             self.bound.admit(step)
-            self._take(step)
+            self._take(step, read_state(self.spark, self._path(step)))
             step += 1
 
     def _path(self, step: int) -> str:
         return f"{self.folder}/step-{step}"
 
-    def _take(self, step: int) -> None:
+    def _take(self, step: int, state: State) -> None:
         """Make a committed step the present one."""
-        self.state = read_state(self.spark, self._path(step))
+        self.state = state
         self.spent[step] = self.budgets[step]
         nodes = self.state.nodes
         self.counts[step] = nodes.where(F.col("leaf") & (F.col("last_step") == step)).select(F.lit(step).alias("step"), "node_key", "cut", "nc", "alpha")
@@ -112,13 +110,13 @@ class Series:
         if exists(self.spark, path):  # begun by a driver that was lost; the same noise is drawn again
             removed(self.spark, path)
         if step == 0 and self.initial is not None:
-            adopt(self.spark, self.initial(self.spark, batch, self.tax, self.cfg, self.budgets[0]), batch, self.budgets[0], self.tax, self.cfg, path)
+            state = adopt(self.spark, self.initial(self.spark, batch, self.tax, self.cfg, self.budgets[0]), batch, self.budgets[0], self.tax, self.cfg, path)
         else:
-            run_step(self.spark, self.state, batch, step, self.budgets[step], self.tax, self.cfg, path)
+            state = run_step(self.spark, self.state, batch, step, self.budgets[step], self.tax, self.cfg, path)
         fs, where = file_system(self.spark, f"{self.folder}/committed-{step}")
         fs.create(where).close()
         self.bound.admit(step)
-        self._take(step)
+        self._take(step, state)
         return self.releases[step]
 
     def delete(self, step: int, batch: DataFrame) -> None:
@@ -193,7 +191,7 @@ def expand_copies(release: DataFrame) -> DataFrame:
 
 
 def read_state(spark: SparkSession, path: str) -> State:
-    parts = spark.read.parquet(*[f"{path}/{p}" for p in _parts(spark, path)])
+    parts = spark.read.schema(f"kind string, {NODES}, items array<int>, cnt bigint, since int").parquet(*[f"{path}/{p}" for p in _parts(spark, path)])
     return State(parts.where("kind = 'node'").select(names(NODES)), parts.where("kind = 'held'").select("node_key", "depth", "items", "cnt", "since"))
 
 
@@ -229,7 +227,7 @@ def _noisy(rows: DataFrame, step: int, eps: float, cfg: ReleaseConfig) -> DataFr
 
 def walk(sets: DataFrame, tax: Taxonomy, cfg: ReleaseConfig) -> DataFrame:
     """sets (node_key, depth, items, cnt, since) with the rows of their paths from ``depth`` on: at, id, parent, n_internal, leaf, eps, rest."""
-    out = sets.select("node_key", "depth", "items", "cnt", "since", F.posexplode(cuts.path(F.col("items"), tax, cfg.order, cfg.secret)).alias("at", "p"))
+    out = sets.select("node_key", "depth", "items", "cnt", "since", F.posexplode(cuts.path_of_items(tax, cfg.order, cfg.secret)).alias("at", "p"))
     return out.where("at >= depth").select("node_key", "depth", "items", "cnt", "since", "at", "p.*")
 
 
@@ -262,18 +260,18 @@ def run_step(spark: SparkSession, state: State, batch: DataFrame, step: int, eps
     # Used several times in this step; keyed noise makes a recomputed partition equal to the lost one.
     rows = _noisy(_met(count_nodes(walked), nodes, cfg), step, eps, cfg).persist(StorageLevel.MEMORY_AND_DISK)
     status = rows.select(F.col("node_key").alias("id"), F.col("status").alias("found"), (F.col("nc") >= F.col("theta")).alias("passes"), F.col("old_status").isNotNull().alias("is_known"))
-    small = rows.count() <= MOST_BROADCAST_NODES
 
     # Sets enter at the root or at an established node; sets at a node that hasn't ripened wait on.
     if held is not None:
         ripe = rows.where("status = 'established'").select(F.col("node_key").alias("ripe_key"))
         walked = walked.where(F.col("node_key") == root).unionByName(walked.where(F.col("node_key") != root).join(ripe, F.col("node_key") == F.col("ripe_key"), "left_semi"))
-    judged = walked.join(F.broadcast(status) if small else status, "id")
+    # Adaptive execution broadcasts the classes if their measured size allows it; else it splits the hot nodes near the root.
+    judged = walked.join(status, "id")
     # A set reaches the nodes down to its first one that is not established (a leaf at the latest).
     own = Window.partitionBy("items", "node_key", "depth")
     judged = judged.withColumn("end", F.min(F.when(F.col("found") != "established", F.col("at"))).over(own)).where("at <= end").persist(StorageLevel.MEMORY_AND_DISK)
     reached = judged.groupBy(F.col("id").alias("node_key")).agg(F.first("items").alias("items"), F.first("at").alias("at"))
-    cut = F.coalesce("old_cut", cuts.cut_at(F.col("items"), F.col("at"), tax, cfg.order, cfg.secret))
+    cut = F.coalesce("old_cut", cuts.cut_of_items(tax, cfg.order, cfg.secret))
     # A node that was known is reached: its ancestors are established and stay so.
     visited = rows.join(reached, "node_key", "left").where("old_status IS NOT NULL OR items IS NOT NULL")
     if cfg.mode == "strict":

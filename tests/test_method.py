@@ -149,7 +149,7 @@ def test_phantom_samplers_agree(spark):
     from dpset.operators.phantoms import absent_children
 
     tax = Taxonomy(8, 8)
-    parents = spark.createDataFrame([(f"p{i}", [tax.root], 0, 1, 0.5) for i in range(300)], "node_key string, cut array<bigint>, depth int, n_internal bigint, rest double")
+    parents = spark.createDataFrame([(f"p{i}", [tax.root], 0, 1, 0.5, False) for i in range(300)], "node_key string, cut array<bigint>, depth int, n_internal bigint, rest double, was boolean")
     none = spark.createDataFrame([], "node_key string")
     sparse = absent_children(parents, none, 0, 1.0, tax, ReleaseConfig(eps=1, phantoms="binomial", c2=2.0)).agg(F.count(F.lit(1)).alias("n"), F.avg(F.col("nc") - F.col("theta")).alias("over")).first()
     expected = 255 * math.exp(-math.sqrt(2) * 2) / 2
