@@ -23,7 +23,7 @@ document (or in rows of the same id) stay; an empty table gives an empty result;
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -257,36 +257,43 @@ def named(occurs: DataFrame, checked: bool) -> DataFrame:
     return names.select("name", F.when(F.col("one"), F.col("least")).alias("owner") if checked else F.lit(None).cast("long").alias("owner"))
 
 
-def shared_tokens(spark: SparkSession, base: DataFrame) -> DataFrame:
+def shared_tokens(base: DataFrame, keep: Callable[[DataFrame], DataFrame]) -> DataFrame:
     """rid, doc_id, x: the tokens and whole documents that several documents hold, by place. Tokens settle nothing (but long runs of one word), so their fingerprints wait for their pairs."""
     columns = {"names": "name", "checks": "check", "starts": "start", "sizes": "size"}
     occurs = base.select("rid", "doc_id", F.explode(F.arrays_zip(*columns)).alias("x")).select("rid", "doc_id", *[F.col(f"x.{k}").alias(v) for k, v in columns.items()])
     short = occurs.where(F.abs("size") < WINDOW)
     long = occurs.where(F.abs("size") >= WINDOW)
     # A hot name's rows meet one row of the table: adaptive execution splits them.
-    found = short.join(stored(named(short, False), spark), "name").unionByName(long.join(stored(named(long, True), spark), "name"))
+    found = short.join(keep(named(short, False)), "name").unionByName(long.join(keep(named(long, True)), "name"))
     entry = F.struct("start", "size", "name", "check", F.coalesce(F.col("owner") < F.col("doc_id"), F.lit(False)).alias("owned"))
-    return stored(found.groupBy("rid", "doc_id").agg(F.collect_list(entry).alias("x")), spark)  # at most one entry for each token of the document
+    return keep(found.groupBy("rid", "doc_id").agg(F.collect_list(entry).alias("x")))  # at most one entry for each token of the document
 
 
-def told(sequences: DataFrame, spark: SparkSession) -> DataFrame:
+def told(sequences: DataFrame, keep: Callable[[DataFrame], DataFrame]) -> DataFrame:
     """Where the new symbols of a round that are shared stand: rid, live, owned (those of a smaller document)."""
     new = F.filter(F.arrays_zip("names", "checks", "fresh"), lambda x: x["fresh"])
     occurs = sequences.select("rid", "doc_id", F.explode(new).alias("x")).select("rid", "doc_id", F.col("x.names").alias("name"), F.col("x.checks").alias("check"))
-    found = occurs.join(stored(named(occurs, True), spark), "name")
+    found = occurs.join(keep(named(occurs, True)), "name")
     return found.groupBy("rid").agg(F.collect_set("name").alias("live"), F.collect_set(F.when(F.col("owner") < F.col("doc_id"), F.col("name"))).alias("owned"))
 
 
 def shared_symbols(spark: SparkSession, rows: DataFrame, rounds: int = ROUNDS) -> DataFrame:
     """doc_id, t1, t2, live (tokens that several documents hold), gone (bounds of the runs of words that shared symbols settle)."""
     tokens = rows.mapInArrow(_parse, "doc_id long, t1 long, t2 long, names array<long>, checks array<int>, starts array<int>, sizes array<int>")
+    folders = []
+
+    def keep(df: DataFrame) -> DataFrame:
+        df, folder = stored_at(df, spark)
+        folders.append(folder)
+        return df
+
     base, folder = stored_at(tokens.withColumn("rid", F.monotonically_increasing_id()), spark)
-    first = shared_tokens(spark, base)
+    first = shared_tokens(base, keep)
     # Repeated rows are one here.
-    one = stored(base.groupBy("doc_id", "t1", "t2").agg(F.min("rid").alias("rid")), spark)
+    one = keep(base.groupBy("doc_id", "t1", "t2").agg(F.min("rid").alias("rid")))
     removed(spark, folder)
     drop_unread(spark)
-    sequences = stored(first.mapInArrow(_first_round, _SEQUENCES), spark)
+    sequences = keep(first.mapInArrow(_first_round, _SEQUENCES))
     settled = []
     for number in range(1, rounds + 1):
         # Rows without a new pair are finished; the others go into the next round.
@@ -295,13 +302,15 @@ def shared_symbols(spark: SparkSession, rows: DataFrame, rounds: int = ROUNDS) -
         sequences = sequences.where(going)
         if number == rounds or sequences.isEmpty():
             break
-        met = sequences.join(told(sequences, spark), "rid", "left")
-        sequences = stored(met.mapInArrow(lambda b, k=number: _next_round(b, k), _SEQUENCES), spark)
+        met = sequences.join(told(sequences, keep), "rid", "left")
+        sequences = keep(met.mapInArrow(lambda b, k=number: _next_round(b, k), _SEQUENCES))
     gone = sequences.where(F.size("gone") > 0).select("rid", "gone")
     for more in settled:
         gone = gone.unionByName(more)
     live = first.select("rid", F.transform("x", lambda x: x["name"]).alias("live"))
     out = stored(one.join(live, "rid").join(gone, "rid", "left").select("doc_id", "t1", "t2", "live", "gone"), spark)
+    for folder in folders:  # all that is asked of the rounds is in the result
+        removed(spark, folder)
     drop_unread(spark)
     return out
 

@@ -51,14 +51,26 @@ def test_substring_dedup_equals_brute_force(spark):
     assert sorted(map(tuple, substring.remove_repeats(spark, docs).collect())) == sorted(want)
 
 
-def test_equal_windows_see_equal_symbols():
+def test_equal_windows_see_equal_tokens():
     for letters in (1, 2, 3, 40):
         for block in blocks([(t or "").encode() for _, t in planted(3, letters)]):
             words, _, _, first = block.words()
-            _, _, anchor, h1, h2 = substring.anchors(words, first)
+            at, _, name, _, low, high = substring.seen_tokens(words, first)
             seen = {}
-            for key, a in zip(zip(h1.tolist(), h2.tolist(), strict=True), anchor.tolist(), strict=True):
-                assert seen.setdefault(key, a) == a
+            for i, a, b in zip(at.tolist(), low.tolist(), high.tolist(), strict=True):
+                assert seen.setdefault(words[i : i + 50].tobytes(), name[a:b].tobytes()) == name[a:b].tobytes()
+
+
+def test_substring_dedup_with_repeated_ids_and_long_texts(spark):
+    rng = random.Random(1)
+    words = [" ".join(str(rng.randrange(50)) for _ in range(60)) for _ in range(3)]
+    rows = [(1, words[0]), (2, words[0]), (2, words[1]), (None, words[0]), (3, words[1] + " " + words[2]), (3, None), (4, words[2])]
+    got = sorted(((r["doc_id"] or 0, r["n_words"], r["n_removed"]) for r in substring.remove_repeats(spark, spark.createDataFrame(rows, DOC)).collect()))
+    assert got == [(0, 60, 0), (1, 60, 0), (2, 60, 0), (2, 60, 60), (3, 0, 0), (3, 120, 60), (4, 60, 60)]
+    long = [str(rng.randrange(100_000)) for _ in range(400_000)]
+    rows = [(5, " ".join(long)), (6, " ".join(long[1000:2000])), (7, " ".join(["new"] * 3 + long[200_000:399_000]))]
+    got = {r["doc_id"]: r["n_removed"] for r in substring.remove_repeats(spark, spark.createDataFrame(rows, DOC)).collect()}
+    assert got == {5: 0, 6: 1000, 7: 199_000}
 
 
 @pytest.mark.parametrize("hot", [2048, 3])
@@ -202,17 +214,26 @@ def test_top_k_with_ties_nulls_and_other_lengths(spark):
     assert got == want
 
 
-def test_search_reads_few_exact_vectors():
+def test_top_k_of_extreme_and_empty_vectors(spark):
+    rows = [(0, [1e8] * 6), (1, [-1e8] * 6), (2, [1e15, 1.0, 1.0, 1.0, 1.0, 1.0]), (3, [1e300] * 6), (4, [0.5] * 6), (50, []), (51, []), (52, [])]
+    rows += [(100 + i, [0.25] * 6) for i in range(30)]
+    got = [tuple(r) for r in vafile.top_k(spark, spark.createDataFrame(rows, "vec_id long, embedding array<double>").withColumn("x", F.lit(0)), F.col("vec_id") % 50 == 0).orderBy("query_id", "rank").collect()]
+    whole = {i: [int(x) * 256 if abs(x) > 2**53 else int(np.floor(256 * x)) for x in v] for i, v in rows}
+    want = []
+    for q in sorted(i for i in whole if i % 50 == 0):
+        scored = sorted((-sum(x * y for x, y in zip(whole[q], v, strict=True)), i) for i, v in whole.items() if i != q and len(v) == len(whole[q]))[:5]
+        want += [(q, r, i, max(-(2**63), min(2**63 - 1, -s))) for r, (s, i) in enumerate(scored, 1)]
+    assert got == want
+
+
+def test_bounds_hold_the_scores():
     rng = np.random.default_rng(1)
     exact = np.floor(256 * rng.normal(0, 0.12, (2000, 32)))
-    low, high = exact.min(axis=0), exact.max(axis=0)
-    edges = low + (high - low + 1) * np.arange(17)[:, None] / 16
-    cells = ((exact - low) * 16 / (high - low + 1)).astype(np.uint8)
-    lower, upper = vafile.bounds(exact[:5], cells, edges)
+    cells, low, width = vafile.approximation(exact)
+    lower, upper = vafile.bounds(exact[:5], cells, low, width)
     true = exact[:5] @ exact.T
-    assert (lower <= true + 1e-6).all() and (true <= upper + 1e-6).all()
-    _, read = vafile.search_block(np.arange(5), exact[:5], np.arange(2000), cells, edges, exact, 5)
-    assert read < 5 * 2000 / 2
+    assert (lower <= true).all() and (true <= upper).all()
+    assert (upper - lower).mean() < 0.1 * (true.max() - true.min())
 
 
 def test_mixing_targets_and_ties(spark):
@@ -227,7 +248,8 @@ def test_mixing_targets_and_ties(spark):
     again = mixing.mix_sources(spark, docs.repartition(5)).toPandas()
     key = ["doc_id", "size", "taken"]
     assert sorted(map(tuple, again[key].values)) == sorted(map(tuple, out[key].values))
-    assert mixing.weigh([("a", 100), ("b", 1), (None, 0)]) == {"a": pytest.approx(149.5), "b": 2.0, None: 0.0}
+    sizes = spark.createDataFrame([("a", 100), ("b", 1), (None, 0)], "source string, source_size long")
+    assert {r["source"]: r["target"] for r in mixing.weigh(sizes).collect()} == {"a": 149.5, "b": 2.0, None: 0.0}
 
 
 def test_nested_thresholds(spark):
@@ -274,17 +296,32 @@ def test_decontamination_equals_brute_force(spark):
     assert {(r["doc_id"], r["item_id"]) for r in out.collect()} == brute_contaminated(docs, items)
 
 
-def test_index_blocks_hold_all_bits_and_guarantee_the_radius(spark):
+def test_the_index_holds_all_within_the_radius(spark):
     rng = random.Random(2)
     rows = []
-    for _ in range(200):
-        a = rng.getrandbits(63)
-        b = a
+    for i in range(200):
+        a = b = rng.getrandbits(63)
         for bit in rng.sample(range(63), decontam.RADIUS):
             b ^= 1 << bit
-        rows.append((a, b))
-    df = spark.createDataFrame(rows, "a long, b long").select(decontam.index_blocks("a").alias("x"), decontam.index_blocks("b").alias("y"))
-    assert df.where(~F.arrays_overlap("x", "y")).count() == 0
+        rows.append((i, a, b))
+    df = spark.createDataFrame(rows, "i long, print long, item_print long")
+    items = df.select(F.col("i").alias("item_id"), F.lit(9).alias("n_words"), "item_print")
+    found = decontam.near_windows(spark, df.select("i", F.lit(9).alias("n_words"), "print"), items).where("i = item_id")
+    assert found.select("i").distinct().count() == found.count() == 200
+
+
+def test_held_out_quality_labels_are_never_read(spark):
+    docs, labels = table(spark, "/root/testdata/sf0.001", "documents"), table(spark, "/root/testdata/sf0.001", "labels")
+    held = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 3 == 1
+    flipped = labels.withColumn("quality", F.when(held, 1 - F.col("quality")).otherwise(F.col("quality")))
+    one, two = (quality.quality_scores(spark, docs, x).toPandas().sort_values("doc_id") for x in (labels, flipped))
+    assert np.allclose(one["score"], two["score"])
+
+
+def test_negative_conversation_ids_keep_both_sides(spark):
+    rows = [(i, 0, "user", str(i)) for i in (-2, -1, 0, 1)]
+    out = {r["pair_id"]: r for r in chat.format_pairs(chat.neighbour_pairs(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string"))).collect()}
+    assert set(out) == {-1, 0} and "-2" in out[-1]["chosen"] and "-1" in out[-1]["rejected"] and "1" in out[0]["rejected"]
 
 
 def test_empty_tables(spark):
