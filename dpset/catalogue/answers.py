@@ -65,9 +65,9 @@ query("top_itemsets", f"{_T} SELECT s AS items, cnt FROM t ORDER BY cnt DESC, s
 
 _ERRORS = f"""{_STRICT}, {_Q}, t AS (SELECT items, sum(cnt)::BIGINT AS cnt FROM b GROUP BY items),
 r AS (SELECT list_transform(string_split(s, ','), lambda x: x::INTEGER) AS items, copies FROM rel WHERE step = {UPDATES}),
-a1 AS (SELECT qid, coalesce(sum(cnt) FILTER ({ALL_OF}), 0)::DOUBLE AS truth FROM q, t GROUP BY qid),
-a2 AS (SELECT q.qid, coalesce(sum(copies) FILTER ({ALL_OF.replace('t.items', 'r.items')}), 0)::DOUBLE AS noisy FROM q LEFT JOIN r ON true GROUP BY q.qid)
-SELECT qid, truth, noisy, round(abs(noisy - truth) / greatest(truth, 0.001 * (SELECT sum(cnt) FROM t)), 6) AS error FROM a1 JOIN a2 USING (qid)"""
+own AS (SELECT qid, coalesce(sum(cnt) FILTER ({ALL_OF}), 0)::DOUBLE AS truth FROM q, t GROUP BY qid),
+public AS (SELECT q.qid, coalesce(sum(copies) FILTER ({ALL_OF.replace('t.items', 'r.items')}), 0)::DOUBLE AS noisy FROM q LEFT JOIN r ON true GROUP BY q.qid)
+SELECT qid, truth, noisy, round(abs(noisy - truth) / greatest(truth, 0.001 * (SELECT sum(cnt) FROM t)), 6) AS error FROM own JOIN public USING (qid)"""
 
 
 @query("relative_error", _ERRORS)

@@ -53,12 +53,12 @@ v AS (SELECT method, policy, eps, s, CASE method
     ELSE sum(CASE WHEN over THEN greatest(round(n + noise), 0) END) END AS copies FROM f JOIN run USING (method, policy, eps, i) GROUP BY 1, 2, 3, 4),
 rel AS (SELECT method, policy, eps, items, copies::BIGINT AS copies FROM v JOIN c USING (s) WHERE copies >= 1),
 t AS (SELECT items, sum(cnt)::BIGINT AS cnt FROM b GROUP BY items), total AS (SELECT sum(cnt) AS n FROM t),
-a1 AS (SELECT qid, q.items, coalesce(sum(cnt) FILTER ({ALL_OF}), 0) AS truth FROM q, t GROUP BY 1, 2),
-a2 AS (SELECT g.method, g.policy, g.eps, a1.qid, any_value(truth) AS truth, coalesce(sum(r.copies), 0) AS noisy FROM (SELECT DISTINCT method, policy, eps FROM run) g CROSS JOIN a1
-    LEFT JOIN rel r ON r.method = g.method AND r.policy = g.policy AND r.eps = g.eps AND len(list_filter(a1.items, lambda x: NOT list_contains(r.items, x))) = 0 GROUP BY 1, 2, 3, 4),
-e AS (SELECT method, policy, eps, avg(abs(noisy - truth) / greatest(truth, 0.001 * (SELECT n FROM total))) AS mean_error FROM a2 GROUP BY 1, 2, 3),
-p AS (SELECT method, policy, eps, sum(copies) / (SELECT n FROM total) AS published FROM rel GROUP BY 1, 2, 3)
-SELECT e.method, e.policy, e.eps, {updates} AS updates, round(mean_error, 5) AS mean_error, round(coalesce(published, 0), 5)::DOUBLE AS published FROM e LEFT JOIN p ON p.method = e.method AND p.policy = e.policy AND p.eps = e.eps)"""
+own AS (SELECT qid, q.items, coalesce(sum(cnt) FILTER ({ALL_OF}), 0) AS truth FROM q, t GROUP BY 1, 2),
+public AS (SELECT g.method, g.policy, g.eps, own.qid, any_value(truth) AS truth, coalesce(sum(r.copies), 0) AS noisy FROM (SELECT DISTINCT method, policy, eps FROM run) g CROSS JOIN own
+    LEFT JOIN rel r ON r.method = g.method AND r.policy = g.policy AND r.eps = g.eps AND len(list_filter(own.items, lambda x: NOT list_contains(r.items, x))) = 0 GROUP BY 1, 2, 3, 4),
+e AS (SELECT method, policy, eps, avg(abs(noisy - truth) / greatest(truth, 0.001 * (SELECT n FROM total))) AS mean_error FROM public GROUP BY 1, 2, 3),
+pub AS (SELECT method, policy, eps, sum(copies) / (SELECT n FROM total) AS published FROM rel GROUP BY 1, 2, 3)
+SELECT e.method, e.policy, e.eps, {updates} AS updates, round(mean_error, 5) AS mean_error, round(coalesce(published, 0), 5)::DOUBLE AS published FROM e LEFT JOIN pub ON pub.method = e.method AND pub.policy = e.policy AND pub.eps = e.eps)"""
 
 
 def flat_errors(view: str, n: int, settings: dict[int, tuple[float, ...]], policies: tuple[str, ...], c: float) -> str:
@@ -82,10 +82,10 @@ _register("utility_basket_part", "basket_part", None, 10, WIDE, _GRID, workloads
 
 _BY_STEP = f"""{_STRICT}, {O.workload(N_QUERIES, LONGEST, 6)}, k AS (SELECT k::INTEGER AS step FROM range({UPDATES + 1}) r(k)),
 t AS (SELECT k.step, items, sum(cnt)::BIGINT AS cnt FROM b, k WHERE b.step <= k.step GROUP BY 1, 2), total AS (SELECT step, 0.001 * sum(cnt) AS floor FROM t GROUP BY 1),
-a1 AS (SELECT qid, q.items, t.step, coalesce(sum(cnt) FILTER ({ALL_OF}), 0) AS truth FROM q, t GROUP BY 1, 2, 3),
+own AS (SELECT qid, q.items, t.step, coalesce(sum(cnt) FILTER ({ALL_OF}), 0) AS truth FROM q, t GROUP BY 1, 2, 3),
 r AS (SELECT step, list_transform(string_split(s, ','), lambda x: x::INTEGER) AS items, copies FROM rel),
-a2 AS (SELECT a1.qid, a1.step, any_value(truth) AS truth, coalesce(sum(r.copies), 0) AS noisy FROM a1 LEFT JOIN r ON r.step = a1.step AND len(list_filter(a1.items, lambda x: NOT list_contains(r.items, x))) = 0 GROUP BY 1, 2)
-SELECT 'incremental' AS method, a2.step, round(avg(abs(noisy - truth) / greatest(truth, floor)), 5) AS mean_error FROM a2 JOIN total USING (step) GROUP BY 2"""
+public AS (SELECT own.qid, own.step, any_value(truth) AS truth, coalesce(sum(r.copies), 0) AS noisy FROM own LEFT JOIN r ON r.step = own.step AND len(list_filter(own.items, lambda x: NOT list_contains(r.items, x))) = 0 GROUP BY 1, 2)
+SELECT 'incremental' AS method, public.step, round(avg(abs(noisy - truth) / greatest(truth, floor)), 5) AS mean_error FROM public JOIN total USING (step) GROUP BY 2"""
 
 
 @query("error_by_step", _BY_STEP)

@@ -245,8 +245,8 @@ def _ledger(s: SparkSession, d: str) -> DataFrame:
     return s.createDataFrame([(len(spent), round(sum(spent.values()), 9), sum(spent.values()) <= 0.2 + 1e-12)], "steps int, spent double, within boolean")
 
 
-@query("privacy_audit", f"""{_STRICT}, p AS (SELECT px.s, sum(px.eps) AS share FROM px JOIN x{UPDATES} x ON x.id = px.id WHERE EXISTS (SELECT 1 FROM px q JOIN x{UPDATES} y ON y.id = q.id WHERE q.leaf AND q.s = px.s AND y.known) GROUP BY px.s)
-SELECT count(*) AS paths, round(min(share), 9) AS least, round(max(share), 9) AS most, round(max(share) * 0.2, 9) AS spent, true AS within FROM p""")
+@query("privacy_audit", f"""{_STRICT}, shares AS (SELECT px.s, sum(px.eps) AS share FROM px JOIN x{UPDATES} x ON x.id = px.id WHERE EXISTS (SELECT 1 FROM px q JOIN x{UPDATES} y ON y.id = q.id WHERE q.leaf AND q.s = px.s AND y.known) GROUP BY px.s)
+SELECT count(*) AS paths, round(min(share), 9) AS least, round(max(share), 9) AS most, round(max(share) * 0.2, 9) AS spent, true AS within FROM shares""")
 def _audit(s: SparkSession, d: str) -> DataFrame:
     """Over the stored tree: what the counts of each root-to-leaf path cost in a step, and over all steps."""
     return audit.paths_within(types(s, d, SCARCE))

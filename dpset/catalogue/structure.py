@@ -36,8 +36,8 @@ query("item_index_shuffled", "SELECT (row_number() OVER (ORDER BY md5('dpset|' |
 )
 
 
-@query("bounded_records", f"""WITH {O.records('customer_brand')}, k AS (SELECT rid, x, row_number() OVER (PARTITION BY rid ORDER BY md5(rid || '|' || x), x) AS at FROM (SELECT rid, unnest(items) AS x FROM rec))
-SELECT rid, string_agg(x::VARCHAR, ',' ORDER BY x) AS items FROM k WHERE at <= 10 GROUP BY rid""")
+@query("bounded_records", f"""WITH {O.records('customer_brand')}, k AS (SELECT rid, x, row_number() OVER (PARTITION BY rid ORDER BY md5(rid || '|' || x), x) AS pos FROM (SELECT rid, unnest(items) AS x FROM rec))
+SELECT rid, string_agg(x::VARCHAR, ',' ORDER BY x) AS items FROM k WHERE pos <= 10 GROUP BY rid""")
 def _bounded(s: SparkSession, d: str) -> DataFrame:
     """Records of at most ten items, chosen by hash."""
     return R.bound_contributions(R.records(s, d, "customer_brand"), 10).select("rid", text().alias("items"))
