@@ -17,8 +17,9 @@ def main() -> None:
     from pyspark.sql import functions as F
 
     from dpset import catalogue as c
+    from dpset.catalogue import common
     from dpset.config import ReleaseConfig
-    from dpset.operators import baselines, series
+    from dpset.operators import baselines, series, workloads
 
     d = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
     cpus = os.environ.get("BENCH_CPUS", "8")
@@ -40,8 +41,8 @@ def main() -> None:
     spark.range(1000).selectExpr("sum(id)").collect()
     steps = 5
     for view, f in (("userday_type", 5), ("basket_type", 3)):
-        data = timed(f"batches_{view}", lambda v=view: c.batches(spark, d, v))
-        tax = c.taxonomy(spark, d, view, f)
+        data = timed(f"batches_{view}", lambda v=view: common.batches(spark, d, v))
+        tax = common.taxonomy(spark, d, view, f)
         n = data.agg(F.sum("cnt")).first()[0]
         cfg = ReleaseConfig(eps=10, updates=steps)
         own = timed(f"incremental_{view}", lambda: series.run(spark, data, tax, cfg, steps))
@@ -49,6 +50,10 @@ def main() -> None:
         timed(f"separate_{view}", lambda: baselines.separate_batches(spark, data, tax, cfg, "split", steps))
         more[f"records_per_second_{view}"] = round(n / took[f"incremental_{view}"], 1)
         more[f"nodes_{view}"] = own.nodes.count()
+    # Whole series as one plan each, over many distinct sets: full refreshes take all sets again at every step.
+    data, tax = common.batches(spark, d, "basket_brand"), common.taxonomy(spark, d, "basket_brand", 5)
+    for method in workloads.METHODS:
+        timed(f"whole_{method}_basket_brand", lambda m=method: workloads.seconds(spark, m, data, tax, ReleaseConfig(eps=10, updates=steps)))
     timed("static_exact_brand", lambda: c.queries()["static_exact_brand"](spark, d))
     timed("static_exact_part", lambda: c.queries()["static_exact_part"](spark, d))
     timed("static_private_userday", lambda: c.queries()["static_private_userday"](spark, d))
