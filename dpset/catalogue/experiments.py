@@ -11,7 +11,7 @@ from dpset.catalogue.answers import ALL_OF, LONGEST, N_QUERIES
 from dpset.catalogue.common import SCARCE, UPDATES, batches, num, once, query, taxonomy
 from dpset.catalogue.releases import _STRICT
 from dpset.config import ReleaseConfig
-from dpset.functions.budget import policy
+from dpset.functions.budget import critical_c, policy
 from dpset.operators import counting, series, workloads
 from dpset.operators.storage import stored
 
@@ -20,6 +20,11 @@ WIDE = ReleaseConfig(eps=1, updates=50, c1=4.5, c2=4.5)
 BOUNDS, BUDGETS = (10, 30, 50), (0.5, 0.75, 1.0)
 
 
+def deep(fan_out: int, c2: float) -> ReleaseConfig:
+    """Settings for taxonomies of several levels: empty nodes stay fewer than their parents over all 51 tests of a series, so that the work follows the records."""
+    return WIDE.but(c1=critical_c(fan_out, WIDE.updates + 1), c2=c2)
+
+
 def queries_of(s: SparkSession, d: str, view: str, fan_out: int) -> DataFrame:
     return counting.random_workload(s, taxonomy(s, d, view, fan_out), N_QUERIES, LONGEST)
 
@@ -75,10 +80,10 @@ _register("relative_error_by_eps", "userday_type", 5, 10, WIDE, {50: (0.5, 0.6,
 _GRID = {u: BUDGETS for u in BOUNDS}
 _register("utility_userday_type", "userday_type", 5, 10, WIDE, _GRID, workloads.POLICIES)
 _register("utility_basket_type", "basket_type", 6, 10, WIDE, _GRID, workloads.POLICIES)
-_register("utility_userday_bucket", "userday_bucket", None, 10, WIDE, _GRID, workloads.POLICIES)
-_register("utility_basket_name", "basket_name", None, 4, WIDE.but(c1=2.0, c2=2.0), _GRID, workloads.POLICIES)
-_register("utility_basket_brand", "basket_brand", None, 5, WIDE.but(c1=2.0, c2=2.0), _GRID, workloads.POLICIES)
-_register("utility_basket_part", "basket_part", None, 10, WIDE, _GRID, workloads.POLICIES)
+_register("utility_userday_bucket", "userday_bucket", None, 10, deep(10, 4.5), _GRID, workloads.POLICIES)
+_register("utility_basket_name", "basket_name", None, 4, deep(4, 2.0), _GRID, workloads.POLICIES)
+_register("utility_basket_brand", "basket_brand", None, 5, deep(5, 2.0), _GRID, workloads.POLICIES)
+_register("utility_basket_part", "basket_part", None, 10, deep(10, 4.5), _GRID, workloads.POLICIES)
 
 _BY_STEP = f"""{_STRICT}, {O.workload(N_QUERIES, LONGEST, 6)}, k AS (SELECT k::INTEGER AS step FROM range({UPDATES + 1}) r(k)),
 t AS (SELECT k.step, items, sum(cnt)::BIGINT AS cnt FROM b, k WHERE b.step <= k.step GROUP BY 1, 2), total AS (SELECT step, 0.001 * sum(cnt) AS floor FROM t GROUP BY 1),
@@ -124,11 +129,11 @@ def universes(n_items: int) -> tuple[int, ...]:
 
 
 def by_size(s: SparkSession, d: str) -> DataFrame:
-    return once(s, d, "by_size", make=lambda: workloads.runtime_by_size(s, d, "userday_bucket", 10, WIDE))
+    return once(s, d, "by_size", make=lambda: workloads.runtime_by_size(s, d, "userday_bucket", 10, deep(10, 4.5)))
 
 
 def by_universe(s: SparkSession, d: str) -> DataFrame:
-    return once(s, d, "by_universe", make=lambda: workloads.runtime_by_universe(s, d, "basket_part", 10, WIDE, universes(taxonomy(s, d, "basket_part", 10).n)))
+    return once(s, d, "by_universe", make=lambda: workloads.runtime_by_universe(s, d, "basket_part", 10, deep(10, 4.5), universes(taxonomy(s, d, "basket_part", 10).n)))
 
 
 query("workload_runtime_by_size")(by_size)

@@ -72,9 +72,13 @@ def theta(c: float, sum_inv_alpha: Column, visits: Column, alpha: Column, scheme
     raise ValueError(f"no such scheme: {scheme}")
 
 
-def critical_c(fan_out: int) -> float:
-    """Below this many standard deviations an expansion admits one empty child or more on average, again at each expansion."""
-    return math.log((2**fan_out - 1) / 2) / math.sqrt(2)
+def critical_c(fan_out: int, visits: int = 1) -> float:
+    """Below this many standard deviations an expansion admits one empty child or more on average, again at each expansion.
+
+    ``visits``: tests of an established node's empty children over a whole series (each step repeats them). A threshold that is
+    critical for one step lets the empty nodes of ``visits`` steps branch in deep taxonomies, even if every step alone is below.
+    """
+    return math.log(visits * (2**fan_out - 1) / 2) / math.sqrt(2)
 
 
 def refuse_supercritical(tax: Taxonomy, c1: float) -> None:

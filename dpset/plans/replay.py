@@ -59,17 +59,19 @@ def node_counts(batches: DataFrame, tax: Taxonomy, cfg: ReleaseConfig, last: int
 
 def _draws(cfg: ReleaseConfig, last: int) -> Column:
     """Noise of scale 1 of a node at every step."""
-    return F.transform(F.sequence(F.lit(0), F.lit(last)), lambda i: laplace(uniform(cfg.secret, i, F.col("node_key")), 1.0))
+    # The key is bound, or the optimizer puts the expression that makes it into every draw.
+    return cuts.bound(F.col("node_key"), lambda k: F.transform(F.sequence(F.lit(0), F.lit(last)), lambda i: laplace(uniform(cfg.secret, i, k), 1.0)))
 
 
 def _fold(cfg: ReleaseConfig, last: int) -> Column:
-    """Array over steps of (on: is the node established or its count released, value): rows have n, z (draws), eps, budgets, above (the parent's classes), leaf, carries."""
+    """Array over steps of (on: is the node established or its count released, value): rows have n, upto (sums of n), z (draws), eps, budgets, above (the parent's classes), leaf, carries, rereads."""
     c = F.when(F.col("leaf"), F.lit(math.sqrt(2.0) * cfg.c2 * cfg.sensitivity)).otherwise(F.lit(math.sqrt(2.0) * cfg.c1 * cfg.sensitivity))
 
     def step(acc: Column, i: Column) -> Column:
         alpha = F.col("eps") * F.get("budgets", i)
         known = acc["on"] & F.col("carries")
-        count = F.get("n", i) + F.when(known | ~F.col("carries"), F.lit(0).cast("long")).otherwise(acc["waiting"])
+        own = F.when(F.col("rereads"), F.get("upto", i)).otherwise(F.get("n", i))
+        count = own + F.when(known | ~F.col("carries"), F.lit(0).cast("long")).otherwise(acc["waiting"])
         nc = count + F.get("z", i) * (F.lit(cfg.sensitivity) / alpha)
         psum = F.when(known, acc["psum"]).otherwise(0.0) + nc
         sia = F.when(known, acc["sia"]).otherwise(0.0) + 1 / alpha
@@ -83,7 +85,7 @@ def _fold(cfg: ReleaseConfig, last: int) -> Column:
             out = F.struct(on.alias("on"), F.when(on & (s["psum"] >= s["theta"]), s["psum"]).alias("value"))
             return F.struct(
                 on.alias("on"), F.when(on, s["psum"]).otherwise(0.0).alias("psum"), F.when(on, s["sia"]).otherwise(0.0).alias("sia"), F.when(on, s["visits"]).otherwise(0).alias("visits"),
-                F.when(on, F.lit(0).cast("long")).otherwise(acc["waiting"] + F.get("n", i)).alias("waiting"), F.array_append(acc["out"], out).alias("out"),
+                F.when(on, F.lit(0).cast("long")).otherwise(acc["waiting"] + own).alias("waiting"), F.array_append(acc["out"], out).alias("out"),
             )
 
         return cuts.bound(F.struct(psum.alias("psum"), sia.alias("sia"), visits.alias("visits"), theta.alias("theta")), judged)
@@ -100,14 +102,18 @@ def _cumulative(n: str) -> Column:
 
 def _absent(front: DataFrame, level: DataFrame, tax: Taxonomy, cfg: ReleaseConfig, last: int) -> DataFrame:
     """Children of the nodes of the front that hold no record in any step, but whose draw passes the threshold in one: draws and thresholds share their scale, so budgets don't matter."""
-    nodes = front.select(F.col("node_key").alias("parent_key"), "cut", "n_internal", "rest").dropDuplicates(["parent_key"]).where("n_internal > 0").withColumn("split", cuts.next_split(F.col("cut"), tax, cfg.order, cfg.secret))
+    nodes = front.select(F.col("node_key").alias("parent_key"), "cut", "n_internal", "rest").where("n_internal > 0").dropDuplicates(["parent_key"])
+    # A small row makes 2^fan-out children with a draw a step: partitions go by work, not by the bytes that adaptive execution sees.
+    nodes = nodes.repartition(int(front.sparkSession.conf.get("spark.sql.shuffle.partitions")), "parent_key")
+    nodes = nodes.withColumn("split", cuts.next_split(F.col("cut"), tax, cfg.order, cfg.secret))
     masks = F.call_function("shiftleft", F.lit(1).cast("long"), F.size(cuts.children(F.col("split"), tax))) - 1
     each = nodes.withColumn("mask", F.explode(F.sequence(F.lit(1).cast("long"), masks)))
     each = each.withColumn("cut", cuts.mask_cut(F.col("cut"), F.col("split"), F.col("mask"), tax)).withColumn("node_key", cuts.node_id(F.col("cut"))).withColumn("own_n", cuts.internal_total(F.col("cut"), tax))
     each = each.join(level.select("node_key"), "node_key", "left_anti").withColumn("leaf", F.col("own_n") == 0)
     eps = F.when(F.col("leaf"), 0.5 + F.col("rest")).otherwise(F.col("rest") / F.col("n_internal"))
     rest = F.when(F.col("leaf"), 0.0).otherwise(F.col("rest") * (1 - 1 / F.col("n_internal")))
-    out = each.select("node_key", "parent_key", "cut", "leaf", F.col("own_n").alias("n_internal"), eps.alias("eps"), rest.alias("rest"), F.array_repeat(F.lit(0).cast("long"), F.lit(last + 1)).alias("n"), _draws(cfg, last).alias("z"))
+    zeros = F.array_repeat(F.lit(0).cast("long"), F.lit(last + 1))
+    out = each.select("node_key", "parent_key", "cut", "leaf", F.col("own_n").alias("n_internal"), eps.alias("eps"), rest.alias("rest"), zeros.alias("n"), zeros.alias("upto"), _draws(cfg, last).alias("z"))
     passes = F.when(F.col("leaf"), math.sqrt(2.0) * cfg.c2).otherwise(math.sqrt(2.0) * cfg.c1)
     return out.where(F.array_max("z") >= passes)
 
@@ -124,7 +130,7 @@ def replay(spark: SparkSession, batches: DataFrame, tax: Taxonomy, cfg: ReleaseC
     last = len(runs[0].budgets) - 1
     if {len(r.budgets) for r in runs} != {last + 1}:
         raise ValueError("runs of one replay have the same number of steps")
-    nodes = stored(node_counts(batches, tax, cfg, last, reread))
+    nodes = stored(node_counts(batches, tax, cfg, last, reread).withColumn("upto", _cumulative("n")))
     # A row a run: settings, not data.
     plan = F.broadcast(spark.createDataFrame([(r.name, r.method, list(r.budgets)) for r in runs], "run string, method string, budgets array<double>"))
     always = F.array_repeat(F.lit(True), last + 1)
@@ -135,11 +141,14 @@ def replay(spark: SparkSession, batches: DataFrame, tax: Taxonomy, cfg: ReleaseC
         level = nodes.where(F.col("at") == depth)
         # A level's cuts are rebuilt for the nodes below the front only.
         real = level.join(front.select(F.col("node_key").alias("parent_key")).distinct(), "parent_key", "left_semi")
-        real = real.select("node_key", "parent_key", cuts.cut_at(F.col("items"), F.col("at"), tax, cfg.order, cfg.secret).alias("cut"), "leaf", "n_internal", "eps", "rest", "n", _draws(cfg, last).alias("z"))
+        real = real.select("node_key", "parent_key", cuts.cut_at(F.col("items"), F.col("at"), tax, cfg.order, cfg.secret).alias("cut"), "leaf", "n_internal", "eps", "rest", "n", "upto", _draws(cfg, last).alias("z"))
         each = real if cfg.phantoms == "none" else real.unionByName(_absent(front, level, tax, cfg, last))
-        met = each.join(front.select("run", F.col("node_key").alias("parent_key"), "above"), "parent_key").join(plan, "run").withColumn("carries", F.col("method") == "incremental")
-        if not reread:
-            met = met.withColumn("n", F.when(F.col("method") == "refresh", _cumulative("n")).otherwise(F.col("n")))
+        # What is not even admitted with all of its records and its best draw is out before the steps are walked.
+        each = each.withColumn("best", F.array_max("z")).withColumn("most", F.array_max("n") if reread else F.element_at("upto", -1))
+        met = each.join(front.select("run", F.col("node_key").alias("parent_key"), "above"), "parent_key").join(plan, "run")
+        least = F.when(F.col("leaf"), math.sqrt(2.0) * cfg.c2).otherwise(math.sqrt(2.0) * cfg.c1) - 1e-6
+        met = met.where(F.col("eps") * F.array_max("budgets") * F.col("most") / cfg.sensitivity + F.col("best") >= least)
+        met = met.withColumn("carries", F.col("method") == "incremental").withColumn("rereads", (F.col("method") == "refresh") & F.lit(not reread))
         met = met.withColumn("out", _fold(cfg, last)).where(F.exists("out", lambda o: o["on"]))
         found = stored(met.select("run", "method", "node_key", "cut", "leaf", "n_internal", "rest", "out"))
         leaves.append(found.where("leaf").select("run", "method", "cut", "out"))
