@@ -19,6 +19,7 @@ def main() -> None:
     from dpset import catalogue as c
     from dpset.catalogue import common
     from dpset.config import ReleaseConfig
+    from dpset.functions.budget import critical_c
     from dpset.operators import baselines, series, workloads
 
     d = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
@@ -52,8 +53,9 @@ def main() -> None:
         more[f"nodes_{view}"] = own.nodes.count()
     # Whole series as one plan each, over many distinct sets: full refreshes take all sets again at every step.
     data, tax = common.batches(spark, d, "basket_brand"), common.taxonomy(spark, d, "basket_brand", 5)
+    deep = ReleaseConfig(eps=10, updates=steps, c1=critical_c(5, steps + 1))
     for method in workloads.METHODS:
-        timed(f"whole_{method}_basket_brand", lambda m=method: workloads.seconds(spark, m, data, tax, ReleaseConfig(eps=10, updates=steps)))
+        timed(f"whole_{method}_basket_brand", lambda m=method: workloads.seconds(spark, m, data, tax, deep))
     timed("static_exact_brand", lambda: c.queries()["static_exact_brand"](spark, d))
     timed("static_exact_part", lambda: c.queries()["static_exact_part"](spark, d))
     timed("static_private_userday", lambda: c.queries()["static_private_userday"](spark, d))
