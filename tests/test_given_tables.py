@@ -5,6 +5,7 @@ import pytest
 import __spark_entry__ as entry
 
 MOVED = [
+    "budget_policies",
     "budget_per_step",
     "budget_front_loaded",
     "budget_composition",
