@@ -5,6 +5,7 @@ import pytest
 import __spark_entry__ as entry
 
 MOVED = [
+    "critical_c",
     "budget_policies",
     "budget_per_step",
     "budget_front_loaded",
