@@ -5,6 +5,7 @@ import pytest
 import __spark_entry__ as entry
 
 MOVED = [
+    "empirical_std",
     "critical_c",
     "budget_policies",
     "budget_per_step",
