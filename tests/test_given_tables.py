@@ -5,6 +5,7 @@ import pytest
 import __spark_entry__ as entry
 
 MOVED = [
+    "fn_math",
     "empirical_std",
     "critical_c",
     "budget_policies",
