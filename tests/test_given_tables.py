@@ -5,6 +5,7 @@ import pytest
 import __spark_entry__ as entry
 
 MOVED = [
+    "geometric_keyed",
     "fn_math",
     "empirical_std",
     "critical_c",
