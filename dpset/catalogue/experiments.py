@@ -14,6 +14,7 @@ from dpset.config import ReleaseConfig
 from dpset.functions.budget import critical_c, policy
 from dpset.operators import counting, series, workloads
 from dpset.operators.storage import stored
+from dpset.sources.records import fewer_updates
 
 #: The published fan-out, with thresholds above critical_c(10) = 4.41.
 WIDE = ReleaseConfig(eps=1, updates=50, c1=4.5, c2=4.5)
@@ -31,7 +32,9 @@ def queries_of(s: SparkSession, d: str, view: str, fan_out: int) -> DataFrame:
 
 def errors(s: SparkSession, d: str, view: str, fan_out: int, cfg: ReleaseConfig, settings: dict[int, tuple[float, ...]], policies: tuple[str, ...] = workloads.POLICIES) -> DataFrame:
     """The grid of bounds (each with its budgets)."""
-    parts = [workloads.error_grid(s, batches(s, d, view, u), taxonomy(s, d, view, fan_out), cfg, queries_of(s, d, view, fan_out), u, eps, policies) for u, eps in settings.items()]
+    # The records are read once, with a step for each bucket of the hash rule.
+    data = batches(s, d, view, WIDE.updates)
+    parts = [workloads.error_grid(s, fewer_updates(data, u), taxonomy(s, d, view, fan_out), cfg, queries_of(s, d, view, fan_out), u, eps, policies) for u, eps in settings.items()]
     return series.union(parts).withColumn("mean_error", num("mean_error", 5)).withColumn("published", num("published", 5))
 
 

@@ -39,10 +39,11 @@ def error_grid(spark: SparkSession, data: DataFrame, tax: Taxonomy, cfg: Release
     runs = grid(updates, budgets, policies)
     settings = F.broadcast(spark.createDataFrame([(n, r.method, p, float(e), updates) for n, (r, p, e) in runs.items()], "run string, method string, policy string, eps double, updates int"))
     released = stored(replay(spark, data, tax, cfg, [r for r, _, _ in runs.values()], only_last=True))
-    truth = stored(data.where(F.col("step") <= updates).groupBy("items").agg(F.sum("cnt").alias("cnt")))
+    truth = data.where(F.col("step") <= updates).select("items", "cnt")
     n = truth.agg(F.sum("cnt")).first()[0] or 0
-    want = counting.count_matching(truth, queries, "cnt")
-    found = counting.count_matching(released.select("run", "items", "copies"), queries, "copies", by=("run",))
+    want = stored(counting.count_matching(truth, queries, "cnt"))
+    # An itemset meets the queries once, not once for each run that publishes it.
+    found = counting.count_matching_runs(released, queries, "copies", "run")
     # A run that publishes nothing answers 0 everywhere.
     every = settings.select("run").join(F.broadcast(want.select("qid", F.col("answer").alias("t")))).join(found, ["run", "qid"], "left")
     error = F.abs(F.coalesce("answer", F.lit(0)) - F.col("t")) / F.greatest(F.col("t"), F.lit(0.001 * n))
