@@ -21,7 +21,7 @@ from dpset.functions.noise import leading_bits, uniforms
 from dpset.functions.taxonomy import LEVEL, Taxonomy
 
 #: Subtrees (and rows of their sets) that are walked together.
-NODES_TOGETHER, ROWS_TOGETHER = 256, 200_000
+NODES_TOGETHER, ROWS_TOGETHER = 256, 50_000
 #: Draws that are made together.
 _DRAWS = 1 << 14
 #: One row a leaf and run.

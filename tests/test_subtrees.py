@@ -37,3 +37,12 @@ def test_subtrees_equal_levels(spark, monkeypatch, reread, only_last, phantoms):
     assert 0 < few <= 4 < len(calls)
     monkeypatch.setattr(replay, "_MOST_CHILDREN", 0)  # levels by expressions
     assert whole == by_bits == go() and len(whole) > 20
+
+
+def test_batches_are_not_written_again(spark, monkeypatch):
+    """Sets below closed nodes only: no table of sets is made."""
+    made, kept = [], replay.kept
+    monkeypatch.setattr(replay, "kept", lambda df: made.append(1) or kept(df))
+    cfg = ReleaseConfig(eps=0.1, updates=3, c1=9.0, c2=9.0, phantoms="none")
+    assert not found(replay.replay(spark, data(spark), Taxonomy(23, 3), cfg, [replay.Run("s", "separate", (0.001,) * 4)], only_last=True))
+    assert not made
