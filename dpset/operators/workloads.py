@@ -78,10 +78,18 @@ def seconds(spark: SparkSession, method: str, data: DataFrame, tax: Taxonomy, cf
     return time.time() - start
 
 
-def records_taken(data: DataFrame, method: str, last: int) -> int:
-    """Records that a method takes up over a series."""
+def records_taken(data: DataFrame, last: int) -> dict[str, int]:
+    """Records that each method takes up over a series."""
     row = counting.records_visited(data, last).first()
-    return int(row["full_refresh" if method == "refresh" else "one_pass"] or 0)
+    return {m: int(row["full_refresh" if m == "refresh" else "one_pass"] or 0) for m in METHODS}
+
+
+def _points(spark: SparkSession, rows: list[tuple[str, int, int, int, float]], x: str) -> DataFrame:
+    """One row a series, without Python in tasks."""
+    if not rows:
+        return spark.createDataFrame([], f"method string, {x} int, records long, taken long, seconds double")
+    points = [F.struct(F.lit(m).alias("method"), F.lit(k).cast("int").alias(x), F.lit(n).cast("long").alias("records"), F.lit(t).cast("long").alias("taken"), F.lit(float(s)).alias("seconds")) for m, k, n, t, s in rows]
+    return spark.range(1).select(F.inline(F.array(*points)))
 
 
 def runtime_by_size(spark: SparkSession, sf_dir: str, view: str, fan_out: int, cfg: ReleaseConfig, ninths: tuple[int, ...] = (5, 6, 7, 8, 9), methods: tuple[str, ...] = METHODS) -> DataFrame:
@@ -94,8 +102,9 @@ def runtime_by_size(spark: SparkSession, sf_dir: str, view: str, fan_out: int, c
     for k in ninths:
         data = stored(R.group_sets(rows.where(F.col("part") < k)))
         n = data.agg(F.sum("cnt")).first()[0] or 0
-        out += [(m, k, int(n), records_taken(data, m, cfg.updates), seconds(spark, m, data, tax, cfg)) for m in methods]
-    return spark.createDataFrame(out, "method string, ninths int, records long, taken long, seconds double")
+        taken = records_taken(data, cfg.updates)
+        out += [(m, k, int(n), taken[m], seconds(spark, m, data, tax, cfg)) for m in methods]
+    return _points(spark, out, "ninths")
 
 
 def folded(rows: DataFrame, k: int) -> DataFrame:
@@ -110,8 +119,9 @@ def runtime_by_universe(spark: SparkSession, sf_dir: str, view: str, fan_out: in
     for k in sizes:
         data = stored(R.group_sets(folded(rows, k)))
         n = data.agg(F.sum("cnt")).first()[0] or 0
-        out += [(m, k, int(n), records_taken(data, m, cfg.updates), seconds(spark, m, data, Taxonomy(k, fan_out), cfg)) for m in methods]
-    return spark.createDataFrame(out, "method string, items int, records long, taken long, seconds double")
+        taken = records_taken(data, cfg.updates)
+        out += [(m, k, int(n), taken[m], seconds(spark, m, data, Taxonomy(k, fan_out), cfg)) for m in methods]
+    return _points(spark, out, "items")
 
 
 def linearity_of(points: DataFrame, x: str) -> DataFrame:
